@@ -21,7 +21,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-SHINGLE, LONG, STRIDE, BANDS, CONTAINMENT, SLACK = 5, 8, 4, 8, 0.8, 2
+SHINGLE, LONG, STRIDE, BANDS, CONTAINMENT, SLACK = 5, 8, 8, 8, 0.8, 2
 #: Seeds of the bands' permutations: a hash is xor-ed with one and the least result taken.
 SEEDS = [(k * 0x9E3779B97F4A7C15 + 0x1234567) % (1 << 63) for k in range(1, BANDS + 1)]
 
@@ -77,11 +77,11 @@ def text_words(text: Column) -> Column:
     return F.split(F.trim(F.regexp_replace(F.lower(text), "[^a-z0-9]+", " ")), " ", -1)
 
 
-def shingle_strings(words: Column, k: int) -> Column:
-    """All shingles of ``k`` words, by position."""
+def shingle_hashes(words: Column, k: int) -> Column:
+    """Hashes of all shingles of ``k`` words, by position, chained over the words."""
     n = F.size(words) - k + 1
-    parts = lambda i: F.concat_ws(" ", *(F.get(words, i + j) for j in range(k)))
-    return F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), parts)).otherwise(F.array().cast("array<string>"))
+    one = lambda i: F.xxhash64(*(F.get(words, i + j) for j in range(k)))
+    return F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), one)).otherwise(F.array().cast("array<bigint>"))
 
 
 def minhashes(hashes: Column, start: Column, width: int) -> list[Column]:
@@ -90,6 +90,14 @@ def minhashes(hashes: Column, start: Column, width: int) -> list[Column]:
     return [F.least(*(h.bitwiseXOR(F.lit(seed)) for h in own)) for seed in SEEDS]
 
 
+def _chain(words: Column) -> Column:
+    """The chained hash of fewer than SHINGLE words."""
+    out = F.xxhash64(F.get(words, 0))
+    for k in range(2, SHINGLE):
+        out = F.when(F.size(words) >= k, F.xxhash64(*(F.get(words, j) for j in range(k)))).otherwise(out)
+    return out
+
+
 def _band_tables(spark, templates: dict[str, str]) -> tuple[dict[int, list[int]], list[list[int]]]:
     """Hashes of the one-shingle windows of short templates by shingle width, and of each band of the long ones.
 
@@ -97,7 +105,9 @@ def _band_tables(spark, templates: dict[str, str]) -> tuple[dict[int, list[int]]
     """
     short, bands = {}, [[] for _ in SEEDS]
     rows = spark.createDataFrame([(name, template_shingles(text), min(SHINGLE, len(template_words(text)))) for name, text in templates.items()], "name string, shingles array<string>, k int")
-    hashed = rows.withColumn("h", F.transform("shingles", lambda s: F.xxhash64(s)))
+    split = lambda s: F.split(s, " ")
+    chained = lambda s: F.when(F.col("k") == SHINGLE, F.xxhash64(*(F.get(split(s), j) for j in range(SHINGLE)))).otherwise(_chain(split(s)))
+    hashed = rows.withColumn("h", F.transform("shingles", chained))
     for r in hashed.where(F.size("h") < LONG + STRIDE).select("k", "h").collect():
         short.setdefault(r["k"], []).extend(r["h"])
     windows = hashed.where(F.size("h") >= LONG + STRIDE).select("h", F.explode(F.sequence(F.lit(0), F.size("h") - LONG)).alias("at"))
@@ -113,7 +123,7 @@ def license_matches(docs: DataFrame, templates: dict[str, str] | None = None, id
     short, bands = _band_tables(docs.sparkSession, templates)
     widths = sorted({min(SHINGLE, len(template_words(t))) for t in templates.values()} | {SHINGLE})
     own = docs.select(F.col(id_column).alias("doc_id"), text_words(F.coalesce(F.col(text), F.lit(""))).alias("words"))
-    own = own.select("*", *(F.transform(shingle_strings(F.col("words"), k), lambda s: F.xxhash64(s)).alias(f"h{k}") for k in widths))
+    own = own.select("*", *(shingle_hashes(F.col("words"), k).alias(f"h{k}") for k in widths))
     # windows that meet a template in a band
     met = F.lit(False)
     one_of = lambda hashes: lambda h: h.isin(hashes)
@@ -147,7 +157,7 @@ def contains(words: Column, hashes: Column, template: str) -> Column:
     literal = F.array(*(F.lit(s) for s in shingles))
     string_at: Callable[[Column], Column] = lambda i: F.concat_ws(" ", *(F.get(words, i + j) for j in range(k)))
     every = F.sequence(F.lit(0), F.size(hashes) - 1)
-    keys = F.transform(literal, lambda s: F.xxhash64(s))
+    keys = F.array(*(F.xxhash64(*map(F.lit, s.split(" "))) for s in shingles))
     hits = F.filter(every, lambda i: F.array_contains(keys, F.get(hashes, i)))
     exact = F.filter(hits, lambda i: F.array_contains(literal, string_at(i)))
     found = lambda at: F.size(F.array_distinct(F.transform(F.filter(F.slice(exact, at + 1, reach), lambda p: p < F.get(exact, at) + reach), string_at))) >= need
