@@ -2,8 +2,8 @@
 
 The lowest-rank adjacent pair is popped and merged until none is left; the count is the number of initial symbols minus
 the number of merges, and no identifier is made. Where no vocabulary piece holds a space mark after another character,
-no merge crosses the start of a run of space marks, so texts are counted stretch by stretch and short stretches are
-remembered.
+no merge crosses the start of a run of space marks or a character of no piece, so texts are counted stretch by stretch
+and short stretches are remembered.
 
 Defined results: a null text counts as empty (0 bytes, 0 tokens); control pieces in texts are ordinary characters; a
 character outside the vocabulary counts its UTF-8 bytes; repeated rows each come out; other columns are ignored.
@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 
 from pathgraph.llm.common import arrow_map, environment_tokenizer, read_bytes
 
-VOCABULARY, CACHE_STRETCHES, SHORT = "piece_bpe_32k.model", 300_000, 64
+VOCABULARY, CACHE_STRETCHES, SHORT = "piece_bpe_32k.model", 1_000_000, 64
 MARK = "▁"
 NORMAL, USER_DEFINED, UNUSED = 1, 4, 5  # fixed values of the model format
 
@@ -77,7 +77,9 @@ class MergeCounter(dict):
     def __init__(self, raw: bytes):
         self.rank = read_pieces(raw)
         self.split_at_marks = not any(MARK in p.lstrip(MARK) for p in self.rank)
-        self.stretches = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
+        # ASCII characters of no piece stand alone, too
+        alone = re.escape("".join(c for c in map(chr, range(128)) if not any(c in p for p in self.rank)))
+        self.stretches = re.compile(f"[{alone}]+|{MARK}*[^{MARK}{alone}]+|{MARK}+" if alone else f"{MARK}*[^{MARK}]+|{MARK}+")
 
     def merge_count(self, text: str) -> int:
         rank, symbols = self.rank, list(text)
