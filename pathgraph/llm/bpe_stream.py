@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from pathgraph.llm.common import arrow_map, environment_tokenizer, read_bytes
 
-VOCABULARY, CACHE_PIECES, SHORT_PIECE = "word_bpe_49k.json", 300_000, 128
+VOCABULARY, CACHE_PIECES, SHORT_PIECE = "word_bpe_49k.json", 1_000_000, 128
 
 
 def byte_alphabet() -> list[str]:
@@ -72,6 +72,7 @@ class WordBpe:
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.tokens = {i: t for t, i in self.vocab.items()} | {i: t for t, i in self.special.items()}
         self.alphabet = byte_alphabet()
+        self.shown = dict(enumerate(self.alphabet))
         self.pieces = regex.compile(self.PIECES)
         self.space = regex.compile(r"\s+")
         self.special_at = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
@@ -91,12 +92,17 @@ class WordBpe:
         n, ranks = len(symbols), self.ranks
         if n < 2:
             return symbols
-        if n <= 24:
-            while len(symbols) > 1:
-                best, at = min((ranks.get(p, 1 << 60), i) for i, p in enumerate(zip(symbols, symbols[1:], strict=False)))
-                if best == 1 << 60:
-                    break
-                symbols[at : at + 2] = [symbols[at] + symbols[at + 1]]
+        if n <= 48:
+            get, none = ranks.get, 1 << 60
+            order = [get(p, none) for p in zip(symbols, symbols[1:], strict=False)]
+            while order and (best := min(order)) < none:
+                i = order.index(best)
+                whole = symbols[i] = symbols[i] + symbols[i + 1]
+                del symbols[i + 1], order[i]
+                if i < len(order):
+                    order[i] = get((whole, symbols[i + 1]), none)
+                if i:
+                    order[i - 1] = get((symbols[i - 1], whole), none)
             return symbols
         after, before, live = [*range(1, n), -1], [*range(-1, n - 1)], [1] * n
         heap = [(r, i, symbols[i], symbols[i + 1]) for i in range(n - 1) if (r := ranks.get((symbols[i], symbols[i + 1]))) is not None]
@@ -134,8 +140,7 @@ class WordBpe:
             yield from self.merge(hold)
 
     def piece_tokens(self, piece: str) -> Iterator[str]:
-        alphabet = self.alphabet
-        chars = (alphabet[b] for b in piece.encode("utf-8", "surrogatepass"))
+        chars = piece.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.shown)
         if len(piece) <= SHORT_PIECE:
             symbols = list(chars)
             symbols[-1] += self.suffix
@@ -173,11 +178,12 @@ class WordBpe:
         for special, plain in self.parts(text):
             groups = [special] if special is not None else self.pieces.findall(plain)
             for at in range(0, len(groups), 8192):
-                found = [cache[g] for g in groups[at : at + 8192]] if special is None else [(1, b"%d" % self.special[special], special.encode())]
-                if made := sum(f[0] for f in found):
+                found = list(map(cache.__getitem__, groups[at : at + 8192])) if special is None else [(1, b"%d" % self.special[special], special.encode())]
+                counts, numbers, shown = zip(*found, strict=True) if found else ((), (), ())
+                if made := sum(counts):
                     n += made
-                    ids.update(glue + b" ".join([f[1] for f in found if f[0]]))
-                    words.update(machine.feed(glue + b" ".join([f[2] for f in found if f[0]])).encode())
+                    ids.update(glue + b" ".join(filter(None, numbers)))
+                    words.update(machine.feed(glue + b" ".join(filter(None, shown))).encode())
                     glue = b" "
         words.update(machine.end().encode())
         return n, ids.hexdigest(), words.hexdigest()
@@ -208,7 +214,7 @@ class PieceCache(dict):
     def __missing__(self, piece: str) -> tuple[int, bytes, bytes]:
         vocab = self.owner.vocab
         tokens = [t for t in self.owner.piece_tokens(piece) if t in vocab]
-        made = len(tokens), b" ".join(b"%d" % vocab[t] for t in tokens), " ".join(tokens).encode()
+        made = len(tokens), " ".join([str(vocab[t]) for t in tokens]).encode(), " ".join(tokens).encode()
         if len(piece) <= SHORT_PIECE:
             if len(self) >= CACHE_PIECES:
                 self.clear()
