@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.utils import AnalysisException
 
-from pathgraph.llm.common import arrow_map, fresh_path
+from pathgraph.llm.common import arrow_map, checkpoint, fresh_path
 
 #: kind -> (rule version, pattern, group whose length counts, least length); fixed patterns of the contract.
 RULES: dict[str, tuple[str, str, int, int]] = {
@@ -116,6 +116,7 @@ def findings(docs: DataFrame, ledger: DataFrame, text: str = "text", rules: dict
     order = F.create_map(*(F.lit(x) for i, k in enumerate(KINDS) for x in (k, i)))
     hits = ledger.where(keep & (F.size("spans") > 0)).select("blob", F.explode("spans").alias("s"))
     per = hits.groupBy("blob").agg(F.sort_array(F.collect_set(F.struct(F.col("s.start"), order[F.col("s.kind")].alias("k"), F.col("s.stop"), F.col("s.kind")))).alias("spans"))
+    per = checkpoint(per)  # its size is known then, and a hot blob of the rows can be split
     own = docs.withColumn("blob", blob_id(text)) if text in docs.columns else docs
     return own.join(per, "blob", "left").withColumn("spans", F.coalesce("spans", F.array().cast("array<struct<start:int,k:int,stop:int,kind:string>>")))
 
