@@ -16,7 +16,9 @@ import hashlib
 import heapq
 import json
 import unicodedata
+from array import array
 from collections.abc import Iterable, Iterator
+from itertools import accumulate
 
 import pyarrow as pa
 import regex
@@ -25,7 +27,7 @@ from pyspark.sql import functions as F
 
 from pathgraph.llm.common import arrow_map, environment_tokenizer, read_bytes
 
-VOCABULARY, CACHE_PIECES, SHORT_PIECE = "word_bpe_49k.json", 1_000_000, 128
+VOCABULARY, CACHE_PIECES, SHORT_PIECE = "word_bpe_49k.json", 400_000, 128
 
 
 def byte_alphabet() -> list[str]:
@@ -77,7 +79,7 @@ class WordBpe:
         self.space = regex.compile(r"\s+")
         self.special_at = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
         self.lookahead = sufficient_lookahead(pairs, {t: self._width(t) for t in self.vocab})
-        self.cache = PieceCache(self)
+        self.cache, self.packs = PieceCache(self), PackCache(self)
 
     def _width(self, token: str) -> int:
         return len(token.removesuffix(self.suffix)) if self.suffix else len(token)
@@ -163,13 +165,14 @@ class WordBpe:
             for piece in self.pieces.finditer(plain):
                 yield from (self.vocab[t] for t in self.piece_tokens(piece[0]) if t in self.vocab)
 
-    def encode_cached(self, text: str) -> Iterator[int]:
-        """As encode(), with the memory of short pieces."""
+    def packed(self, text: str) -> bytes:
+        """As encode(), with the memory of short pieces: ids as 32-bit integers, one after the other."""
+        out = []
         for special, plain in self.parts(text):
             if special is not None:
-                yield self.special[special]
-            for piece in self.pieces.findall(plain):
-                yield from map(int, self.cache[piece][1].split())
+                out.append(array("i", [self.special[special]]).tobytes())
+            out += map(self.packs.__getitem__, self.pieces.findall(plain))
+        return b"".join(out)
 
     def digests(self, text: str) -> tuple[int, str, str]:
         """Number of tokens and SHA-256 of the ids and of the decoded text, both fed piece by piece."""
@@ -222,6 +225,19 @@ class PieceCache(dict):
         return made
 
 
+class PackCache(PieceCache):
+    """piece -> its ids as 32-bit integers."""
+
+    def __missing__(self, piece: str) -> bytes:
+        vocab = self.owner.vocab
+        made = array("i", [vocab[t] for t in self.owner.piece_tokens(piece) if t in vocab]).tobytes()
+        if len(piece) <= SHORT_PIECE:
+            if len(self) >= CACHE_PIECES:
+                self.clear()
+            self[piece] = made
+        return made
+
+
 class TextMachine:
     """Bytes in, text out as soon as characters are whole; at most three bytes are held."""
 
@@ -276,8 +292,11 @@ def encode(docs: DataFrame, path: str | None = None, text: str = "text", ids: st
         bpe = _tokenizer(shared.value)
 
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
-            rows = [list(bpe.encode_cached(t or "")) for t in batch.column(len(rest)).to_pylist()]
-            return pa.RecordBatch.from_arrays([*batch.columns[: len(rest)], pa.array(rows, pa.list_(pa.int32())), pa.array(map(len, rows), pa.int64())], names=[*rest, ids, "n_tokens"])
+            rows = [bpe.packed(t or "") for t in batch.column(len(rest)).to_pylist()]
+            ends = pa.array([0, *accumulate(len(r) // 4 for r in rows)], pa.int32())
+            flat = pa.Array.from_buffers(pa.int32(), ends[-1].as_py(), [None, pa.py_buffer(b"".join(rows))])
+            lists = pa.ListArray.from_arrays(ends, flat)
+            return pa.RecordBatch.from_arrays([*batch.columns[: len(rest)], lists, pa.array([len(r) // 4 for r in rows], pa.int64())], names=[*rest, ids, "n_tokens"])
 
         return step
 

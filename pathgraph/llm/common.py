@@ -11,6 +11,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Rows whose Python objects are held at once.
+STEP_ROWS = 1_024
+
 __all__ = ["arrow_map", "checkpoint", "connected_components", "shared_dir", "table"]
 
 
@@ -46,12 +49,13 @@ def checkpoint(df: DataFrame) -> DataFrame:
 
 
 def arrow_map(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch | pa.Table]]) -> DataFrame:
-    """``df.mapInArrow`` with a function that ``make`` builds once per task; it maps one batch to one."""
+    """``df.mapInArrow`` with a function that ``make`` builds once per task; it maps one batch to one, of STEP_ROWS rows at most."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         step = make()
         for batch in batches:
-            yield step(batch)
+            for at in range(0, batch.num_rows, STEP_ROWS):
+                yield step(batch.slice(at, STEP_ROWS))
 
     return df.mapInArrow(run, schema)
 

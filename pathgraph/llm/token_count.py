@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 
 from pathgraph.llm.common import arrow_map, environment_tokenizer, read_bytes
 
-VOCABULARY, CACHE_STRETCHES, SHORT = "piece_bpe_32k.model", 1_000_000, 64
+VOCABULARY, CACHE_STRETCHES, SHORT = "piece_bpe_32k.model", 400_000, 64
 MARK = "▁"
 NORMAL, USER_DEFINED, UNUSED = 1, 4, 5  # fixed values of the model format
 
