@@ -20,6 +20,8 @@ from pyspark.sql import functions as F
 from pathgraph.llm.common import arrow_map
 
 WINDOW, SHARE_BYTES = 10, 32 << 20
+#: Columns of the result; columns of the input with these names give way.
+RESULTS = ("n_words", "n_hit", "n_items", "items_sha256", "contaminated")
 #: A-Z to lower case; every other ASCII character but digits and letters separates words. Bytes above 127 belong to words.
 WORDS = bytes(b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
 
@@ -81,7 +83,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, s
     texts = benchmark.where(F.col("text").isNotNull()).select(F.col("item_id").cast("string").alias("item"), F.col("text").cast("binary").alias("text"))
     held = texts.agg(F.coalesce(F.sum(F.length("text") + 64), F.lit(0))).first()[0]
     shares = max(1, -(-held // share_bytes))
-    rest = [c for c in docs.columns if c != "text" and not c.startswith("__")]
+    rest = [c for c in docs.columns if c not in ("text", *RESULTS) and not c.startswith("__")]
     state = ["n_words", "__hit", "__items"]
     own = docs.select(*(F.col(f"`{c}`") for c in rest), F.col("text").cast("binary").alias("__text"), F.lit(0).cast("long").alias("n_words"), F.array().cast("array<int>").alias("__hit"), F.array().cast("array<string>").alias("__items"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in own.schema.fields)

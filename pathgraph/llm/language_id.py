@@ -22,6 +22,8 @@ from pyspark.sql import functions as F
 from pathgraph.llm.common import arrow_map
 
 BUCKETS, CENTROIDS, PER_LANGUAGE, ROUNDS, SPAN = 1 << 14, 3, 400, 12, 1 << 18
+#: Share of the least cosine among training rows below which a text is rejected: short clean texts lie far out, too.
+RADIUS = 0.25
 UNKNOWN = "und"
 _LETTERS: list[np.ndarray] = []
 
@@ -129,7 +131,7 @@ def fit(docs: DataFrame, per_language: int = PER_LANGUAGE, centroids: int = CENT
     parts = [(lang, spherical_means(x[langs == lang], centroids)) for lang in sorted(set(langs))]
     model.languages = [lang for lang, c in parts for _ in c]
     model.centroids = np.concatenate([c for _, c in parts]).astype(np.float32)
-    model.radius = 0.5 * float((x @ model.centroids.T).max(axis=1).min())
+    model.radius = RADIUS * float((x @ model.centroids.T).max(axis=1).min())
     return model
 
 

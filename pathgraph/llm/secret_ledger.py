@@ -11,7 +11,7 @@ adds nothing; other columns are ignored.
 from __future__ import annotations
 
 import re
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -67,7 +67,7 @@ def _ledger(spark: SparkSession, path: str) -> DataFrame:
 
 
 def scan_blobs(blobs: DataFrame) -> DataFrame:
-    """(blob, kind, version, spans) for rows (blob, text, kinds), kinds being the rules to run."""
+    """(blob, kind, version, spans) for rows (blob, text, kinds), kinds being pairs of the rules to run and their versions."""
 
     def make():
         finders = {k: spans_of(k) for k in KINDS}
@@ -75,7 +75,7 @@ def scan_blobs(blobs: DataFrame) -> DataFrame:
         def step(batch: pa.RecordBatch) -> pa.Table:
             rows = []
             for blob, text, kinds in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                rows += [{"blob": blob, "kind": k, "version": RULES[k][0], "spans": [{"kind": k, "start": a, "stop": b} for a, b in finders[k](text)]} for k in kinds]
+                rows += [{"blob": blob, **rule, "spans": [{"kind": rule["kind"], "start": a, "stop": b} for a, b in finders[rule["kind"]](text)]} for rule in kinds]
             span = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int32()), ("stop", pa.int32())]))
             return pa.RecordBatch.from_pylist(rows, pa.schema([("blob", pa.string()), ("kind", pa.string()), ("version", pa.string()), ("spans", span)]))
 
@@ -102,7 +102,7 @@ def update_ledger(docs: DataFrame, path: str, text: str = "text", rules: dict[st
     done = known.groupBy("blob").agg(F.collect_set(F.struct("kind", "version")).alias("done"))
     blobs = docs.select(blob_id(text).alias("blob"), F.coalesce(F.col(text), F.lit("")).alias("text")).groupBy("blob").agg(F.first("text").alias("text"))
     todo = blobs.join(done, "blob", "left").withColumn("kinds", F.array_except(pairs, F.coalesce("done", F.array().cast("array<struct<kind:string,version:string>>"))))
-    scan_blobs(todo.where(F.size("kinds") > 0).select("blob", "text", F.col("kinds.kind").alias("kinds"))).write.mode("append").parquet(path)
+    scan_blobs(todo.where(F.size("kinds") > 0).select("blob", "text", "kinds")).write.mode("append").parquet(path)
     return _ledger(spark, path)
 
 
@@ -132,10 +132,9 @@ def secret_spans(docs: DataFrame, path: str | None = None) -> DataFrame:
 
 def redact(docs: DataFrame, path: str | None = None, mark: str = "[SECRET]") -> DataFrame:
     """``docs`` with every span (overlapping ones as one) replaced by ``mark``; n_chars follows where a text changes."""
-    spark = docs.sparkSession
     cols = docs.columns
-    ledger = update_ledger(docs, path or fresh_path(spark, "blob-ledger"))
-    found = findings(docs, ledger)
+    ledger = update_ledger(docs, path or fresh_path(docs.sparkSession, "blob-ledger"))
+    found = findings(docs.select(F.struct(*(F.col(f"`{c}`") for c in cols)).alias("row"), "text"), ledger)
     # pieces of the text between spans: state is (text so far, end of the last span)
     cut = F.aggregate(
         "spans",
@@ -149,14 +148,8 @@ def redact(docs: DataFrame, path: str | None = None, mark: str = "[SECRET]") ->
         lambda acc: F.concat(acc["out"], F.substr(F.col("text"), acc["at"] + 1)),
     )
     hit = F.size("spans") > 0
-    new = found.withColumn("text", F.when(hit, cut).otherwise(F.col("text")))
+    shown = found.select("row", hit.alias("hit"), F.when(hit, cut).otherwise(F.col("text")).alias("shown"))
+    new = {"text": F.col("shown")}
     if "n_chars" in cols:
-        new = new.withColumn("n_chars", F.when(hit, F.char_length("text").cast("long")).otherwise(F.col("n_chars")))
-    return new.select(*cols)
-
-
-def iter_versions(texts: list[str]) -> Iterator[str]:
-    """Blob ids of versions of one path, in order."""
-    import hashlib
-
-    return (hashlib.sha256((t or "").encode()).hexdigest() for t in texts)
+        new["n_chars"] = F.when(F.col("hit"), F.char_length("shown").cast("long")).otherwise(F.col("row.n_chars").cast("long"))
+    return shown.select(*(new.get(c, F.col(f"row.`{c}`")).alias(c) for c in cols))
