@@ -8,14 +8,13 @@ from pyspark.sql import functions as F
 from pathgraph.automaton import compile_expr, is_shortcut_closed
 from pathgraph.model import EdgeTable
 from pathgraph.plans import local
-from pathgraph.plans.edges import narrowed, reach, relevant
+from pathgraph.plans.edges import distinct_steps, reach, relevant
 from pathgraph.query import Expr, variables
 
 
 def list_paths(g: EdgeTable, e: Expr, source=None, most: int | None = None) -> DataFrame:
     """(s, t, e_..., nodes, edges): every simple path, parallel edges told apart."""
-    small, needed = relevant(g, e)
-    return local.paths(small, compile_expr(narrowed(e, needed)), sorted(variables(e)), source, most)
+    return local.paths(distinct_steps(g), compile_expr(e), sorted(variables(e)), source, most)
 
 
 def count_paths(g: EdgeTable, e: Expr, source=None) -> DataFrame:

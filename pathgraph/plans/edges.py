@@ -49,6 +49,11 @@ def relevant(g: EdgeTable, e: Expr, loops: bool = False) -> EdgeTable:
     return EdgeTable(df.select("src", "dst", *(g.names[i] for i in needed)).distinct(), tuple(g.names[i] for i in needed), True, g.acyclic), needed
 
 
+def distinct_steps(g: EdgeTable) -> EdgeTable:
+    """All edges but loops, as a set with all label components: what tells parallel edges apart."""
+    return EdgeTable(g.df.where("src <> dst").select("src", "dst", *g.names).distinct(), g.names, True, g.acyclic)
+
+
 def narrowed(e: Expr, needed: list[int]) -> Expr:
     """The expression over the needed label components only."""
     if isinstance(e, Hop):

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from pathgraph.model import EdgeTable
 from pathgraph.plans import local
-from pathgraph.plans.edges import bound, compile_expr, evaluate, fixed, loops, mandatory, narrowed, relevant
+from pathgraph.plans.edges import bound, compile_expr, distinct_steps, evaluate, fixed, loops, mandatory, relevant
 from pathgraph.query import Alt, Const, Expr, Hop, Opt, Pattern, PatternSet, Plus, Term, Var, analyze, is_dashed, variables
 
 
@@ -96,9 +96,8 @@ def bindings(p: Pattern, g: EdgeTable, injective: bool = True, self_loops: str =
 def _enough_paths(df: DataFrame, g: EdgeTable, edge: tuple[Term, Expr, Term], n: int) -> DataFrame:
     """Rows whose ends have ``n`` different paths of the edge; equal languages need no more than a count."""
     u, e, v = edge
-    small, needed = relevant(g, e)
     names = sorted(variables(e))
-    many = local.paths(small, compile_expr(narrowed(e, needed)), names).groupBy("s", "t", *(f"e_{x}" for x in names)).count().where(F.col("count") >= n).drop("count")
+    many = local.paths(distinct_steps(g), compile_expr(e), names).groupBy("s", "t", *(f"e_{x}" for x in names)).count().where(F.col("count") >= n).drop("count")
     for x, c in ((u, "s"), (v, "t")):
         many = many.where(F.col(c) == F.lit(x.value)).drop(c) if isinstance(x, Const) else many.withColumnRenamed(c, f"n_{x.name}")
     return df.join(many, many.columns, "left_semi") if many.columns else df.crossJoin(many.limit(1))
