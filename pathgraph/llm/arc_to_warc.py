@@ -162,7 +162,7 @@ def first_holders(pages: DataFrame, least_bytes: int = LEAST_BYTES) -> DataFrame
 
 def write_archives(pages: DataFrame, path: str, least_bytes: int = LEAST_BYTES, file_bytes: int = FILE_BYTES, date: str = "20200101000000") -> None:
     """One WARC record per row of ``pages`` (page_id, url, html), by way of an ARC file per batch and the converter."""
-    size = pages.agg(F.sum(F.length(F.coalesce("html", F.lit(""))) + 1000)).first()[0] or 0
+    size, count = pages.agg(F.coalesce(F.sum(F.length(F.coalesce("html", F.lit(""))) + 1000), F.lit(0)), F.count("*")).first()
     revisits = first_holders(pages, least_bytes)
     body = F.coalesce(F.col("html"), F.lit(""))
     own = pages.select("page_id", "url", body.alias("html"), F.sha2(body.cast("binary"), 256).alias("digest"))
@@ -182,7 +182,7 @@ def write_archives(pages: DataFrame, path: str, least_bytes: int = LEAST_BYTES,
         return step
 
     made = arrow_map(rows, "value string", make)
-    per_file = max(1, int(file_bytes // max(1, size / max(1, pages.count()))))
+    per_file = max(1, int(file_bytes // max(1, size / max(1, count))))
     made.write.option("lineSep", "\r\n\r\n").option("compression", "gzip").option("maxRecordsPerFile", per_file).text(path)
 
 
