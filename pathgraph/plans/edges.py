@@ -214,15 +214,19 @@ def certified(g: EdgeTable, a: Automaton, names: list[str], source=None) -> Data
 
 
 def doubling(g: EdgeTable, max_rounds: int = 64) -> DataFrame:
-    """Closure of all edges by joining paths with paths: rounds grow with the logarithm of the longest path."""
-    paths = cut(g.df.where("src <> dst").select(F.col("src").alias("s"), F.col("dst").alias("t")).distinct())
-    n = paths.count()
+    """Closure of all edges: pairs within 2^k hops are those within 2^(k-1) and the ones a walk of exactly that length leads to.
+
+    Rounds grow with the logarithm of the longest path; on chains and trees no pair is made twice.
+    """
+    hop = cut(g.df.where("src <> dst").select(F.col("src").alias("s"), F.col("dst").alias("t")).distinct())
+    pairs, n = hop, hop.count()
     for _ in range(max_rounds):
-        ahead = paths.select(F.col("s").alias("t"), F.col("t").alias("far"))
-        paths = cut(paths.unionByName(paths.join(ahead, "t").select("s", F.col("far").alias("t")).where("s <> t")).distinct())
-        if (m := paths.count()) == n:
-            return paths
-        n = m
+        ahead = lambda df: df.select(F.col("s").alias("m"), F.col("t").alias("far"))
+        first = hop.withColumnRenamed("t", "m")
+        pairs = cut(pairs.unionByName(first.join(ahead(pairs), "m").select("s", F.col("far").alias("t"))).distinct())
+        if (m := pairs.count()) == n:
+            return pairs.where("s <> t")
+        hop, n = cut(first.join(ahead(hop), "m").select("s", F.col("far").alias("t")).distinct()), m
     raise RuntimeError(f"no fixpoint after {max_rounds} doublings")
 
 

@@ -134,6 +134,13 @@ def test_paths_and_disjointness(flights):
     assert len(drop_implied(longer).edges) == 2
 
 
+def test_wildcards_are_alternations(flights):
+    from pathgraph.plans.rewrite import expand_any
+
+    for text in ("_", "_+", "'AC' / _"):
+        assert rows(ways.evaluate(flights, expand_any(expr(text), [["AA", "AC"]]))) == rows(ways.evaluate(flights, expr(text)))
+
+
 def test_answer_graph(flights):
     ps = parse("match 'Tor' -['AC'+]-> 'NY', 'NY' -[?y+]-> x return x, ?y")
     assert rows(answer_graph(ps, flights)) == {("Tor", "NY", "AC+", "dashed"), ("NY", "LA", "AA+", "dashed"), ("NY", "SF", "AA+", "dashed")}

@@ -57,6 +57,14 @@ def test_declared_acyclic_graphs_are(spark):
         assert graphs.core(graph(spark, SF, name).df).isEmpty()
 
 
+def test_table_function(spark):
+    from pathgraph.functions import tables
+
+    tables.register(spark)
+    rows = spark.sql("SELECT * FROM path_edges(array('a', 'b', 'c'))").collect()
+    assert [tuple(r) for r in rows] == [(0, "a", "b"), (1, "b", "c")]
+
+
 def run_stream(spark, df, name, mode="append"):
     q = df.writeStream.outputMode(mode).format("memory").queryName(name).start()
     q.processAllAvailable()
