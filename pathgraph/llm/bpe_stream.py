@@ -27,7 +27,9 @@ from pyspark.sql import functions as F
 
 from pathgraph.llm.common import arrow_map, environment_tokenizer, read_bytes
 
-VOCABULARY, CACHE_PIECES, SHORT_PIECE = "word_bpe_49k.json", 400_000, 128
+VOCABULARY, SHORT_PIECE = "word_bpe_49k.json", 128
+#: Pieces remembered by a worker: where digests are made, and where ids are (among other stages of a pipeline).
+CACHE_PIECES, PACKED_PIECES = 1_000_000, 400_000
 
 
 def byte_alphabet() -> list[str]:
@@ -232,7 +234,7 @@ class PackCache(PieceCache):
         vocab = self.owner.vocab
         made = array("i", [vocab[t] for t in self.owner.piece_tokens(piece) if t in vocab]).tobytes()
         if len(piece) <= SHORT_PIECE:
-            if len(self) >= CACHE_PIECES:
+            if len(self) >= PACKED_PIECES:
                 self.clear()
             self[piece] = made
         return made
