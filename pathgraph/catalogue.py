@@ -148,13 +148,13 @@ def _plain(spark: SparkSession, sf: str) -> EdgeTable:
 
 
 def disjoint_nodes(spark: SparkSession, sf: str) -> DataFrame:
-    pairs = baselines.disjoint_pairs(_plain(spark, sf), expr("<>+"), 2, 9)
+    pairs = baselines.disjoint_pairs(_plain(spark, sf), expr("<>+"), 2, 11)
     return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
 
 
 DISJOINT = on(
     "trade_plain",
-    f""", {runs("trade_plain", ONE, [1], start="src = 2")}, p AS (SELECT path FROM runs WHERE t = 9),
+    f""", {runs("trade_plain", ONE, [1], start="src = 2")}, p AS (SELECT path FROM runs WHERE t = 11),
 d AS (SELECT a.path AS a, b.path AS b FROM p a JOIN p b ON a.path < b.path AND NOT list_has_any(a.path[2:len(a.path) - 1], b.path[2:len(b.path) - 1]))""",
 )
 entry("w12_disjoint_pairs", DISJOINT + " SELECT array_to_string(a, '>') AS a, array_to_string(b, '>') AS b FROM d")(
@@ -162,12 +162,12 @@ entry("w12_disjoint_pairs", DISJOINT + " SELECT array_to_string(a, '>') AS a, ar
 )
 entry("b9_disjoint_each", ORACLES["w12_disjoint_pairs"])(QUERIES["w12_disjoint_pairs"])
 entry("b9_disjoint_union", DISJOINT + " SELECT array_to_string(a, '>') AS path FROM d UNION SELECT array_to_string(b, '>') FROM d")(
-    lambda spark, sf: baselines.disjoint_union(baselines.disjoint_pairs(_plain(spark, sf), expr("<>+"), 2, 9)).select(F.array_join(F.col("nodes").cast("array<string>"), ">").alias("path")).distinct()
+    lambda spark, sf: baselines.disjoint_union(baselines.disjoint_pairs(_plain(spark, sf), expr("<>+"), 2, 11)).select(F.array_join(F.col("nodes").cast("array<string>"), ">").alias("path")).distinct()
 )
 
 
 def present_modes(spark: SparkSession, sf: str) -> DataFrame:
-    pairs = baselines.disjoint_pairs(_plain(spark, sf), expr("<>+"), 2, 9).cache()
+    pairs = baselines.disjoint_pairs(_plain(spark, sf), expr("<>+"), 2, 11).cache()
     return pairs.agg(F.count("*").alias("n_each")).crossJoin(baselines.disjoint_union(pairs).agg(F.count("*").alias("n_union")))
 
 
@@ -256,7 +256,7 @@ SIMPLE_NR = ORACLES["w09_simple_pairs"]
 for _how, _id in (("enumerate", "m44_simple_paths"), ("certify", "m45_certify"), ("local", "m45_local")):
     entry(_id, SIMPLE_NR)(lambda spark, sf, how=_how: ways.evaluate(graph(spark, sf, "trade_top"), expr("('N' / 'R')+"), how=how))
 entry("m43_reach_rounds", WALK_NR)(lambda spark, sf: ways.evaluate(graph(spark, sf, "trade_top"), expr("('N' / 'R')+"), semantics="walk", how="rounds"))
-entry("m27_reverse", on("trade_top", f", {runs('trade_top', NR, [2])} SELECT DISTINCT s FROM runs WHERE t = 9"))(lambda spark, sf: ways.evaluate(graph(spark, sf, "trade_top"), expr("('N' / 'R')+"), target=9).select("s"))
+entry("m27_reverse", on("trade_top", f", {runs('trade_top', NR, [2])} SELECT DISTINCT s FROM runs WHERE t = 19"))(lambda spark, sf: ways.evaluate(graph(spark, sf, "trade_top"), expr("('N' / 'R')+"), target=19).select("s"))
 entry("m47_bound_label", on("trade_top", f", {runs('trade_top', ONE, [1], 'flag')} SELECT DISTINCT s, t, v AS flag FROM runs"))(lambda spark, sf: ways.evaluate(graph(spark, sf, "trade_top"), expr("?l+"), how="certify").withColumnRenamed("e_l", "flag"))
 text_query("m48_wildcard_closure", "trade_top", "match s -[_+]-> t return s, t", ["s", "t"], PLAIN + " SELECT DISTINCT s, t FROM runs")
 entry("m41_chain", on("trade_top", "SELECT DISTINCT a.src AS s, b.dst AS t FROM trade_top a JOIN trade_top b ON a.dst = b.src WHERE a.flag = 'N' AND b.flag = 'R' AND a.src <> a.dst AND b.src <> b.dst AND a.src <> b.dst"))(
