@@ -6,7 +6,9 @@ from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
+from pathgraph.functions.iterate import cut
 from pathgraph.model import EdgeTable
 from pathgraph.plans import local
 from pathgraph.plans.edges import bound, compile_expr, distinct_steps, evaluate, fixed, loops, mandatory, relevant
@@ -68,7 +70,7 @@ def ordered(p: Pattern) -> list[int]:
 def bindings(p: Pattern, g: EdgeTable, injective: bool = True, self_loops: str = "edge", parallel: str = "independent", how: str = "auto") -> DataFrame:
     """All bindings: a natural join of the edges' relations, node columns pairwise different (unless not ``injective``).
 
-    parallel="distinct" asks equal edges between the same nodes to map to different paths.
+    parallel="distinct" asks the edges between the same two nodes to map to paths that all differ.
     """
     df = None
     for i in ordered(p):
@@ -88,19 +90,45 @@ def bindings(p: Pattern, g: EdgeTable, injective: bool = True, self_loops: str =
         if f"e_{x}" in df.columns:  # a name used for a node and in a label is one value
             df = df.where(F.col(f"n_{x}") == F.col(f"e_{x}"))
     if parallel == "distinct":
-        for edge in {e for e in p.edges if p.edges.count(e) > 1}:
-            df = _enough_paths(df, g, edge, p.edges.count(edge))
+        beside: dict[tuple[Term, Term], list[Expr]] = {}
+        for u, e, v in p.edges:
+            beside.setdefault((u, v), []).append(e)
+        for (u, v), es in beside.items():
+            if len(es) > 1 and u != v:
+                df = _different_paths(df, g, u, v, es)
     return df
 
 
-def _enough_paths(df: DataFrame, g: EdgeTable, edge: tuple[Term, Expr, Term], n: int) -> DataFrame:
-    """Rows whose ends have ``n`` different paths of the edge; equal languages need no more than a count."""
-    u, e, v = edge
-    names = sorted(variables(e))
-    many = local.paths(distinct_steps(g), compile_expr(e), names).groupBy("s", "t", *(f"e_{x}" for x in names)).count().where(F.col("count") >= n).drop("count")
-    for x, c in ((u, "s"), (v, "t")):
-        many = many.where(F.col(c) == F.lit(x.value)).drop(c) if isinstance(x, Const) else many.withColumnRenamed(c, f"n_{x.name}")
-    return df.join(many, many.columns, "left_semi") if many.columns else df.crossJoin(many.limit(1))
+def _different_paths(df: DataFrame, g: EdgeTable, u: Term, v: Term, es: list[Expr]) -> DataFrame:
+    """Rows under which the expressions ``es`` between ``u`` and ``v`` can be given paths that all differ.
+
+    Of each expression's paths only as many as there are expressions are kept: one that has so many always finds one
+    that the others leave.
+    """
+    m = len(es)
+    keys = [c for c in df.columns if c in {f"n_{x.name}" for x in (u, v) if isinstance(x, Var)} | {f"e_{x}" for e in es for x in variables(e)}]
+    own = df.select(*keys, F.lit(True).alias("__any")).distinct()
+    keys.append("__any")
+    offered = own
+    for i, e in enumerate(dict.fromkeys(es)):
+        names = sorted(variables(e))
+        found = local.paths(distinct_steps(g), compile_expr(e), names, u.value if isinstance(u, Const) else None)
+        found = found.select("s", "t", *(F.col(f"e_{x}").alias(f"x_{x}") for x in names), "edges")
+        on = (_value(u) == F.col("s")) & (_value(v) == F.col("t"))
+        for x in names:
+            if f"e_{x}" in keys:  # a path that doesn't bind it suits every value
+                on = on & (F.col(f"x_{x}").isNull() | (F.col(f"x_{x}") == F.col(f"e_{x}")))
+        least = Window.partitionBy(*keys).orderBy("edges")
+        few = own.join(found, on).select(*keys, "edges").distinct().withColumn("k", F.row_number().over(least)).where(F.col("k") <= m)
+        offered = offered.join(few.groupBy(*keys).agg(F.collect_list("edges").alias(f"offer{i}")), keys)
+    offers = [f"offer{list(dict.fromkeys(es)).index(e)}" for e in es]
+
+    def choose(i: int, taken: list[Column]) -> Column:
+        if i == m:
+            return F.lit(True)
+        return F.exists(offers[i], lambda path: reduce(lambda x, y: x & y, (path != t for t in taken), choose(i + 1, [*taken, path])))
+
+    return df.withColumn("__any", F.lit(True)).join(offered.where(choose(0, [])), keys, "left_semi").drop("__any")
 
 
 def output_rows(df: DataFrame, p: Pattern, columns: list[str]) -> DataFrame:
@@ -138,16 +166,17 @@ def label_text(e: Expr, columns: list[str]) -> Column:
     return F.concat_ws("|" if isinstance(e, Alt) else "/", *(label_text(x, columns) if isinstance(x, (Hop, Plus)) else F.concat(F.lit("("), label_text(x, columns), F.lit(")")) for x in e.parts))
 
 
-def instantiated(ps: PatternSet, g: EdgeTable, **options) -> DataFrame:
-    """(src, dst, label, kind, template) of every pattern edge under every binding, distinct."""
+def _instances(df: DataFrame, p: Pattern) -> DataFrame:
+    """(src, dst, label, kind, template) of a pattern's edges under each of its bindings ``df``."""
     from pathgraph.text import render_expr
 
-    out = []
-    for p in ps.patterns:
-        df = bindings(p, g, **options)
-        for u, e, v in p.edges:
-            out.append(df.select(_value(u).cast("string").alias("src"), _value(v).cast("string").alias("dst"), label_text(e, df.columns).alias("label"), F.lit("dashed" if is_dashed(e) else "solid").alias("kind"), F.lit(render_expr(e)).alias("template")))
-    return reduce(DataFrame.unionByName, out).distinct()
+    one = lambda u, e, v: df.select(_value(u).cast("string").alias("src"), _value(v).cast("string").alias("dst"), label_text(e, df.columns).alias("label"), F.lit("dashed" if is_dashed(e) else "solid").alias("kind"), F.lit(render_expr(e)).alias("template"))
+    return reduce(DataFrame.unionByName, (one(*edge) for edge in p.edges))
+
+
+def instantiated(ps: PatternSet, g: EdgeTable, **options) -> DataFrame:
+    """(src, dst, label, kind, template) of every pattern edge under every binding, distinct."""
+    return reduce(DataFrame.unionByName, (_instances(bindings(p, g, **options), p) for p in ps.patterns)).distinct()
 
 
 def answer_graph(ps: PatternSet, g: EdgeTable, **options) -> DataFrame:
@@ -156,23 +185,44 @@ def answer_graph(ps: PatternSet, g: EdgeTable, **options) -> DataFrame:
 
 
 def answer_via_graph(ps: PatternSet, g: EdgeTable, columns: list[str] | None = None) -> DataFrame:
-    """The answer relation by its literal definition: each instantiated pattern must lie within the answer graph.
+    """The answer relation by its literal definition: all valuations whose instantiated pattern lies in the answer graph.
 
-    Values are compared and returned as text, like the graph's.
+    Valuations come from the answer graph alone: each edge's expression is instantiated with every value of its label
+    variables' domains and looked up by its text, and the edges found are joined on shared variables. Values are
+    compared and returned as text, like the graph's. A check of the definition, for few variables in an edge.
     """
     analyze(ps, len(g.names))
     columns = columns or [f"c{i}" for i in range(len(ps.patterns[0].returns))]
-    graph = answer_graph(ps, g).select("src", "dst", "label")
+    found = [(p, bindings(p, g)) for p in ps.patterns]
+    graph = cut(reduce(DataFrame.unionByName, (_instances(df, p) for p, df in found)).select("src", "dst", "label").distinct())
     out = []
-    for p in ps.patterns:
-        df = bindings(p, g)
-        candidates = df
-        for u, e, v in p.edges:
-            own = graph.select(*(F.col(c).alias(f"__{c}") for c in graph.columns))
-            on = (_value(u).cast("string") == F.col("__src")) & (_value(v).cast("string") == F.col("__dst")) & (label_text(e, df.columns) == F.col("__label"))
-            candidates = candidates.join(own, on, "left_semi")
-        out.append(output_rows(candidates, p, columns))
-    return reduce(DataFrame.union, out).select(*(F.col(c).cast("string").alias(c) for c in columns)).distinct()
+    for p, own in found:
+        at, df = p.label_variables(), None
+        for i in ordered(p):
+            u, e, v = p.edges[i]
+            values = g.spark.range(1).select()
+            for x in sorted(variables(e)):
+                if f"e_{x}" in own.columns:
+                    values = values.crossJoin(reduce(lambda a, b: a.intersect(b), (g.domain(k) for k in sorted(at[x]))).select(F.col("value").alias(f"e_{x}")))
+            rel = values.withColumn("label", label_text(e, values.columns)).join(graph, "label")
+            for x, c in ((u, "src"), (v, "dst")):
+                if isinstance(x, Const):
+                    rel = rel.where(F.col(c) == F.lit(x.value).cast("string"))
+            if u == v:
+                rel = rel.where("src = dst")
+            ends = {f"n_{x.name}": c for x, c in ((u, "src"), (v, "dst")) if isinstance(x, Var)}
+            rel = rel.select(*(F.col(c).alias(n) for n, c in ends.items()), *values.columns).distinct()
+            shared = [c for c in rel.columns if df is not None and c in df.columns]
+            df = rel if df is None else df.join(rel, shared) if shared else df.crossJoin(rel)
+        nodes = p.nodes()
+        for i, x in enumerate(nodes):
+            for y in nodes[:i]:
+                df = df.where(_value(x).cast("string") != _value(y).cast("string"))
+        for c in own.columns:
+            if c.startswith("n_") and f"e_{c[2:]}" in own.columns:
+                df = df.where(F.col(c) == F.col(f"e_{c[2:]}").cast("string"))
+        out.append(output_rows(df, p, columns))
+    return reduce(DataFrame.union, (df.select(*(F.col(c).cast("string").alias(c) for c in columns)) for df in out)).distinct()
 
 
 def explain(ps: PatternSet, g: EdgeTable) -> str:

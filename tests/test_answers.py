@@ -134,6 +134,35 @@ def test_paths_and_disjointness(flights):
     assert len(drop_implied(longer).edges) == 2
 
 
+def test_parallel_edges_take_different_paths(flights):
+    def paths_from(path, labels=()):
+        for i, (s, d, airline) in enumerate(FLIGHTS):
+            if s == path[-1] and d not in path:
+                yield (*path, d), (*labels, (i, airline))
+                yield from paths_from((*path, d), (*labels, (i, airline)))
+
+    found = {}
+    for n in {x for f in FLIGHTS for x in f[:2]}:
+        for nodes, labels in paths_from((n,)):
+            found.setdefault((n, nodes[-1]), []).append(labels)
+    of = lambda ways, *airlines: [w for w in ways if all(a in airlines for _, a in w)]
+    want = {pair for pair, ways in found.items() if any(a != b for a in of(ways, "AC") for b in of(ways, "AA", "AC"))}
+    ps = parse("match s -['AC'+]-> t, s -[_+]-> t return s, t")
+    assert rows(answer(ps, flights, parallel="distinct")) == want < rows(answer(ps, flights))
+    want = {pair for pair, ways in found.items() if any(len({a, b, c}) == 3 for a in of(ways, "AC") for b in ways for c in ways)}
+    ps = parse("match s -['AC'+]-> t, s -[_+]-> t, s -[_+]-> t return s, t")
+    assert rows(answer(ps, flights, parallel="distinct")) == want
+    # a path that doesn't bind the variable suits each of its values
+    ps = parse("match 'Tor' -[?y | 'AC']-> 'Bos', 'Tor' -['AC']-> 'Bos' return ?y")
+    assert rows(answer(ps, flights)) == {("AA",), ("AC",)}
+    assert rows(answer(ps, flights, parallel="distinct")) == {("AA",)}
+
+
+def test_two_stage_value_of_several_patterns(flights):
+    ps = parse("match 'Tor' -['AC']-> x, x -['AC']-> 'Tor' return x, 'AC' union match s -[?w+]-> t, t -[?w]-> s return s, ?w")
+    assert rows(answer_via_graph(ps, flights)) == rows(answer(ps, flights))
+
+
 def test_wildcards_are_alternations(flights):
     from pathgraph.plans.rewrite import expand_any
 
