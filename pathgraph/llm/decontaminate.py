@@ -1,25 +1,31 @@
 """Benchmark decontamination by Wu-Manber multi-pattern search over words.
 
 Patterns are windows of ten consecutive words of a benchmark item (a shorter item is one window). All patterns of one
-length form one searcher: a table of shifts for blocks of two words lets the search skip positions where no pattern can
-end, a bucket by the last words selects the patterns to try, and the words themselves are compared.
-
-The patterns are broadcast in shares of bounded size; a larger benchmark takes further passes over the rows, in the
-same job, and no pattern is left out. Defined results: null or wordless texts have no words and no hit; items without
-words have no window; items with equal windows all count; repeated rows each come out; an empty benchmark hits nothing.
+length form one searcher: a table of shifts for hashed blocks of two words lets the search skip positions where no
+pattern can end, a bucket by the hash of the last words selects the patterns to try, and the words themselves are
+compared. The tables are flat arrays of a few bytes per word of the benchmark.
+
+The patterns are broadcast in shares of bounded size; a larger benchmark takes further passes over the rows, each
+checkpointed, so that a task holds the tables of one share at a time, and no pattern is left out. Defined results: null
+or wordless texts have no words and no hit; items without words have no window; items with equal windows all count;
+repeated rows each come out; an empty benchmark hits nothing.
 """
 
 from __future__ import annotations
 
 import hashlib
+from array import array
+from bisect import bisect_right
+from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathgraph.llm.common import arrow_map
+from pathgraph.llm.common import arrow_map, checkpoint
 
-WINDOW, SHARE_BYTES = 10, 32 << 20
+WINDOW, SUFFIX_WORDS, SHARE_BYTES = 10, 5, 8 << 20
 #: Columns of the result; columns of the input with these names give way.
 RESULTS = ("n_words", "n_hit", "n_items", "items_sha256", "contaminated")
 #: A-Z to lower case; every other ASCII character but digits and letters separates words. Bytes above 127 belong to words.
@@ -31,47 +37,57 @@ def words_of(text: bytes | None) -> list[bytes]:
 
 
 class WordSearch:
-    """All occurrences of patterns of one length ``m`` in a list of words."""
-
-    def __init__(self, m: int, patterns: dict[tuple[bytes, ...], list[str]]):
-        self.m, self.block = m, min(2, m)
-        self.far = m - self.block + 1
-        self.shift: dict[tuple[bytes, ...], int] = {}
-        self.bucket: dict[tuple[bytes, ...], list[tuple[tuple[bytes, ...], list[str]]]] = {}
-        for pattern, items in patterns.items():
-            for end in range(self.block, m + 1):
-                key = pattern[end - self.block : end]
-                self.shift[key] = min(self.shift.get(key, self.far), m - end)
-            self.bucket.setdefault(pattern[m - self.block :], []).append((pattern, items))
-
-    def find(self, words: list[bytes]):
-        """(start, items) of each occurrence, left to right."""
-        m, block, far, shift, at, n = self.m, self.block, self.far, self.shift.get, self.m, len(words)
+    """All occurrences of the windows of ``m`` consecutive words of ``items`` (item id, words) in a list of words."""
+
+    def __init__(self, m: int, items: list[tuple[str, list[bytes]]]):
+        self.m, self.block, self.tail = m, min(2, m), min(SUFFIX_WORDS, m)
+        self.far = min(255, m - self.block + 1)
+        self.items, self.offsets, self.words = [item for item, _ in items], [], []
+        self.mask = mask = (1 << sum(len(words) for _, words in items).bit_length() + 1) - 1
+        self.shift = bytearray([self.far]) * (mask + 1)
+        known: dict[bytes, bytes] = {}
+        starts, hashes = array("I"), array("I")
+        for _, words in items:
+            at = len(self.words)
+            self.offsets.append(at)
+            self.words += (known.setdefault(w, w) for w in words)
+            # every position starts a window, so only the first window's blocks can end before a window's end
+            for end in range(self.block, len(words) + 1):
+                key = hash(tuple(words[end - self.block : end])) & mask
+                self.shift[key] = min(self.shift[key], max(0, m - end))
+            own = dict.fromkeys(tuple(words[i : i + m]) for i in range(len(words) - m + 1))
+            for i in range(len(words) - m + 1):
+                if (window := tuple(words[i : i + m])) in own:
+                    del own[window]  # a window that comes again in the item needs no second entry
+                    starts.append(at + i)
+                    hashes.append(hash(window[m - self.tail :]) & mask)
+        order = np.argsort(np.frombuffer(hashes, np.uint32), kind="stable") if len(hashes) else np.zeros(0, np.int64)
+        self.starts = array("I", np.frombuffer(starts, np.uint32)[order].tobytes() if len(starts) else b"")
+        ordered = np.frombuffer(hashes, np.uint32)[order] if len(hashes) else np.zeros(0, np.uint32)
+        self.bounds = array("I", np.searchsorted(ordered, np.arange(mask + 2)).astype(np.uint32).tobytes())
+
+    def find(self, words: list[bytes]) -> Iterator[tuple[int, str]]:
+        """(start, item) of each occurrence, left to right."""
+        m, block, tail, shift, mask, at, n = self.m, self.block, self.tail, self.shift, self.mask, self.m, len(words)
         while at <= n:
-            key = (words[at - 2], words[at - 1]) if block == 2 else (words[at - 1],)
-            step = shift(key, far)
+            step = shift[hash((words[at - 2], words[at - 1]) if block == 2 else (words[at - 1],)) & mask]
             if step:
                 at += step
                 continue
-            start = at - m
-            window = tuple(words[start:at])
-            for pattern, items in self.bucket[key]:
-                if pattern == window:
-                    yield start, items
+            key, window = hash(tuple(words[at - tail : at])) & mask, words[at - m : at]
+            for start in self.starts[self.bounds[key] : self.bounds[key + 1]]:
+                if self.words[start : start + m] == window:
+                    yield at - m, self.items[bisect_right(self.offsets, start) - 1]
             at += 1
 
 
 def searchers(items: list[tuple[str, bytes]], window: int = WINDOW) -> list[WordSearch]:
     """One searcher for each length of pattern among ``items`` (item id, text)."""
-    by_length: dict[int, dict[tuple[bytes, ...], list[str]]] = {}
+    by_length: dict[int, list[tuple[str, list[bytes]]]] = {}
     for item, text in items:
-        words = words_of(text)
-        m = min(window, len(words))
-        for i in range(len(words) - m + 1 if m else 0):
-            of = by_length.setdefault(m, {}).setdefault(tuple(words[i : i + m]), [])
-            if item not in of:
-                of.append(item)
-    return [WordSearch(m, patterns) for m, patterns in sorted(by_length.items())]
+        if words := words_of(text):
+            by_length.setdefault(min(window, len(words)), []).append((item, words))
+    return [WordSearch(m, own) for m, own in sorted(by_length.items())]
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, share_bytes: int = SHARE_BYTES, keep_text: bool = False) -> DataFrame:
@@ -80,7 +96,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, s
     benchmark: item_id, text.
     """
     sc = docs.sparkSession.sparkContext
-    texts = benchmark.where(F.col("text").isNotNull()).select(F.col("item_id").cast("string").alias("item"), F.col("text").cast("binary").alias("text"))
+    texts = benchmark.where(F.col("text").isNotNull()).select(F.col("item_id").cast("string").alias("item"), F.col("text").cast("binary").alias("text")).distinct()
     held = texts.agg(F.coalesce(F.sum(F.length("text") + 64), F.lit(0))).first()[0]
     shares = max(1, -(-held // share_bytes))
     rest = [c for c in docs.columns if c not in ("text", *RESULTS) and not c.startswith("__")]
@@ -88,7 +104,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, s
     own = docs.select(*(F.col(f"`{c}`") for c in rest), F.col("text").cast("binary").alias("__text"), F.lit(0).cast("long").alias("n_words"), F.array().cast("array<int>").alias("__hit"), F.array().cast("array<string>").alias("__items"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in own.schema.fields)
     for k in range(shares):
-        share = texts.where(F.pmod(F.xxhash64("item"), F.lit(shares)) == k) if shares > 1 else texts
+        share = texts.where(F.pmod(F.xxhash64("item", "text"), F.lit(shares)) == k) if shares > 1 else texts
         shared = sc.broadcast([(r["item"], bytes(r["text"])) for r in share.collect()])
 
         def make(shared=shared):
@@ -102,9 +118,9 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, s
                     counts.append(len(words))
                     marks, names = set(hit), set(items)
                     for way in ways:
-                        for start, whose in way.find(words):
+                        for start, item in way.find(words):
                             marks.update(range(start, start + way.m))
-                            names.update(whose)
+                            names.add(item)
                     hits.append(sorted(marks))
                     found.append(sorted(names))
                 cols = [*batch.columns[: n + 1], pa.array(counts, pa.int64()), pa.array(hits, pa.list_(pa.int32())), pa.array(found, pa.list_(pa.string()))]
@@ -113,6 +129,8 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, s
             return step
 
         own = arrow_map(own, schema, make)
+        if k + 1 < shares:
+            own = checkpoint(own)
     joined = F.array_join("__items", ",")
     text = [F.col("__text").cast("string").alias("text")] if keep_text else []
     return own.select(*(F.col(f"`{c}`") for c in rest), *text, "n_words", F.size("__hit").cast("long").alias("n_hit"), F.size("__items").cast("long").alias("n_items"), F.sha2(joined, 256).alias("items_sha256"), (F.size("__hit") > 0).alias("contaminated"))

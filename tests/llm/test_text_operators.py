@@ -151,6 +151,20 @@ def brute_hits(text, items):
     return len(words), len(hit), len(names), decontaminate.items_digest(list(names)), bool(hit)
 
 
+def test_word_search_against_direct_comparison():
+    rng = random.Random(3)
+    for _ in range(400):
+        letters = [b"a", b"b", b"cc"][: rng.randint(1, 3)]
+        items = [(str(i % 3), b" ".join(rng.choices(letters, k=rng.randint(0, 9)))) for i in range(rng.randint(0, 6))]
+        text, window = rng.choices(letters, k=rng.randint(0, 30)), rng.randint(1, 7)
+        got = [(at, way.m, item) for way in decontaminate.searchers(items, window) for at, item in way.find(text)]
+        want = set()
+        for item, own in ((item, own.split()) for item, own in items):
+            m = min(window, len(own))
+            want |= {(at, m, item) for i in range(len(own) - m + 1 if m else 0) for at in range(len(text) - m + 1) if text[at : at + m] == own[i : i + m]}
+        assert set(got) == want
+
+
 def test_contamination_against_brute_force(spark):
     random.seed(5)
     say = lambda n: " ".join(random.choice(["a", "b", "É", "c-d", "X9"]) for _ in range(n))
