@@ -4,9 +4,12 @@ Each vector's two halves are quantised separately, so that a cell is a pair of c
 summed distances of its halves to the two centroids, with a heap over the two sorted lists, until the cells passed hold
 enough entries, and reranks these by their exact cosine.
 
-Codebooks are fitted on a hash sample of at most about ``sample_rows`` vectors; every vector is indexed. Entries are
-dealt to groups of bounded size (a cell above it is split) and queries to blocks of bounded size; each meeting of a
-group and a block returns the best few per query, so no pair of query and entry becomes a row.
+Codebooks are fitted on a hash sample of at most about ``sample_rows`` vectors; every vector is indexed. How many entries
+a query's cells must hold is fitted on that sample, too: the share of entries that passes all but 1 - ``RECALL`` of the
+sample's true neighbours. Entries are dealt to groups of bounded size by runs of cells (a cell above it is split),
+queries to blocks of bounded size in the same way. A query goes to the groups that hold a cell of its own, an entry to
+the blocks that ask for its group; each meeting of a group and a block returns the best few per query, so no pair of
+query and entry becomes a row.
 
 Defined results: vectors null, zero, of another length than the first query's or with null or non-finite components take
 no part; a null id takes no part; equal scores go to the smaller id; repeated ids are entries of their own, but never
@@ -26,8 +29,8 @@ from pyspark.sql import functions as F
 from pathgraph.llm.common import arrow_map, checkpoint
 
 CENTROIDS, SAMPLE_ROWS, ROUNDS = 64, 10_000, 15
-#: Share of all entries that a query's cells hold before it stops, and the least number of entries.
-SHARE, LEAST, GROUP_ROWS, BLOCK_ROWS = 0.5, 2_000, 8_192, 1_024
+#: Share of a sample's true neighbours that cells must pass, the sample's queries, and the least number of entries of a query's cells.
+RECALL, TRIALS, LEAST, GROUP_ROWS, BLOCK_ROWS = 0.97, 512, 2_000, 8_192, 1_024
 
 
 def usable(vector: Column) -> Column:
@@ -64,6 +67,7 @@ class MultiIndex:
     left: np.ndarray
     right: np.ndarray
     entries: np.ndarray | None = None
+    share: float = 1.0
 
     @property
     def cut(self) -> int:
@@ -94,6 +98,44 @@ class MultiIndex:
         return np.array([self.traverse(a[i], b[i], enough) for i in range(len(x))])
 
 
+    def fit_share(self, x: np.ndarray, k: int, recall: float = RECALL, trials: int = TRIALS) -> None:
+        """Sets ``share`` to the least share of the unit rows ``x`` in a query's cells that holds ``recall`` of its ``k`` nearest."""
+        cells, needs = self.cells(x), []
+        entries = np.bincount(cells, minlength=len(self.left) * len(self.right))
+        for i in np.unique(np.linspace(0, len(x) - 1, min(trials, len(x))).astype(int)):
+            q = x[i : i + 1]
+            sums = distances(q[:, : self.cut], self.left)[0][:, None] + distances(q[:, self.cut :], self.right)[0][None, :]
+            order = np.argsort(sums.ravel(), kind="stable")
+            before = np.empty(len(order))
+            before[order] = np.cumsum(entries[order]) - entries[order]
+            near = x @ q[0]
+            near[i] = -2
+            needs.append(before[cells[np.argsort(-near, kind="stable")[: min(k, len(x) - 1)]]])
+        held = np.concatenate(needs) if needs else np.zeros(0)
+        self.share = min(1.0, (np.quantile(held, recall, method="higher") + 1) / len(x)) if len(held) else 1.0
+
+
+def runs(counts: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
+    """First part and number of parts of each cell, so that parts hold about ``most`` rows: neighbouring cells share one, a large cell has several."""
+    first, parts, part, held = np.zeros(len(counts), np.int64), np.ones(len(counts), np.int64), 0, 0
+    for cell, n in enumerate(counts.tolist()):
+        if held and held + n > most:
+            part, held = part + 1, 0
+        first[cell], parts[cell] = part, max(1, -(-n // most))
+        held += n
+        if parts[cell] > 1:
+            part, held = part + int(parts[cell]), 0
+    return first, parts
+
+
+def deal(df: DataFrame, counts: np.ndarray, most: int, name: str) -> tuple[DataFrame, np.ndarray, np.ndarray]:
+    """``df`` with its part, a column ``name``, after its cell and, in large cells, a hash of the row; and the runs of cells."""
+    first, parts = runs(counts, most)
+    cells = df.sparkSession.createDataFrame([(c, int(first[c]), int(parts[c])) for c in np.flatnonzero(counts).tolist()], "cell int, __first bigint, __parts bigint")
+    found = df.join(F.broadcast(cells), "cell").withColumn(name, F.col("__first") + F.pmod(F.xxhash64("vec_id", "vector"), F.col("__parts")))
+    return found.drop("__first", "__parts"), first, parts
+
+
 def rows_of(column: pa.Array | pa.ChunkedArray) -> np.ndarray:
     """A list column of equal lengths as a matrix of doubles."""
     if isinstance(column, pa.ChunkedArray):
@@ -120,8 +162,8 @@ def best_of(queries: np.ndarray, query_ids: np.ndarray, vectors: np.ndarray, ids
     return out
 
 
-def build(vectors: DataFrame, centroids: int = CENTROIDS, sample_rows: int = SAMPLE_ROWS) -> tuple[DataFrame, MultiIndex, int]:
-    """Entries (vec_id, vector, cell, grp), the index, and the number of groups; vectors: (vec_id, vector), all usable."""
+def build(vectors: DataFrame, k: int = 5, centroids: int = CENTROIDS, sample_rows: int = SAMPLE_ROWS) -> tuple[DataFrame, MultiIndex]:
+    """Entries (vec_id, vector, asks, cell) and the index; vectors: (vec_id, vector, asks), all usable."""
     total = vectors.count()
     bits = 1 << 20
     sample = vectors.where(F.pmod(F.xxhash64("vec_id", F.lit(5)), F.lit(bits)) < max(1, min(bits, int(bits * sample_rows / max(1, total))))).select("vector").toArrow()
@@ -131,6 +173,7 @@ def build(vectors: DataFrame, centroids: int = CENTROIDS, sample_rows: int = SAM
     x = unit(x)
     cut = max(1, x.shape[1] // 2)
     index = MultiIndex(codebook(x[:, :cut], centroids), codebook(x[:, cut:], centroids) if x.shape[1] > cut else np.zeros((1, 0)))
+    index.fit_share(x, k)
     shared = vectors.sparkSession.sparkContext.broadcast(index)
 
     def make():
@@ -138,50 +181,70 @@ def build(vectors: DataFrame, centroids: int = CENTROIDS, sample_rows: int = SAM
 
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
             found = own.cells(unit(rows_of(batch.column(1)))) if batch.num_rows else []
-            return pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.int32())], names=["vec_id", "vector", "cell"])
+            return pa.RecordBatch.from_arrays([*batch.columns, pa.array(found, pa.int32())], names=["vec_id", "vector", "asks", "cell"])
 
         return step
 
     kind = vectors.schema["vector"].dataType.simpleString()
-    entries = checkpoint(arrow_map(vectors.select("vec_id", "vector"), f"vec_id bigint, vector {kind}, cell int", make))
-    index.entries = np.zeros(len(index.left) * len(index.right), np.int64)
-    for r in entries.groupBy("cell").agg(F.count("*").alias("n")).collect():  # at most one row per pair of centroids
-        index.entries[r["cell"]] = r["n"]
-    return entries, index, max(1, -(-total // GROUP_ROWS))
+    entries = checkpoint(arrow_map(vectors.select("vec_id", "vector", "asks"), f"vec_id bigint, vector {kind}, asks boolean, cell int", make))
+    index.entries = cell_counts(entries, index)
+    return entries, index
 
 
-def search(table: DataFrame, queries: Column, k: int = 5, share: float = SHARE, least: int = LEAST, vec_id: str = "vec_id", embedding: str = "embedding") -> DataFrame:
-    """(query_id, rank, vec_id, score) of the ``k`` nearest found for each row of ``table`` that satisfies ``queries``."""
+def cell_counts(rows: DataFrame, index: MultiIndex) -> np.ndarray:
+    """Rows of each cell: one number per pair of centroids."""
+    out = np.zeros(len(index.left) * len(index.right), np.int64)
+    for r in rows.groupBy("cell").agg(F.count("*").alias("n")).collect():
+        out[r["cell"]] = r["n"]
+    return out
+
+
+def search(table: DataFrame, queries: Column, k: int = 5, share: float | None = None, least: int = LEAST, vec_id: str = "vec_id", embedding: str = "embedding") -> DataFrame:
+    """(query_id, rank, vec_id, score) of the ``k`` nearest found for each row of ``table`` that satisfies ``queries``.
+
+    share: of all entries that a query's cells hold before it stops; fitted if None.
+    """
     spark = table.sparkSession
     empty = spark.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")
-    rows = table.select(F.col(vec_id).cast("bigint").alias("vec_id"), F.col(embedding).alias("vector"), queries.alias("asks")).where(F.col("vec_id").isNotNull() & usable(F.col("vector")))
+    rows = table.select(F.col(vec_id).cast("bigint").alias("vec_id"), F.col(embedding).alias("vector"), F.coalesce(queries, F.lit(False)).alias("asks")).where(F.col("vec_id").isNotNull() & usable(F.col("vector")))
     first = rows.select(F.size("vector").alias("n")).groupBy("n").count().orderBy(F.desc("count"), "n").first()
     if first is None:
         return empty
-    rows = rows.where(F.size("vector") == first["n"])
-    entries, index, groups = build(rows.select("vec_id", "vector"))
-    enough = max(least, int(share * index.entries.sum()))
-    asked = rows.where("asks").select("vec_id", "vector").distinct()
-    blocks = max(1, -(-asked.count() // BLOCK_ROWS))
-    shared = spark.sparkContext.broadcast(index)
-    # a cell takes part of a group by its hash; what exceeds a group's size is dealt on by a hash of the row
-    split = F.greatest(F.lit(1), F.ceil(F.element_at(F.array(*(F.lit(int(n)) for n in index.entries)), F.col("cell") + 1) / (GROUP_ROWS // 2))) if len(index.entries) <= 4096 and index.entries.max() > GROUP_ROWS // 2 else F.lit(1)
-    dealt = entries.withColumn("grp", F.pmod(F.xxhash64("cell", F.pmod(F.xxhash64("vec_id", "vector"), split)), F.lit(groups)))
-    left = dealt.withColumn("block", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(blocks - 1).cast("bigint"))))
-    right = asked.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks))).withColumn("grp", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(groups - 1).cast("bigint"))))
+    entries, index = build(rows.where(F.size("vector") == first["n"]), k)
+    enough = max(least, int((index.share if share is None else share) * index.entries.sum()))
+    asked = entries.where("asks").select("vec_id", "vector", "cell").distinct()
+    dealt, at, parts = deal(entries.select("vec_id", "vector", "cell"), index.entries, GROUP_ROWS, "grp")
+    blocked, *_ = deal(asked, cell_counts(asked, index), BLOCK_ROWS, "block")
+    shared = spark.sparkContext.broadcast((index, at, parts))
+    kind = entries.schema["vector"].dataType.simpleString()
+
+    def make():
+        own, at, parts = shared.value
+
+        def step(batch: pa.RecordBatch) -> pa.RecordBatch:
+            masks = own.visits(unit(rows_of(batch.column(1))), enough) if batch.num_rows else []
+            packed = [np.packbits(m).tobytes() for m in masks]
+            groups = [sorted({int(at[c]) + i for c in np.flatnonzero(m & (own.entries > 0)) for i in range(parts[c])}) for m in masks]
+            return pa.RecordBatch.from_arrays([*batch.columns, pa.array(packed, pa.binary()), pa.array(groups, pa.list_(pa.int64()))], names=["vec_id", "vector", "block", "cells", "groups"])
+
+        return step
+
+    visits = arrow_map(blocked.select("vec_id", "vector", "block"), f"vec_id bigint, vector {kind}, block bigint, cells binary, groups array<bigint>", make)
+    right = checkpoint(visits.select(F.explode("groups").alias("grp"), "block", "vec_id", "vector", "cells"))
+    wanted = right.select(F.col("grp").alias("asked_grp"), F.col("block").alias("asked_block")).distinct()
+    left = dealt.join(wanted, F.col("grp") == F.col("asked_grp")).select("grp", F.col("asked_block").alias("block"), "vec_id", "vector", "cell")
 
     def meet(entry: pa.Table, query: pa.Table) -> pa.Table:
-        own, found = shared.value, []
+        found = []
         if entry.num_rows and query.num_rows:
             v, ids, cells = rows_of(entry["vector"]), entry["vec_id"].to_numpy(), entry["cell"].to_numpy()
-            q, qids = rows_of(query["vector"]), query["vec_id"].to_numpy()
+            q, qids, masks = rows_of(query["vector"]), query["vec_id"].to_numpy(), query["cells"].to_pylist()
             for at in range(0, len(q), 128):
-                part = q[at : at + 128]
-                allowed = own.visits(unit(part), enough)[:, cells]
-                found += best_of(part, qids[at : at + 128], v, ids, allowed, k)
+                allowed = np.unpackbits(np.frombuffer(b"".join(masks[at : at + 128]), np.uint8).reshape(-1, len(masks[0])), axis=1)[:, cells].astype(bool)
+                found += best_of(q[at : at + 128], qids[at : at + 128], v, ids, allowed, k)
         return pa.table([pa.array([f[0] for f in found], pa.int64()), pa.array([f[1] for f in found], pa.int64()), pa.array([f[2] for f in found], pa.float64())], names=["query_id", "vec_id", "score"])
 
-    met = left.select("grp", "block", "vec_id", "vector", "cell").groupBy("grp", "block").cogroup(right.select("grp", "block", "vec_id", "vector").groupBy("grp", "block")).applyInArrow(meet, "query_id bigint, vec_id bigint, score double")
+    met = left.groupBy("grp", "block").cogroup(right.groupBy("grp", "block")).applyInArrow(meet, "query_id bigint, vec_id bigint, score double")
     # per query at most k rows of each group: bounded lists, cut again after the shuffle
     best = met.groupBy("query_id").agg(F.slice(F.sort_array(F.collect_list(F.struct((-F.col("score")).alias("far"), "vec_id", "score"))), 1, k).alias("b"))
     return best.select("query_id", F.posexplode("b").alias("at", "x")).select("query_id", (F.col("at") + 1).alias("rank"), F.col("x.vec_id").alias("vec_id"), F.col("x.score").alias("score"))

@@ -51,6 +51,25 @@ def test_recall(spark):
     assert len(got & want) / len(want) >= 0.9
 
 
+def test_vector_search_visits_little_of_clustered_vectors(spark):
+    rng = np.random.default_rng(4)
+    x = rng.normal(size=(40, 16))[rng.integers(0, 40, 4000)] + 0.2 * rng.normal(size=(4000, 16))
+    ids = np.arange(4000)
+    table = spark.createDataFrame([(int(i), v.tolist()) for i, v in zip(ids, x, strict=True)], "vec_id bigint, embedding array<double>")
+    got = {(r.query_id, r.vec_id) for r in vector_search.search(table, F.col("vec_id") % 50 == 0, least=1).collect()}
+    want = {(a, b) for a, b, _ in vector_search.brute_force(ids, x, ids % 50 == 0)}
+    assert len(got & want) >= 0.9 * len(want)
+    u = vector_search.unit(x)
+    index = vector_search.MultiIndex(vector_search.codebook(u[:, :8], 64), vector_search.codebook(u[:, 8:], 64))
+    index.fit_share(u, 5)
+    assert index.share < 0.1
+
+
+def test_runs_of_cells():
+    first, parts = vector_search.runs(np.array([3, 4, 0, 25, 2, 9]), 10)
+    assert first.tolist() == [0, 0, 0, 1, 4, 5] and parts.tolist() == [1, 1, 1, 3, 1, 1]
+
+
 def test_arc_versions_and_lengths():
     for version in (1, 2):
         data = arc_to_warc.arc_file_header(version) + arc_to_warc.arc_record(version, "http://a b", "20200101000000", b"HTTP/1.1 200 OK\r\n\r\nx\n\ny") + arc_to_warc.arc_record(version, "u", "2019", b"raw")
