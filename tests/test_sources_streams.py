@@ -85,6 +85,19 @@ def test_trail_stream_is_the_batch(spark, events):
     assert got.exceptAll(want).isEmpty() and got.count() == want.count()
 
 
+def test_trail_stream_ends_at_long_gaps(spark, events):
+    from pyspark.sql.window import Window
+
+    idle = 6 * 3_600_000
+    got = run_stream(spark, stream.trail(events, idle_ms=idle), "trail_idle_out")
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    ms = F.unix_millis(F.col("ts").cast("timestamp"))
+    batch = spark.read.parquet(f"{SF}/events.parquet").select(F.lag("event_type").over(w).alias("src"), F.col("event_type").alias("dst"), F.col("user_id").alias("usr"), (ms - F.lag(ms).over(w)).alias("gap"))
+    want = batch.where(F.col("gap") <= idle).drop("gap")
+    assert 0 < want.count() < batch.where("gap is not null").count()
+    assert got.exceptAll(want).isEmpty() and got.count() == want.count()
+
+
 def test_windows_and_distinct_edges(spark, events):
     e = stream.edges(events.withColumn("dst", F.col("value").cast("int")), "event_type", "dst", ["user_id"])
     assert run_stream(spark, stream.distinct_edges(e.drop("user_id")), "distinct_out").count() <= 1000
@@ -104,8 +117,11 @@ def test_patterns_over_streams(spark, events):
 def test_incremental_closure_is_the_batch(spark, tmp_path):
     edges = spark.createDataFrame([(1, 2), (2, 3), (3, 1), (4, 5), (5, 1), (6, 6)], "src int, dst int")
     inc = stream.IncrementalClosure(f"file://{tmp_path}/pairs")
+    assert inc.pairs(spark) is None
     for i, part in enumerate((edges.where("src in (1, 4)"), edges.where("src in (2, 6)"), edges.where("src in (3, 5)"), edges.where("src = 5"))):
         inc.update(part, i)
+        inc = stream.IncrementalClosure(inc.path)  # as after a restart
+        inc.update(part, i)
     got = {tuple(r) for r in inc.pairs(spark).distinct().collect()}
     assert got == {tuple(r) for r in ways.evaluate(EdgeTable(edges), parse("match a -[<>+]-> b").patterns[0].edges[0][1]).collect()}
 
