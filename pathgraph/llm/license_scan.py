@@ -5,8 +5,9 @@ windows of shingles get one MinHash per band. Templates are cut into all their w
 a verbatim copy has the same MinHashes as one of the template's and meets it in every band; at a Jaccard similarity J, a
 window meets it in one band at least with probability 1 - (1 - J) ** BANDS. Windows are ``LONG`` shingles wide in long
 templates (one in ``STRIDE`` positions starts one, which no copy escapes) and one shingle wide in short ones, where a
-window is its own MinHash. Texts and templates that meet are verified shingle by shingle: a template is reported where
-a stretch of its own length holds ``CONTAINMENT`` of its distinct shingles or more.
+window is its own MinHash. A first test asks whether a text meets any template; only then is told which, and each
+template retrieved is verified shingle by shingle: it is reported, with the word at which the first such stretch starts,
+where a stretch of its own length holds ``CONTAINMENT`` of its distinct shingles or more.
 
 Everything is computed within the row; nothing is shuffled. The templates are a fixed library, so what is planned into
 the query doesn't grow with the data. Defined results: null, empty and short texts have no licence; repeated rows each
@@ -17,6 +18,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -98,56 +100,63 @@ def _chain(words: Column) -> Column:
     return out
 
 
-def _band_tables(spark, templates: dict[str, str]) -> tuple[dict[int, list[int]], list[list[int]]]:
-    """Hashes of the one-shingle windows of short templates by shingle width, and of each band of the long ones.
+def _band_tables(spark, templates: dict[str, str]) -> tuple[dict[str, tuple[int, list[int]]], dict[str, list[list[int]]]]:
+    """Of each short template its shingle width and the hashes of its one-shingle windows; of each long one its windows' MinHashes by band.
 
     Computed by the same expressions as those of the texts, so that they agree by construction.
     """
-    short, bands = {}, [[] for _ in SEEDS]
     rows = spark.createDataFrame([(name, template_shingles(text), min(SHINGLE, len(template_words(text)))) for name, text in templates.items()], "name string, shingles array<string>, k int")
     split = lambda s: F.split(s, " ")
     chained = lambda s: F.when(F.col("k") == SHINGLE, F.xxhash64(*(F.get(split(s), j) for j in range(SHINGLE)))).otherwise(_chain(split(s)))
     hashed = rows.withColumn("h", F.transform("shingles", chained))
-    for r in hashed.where(F.size("h") < LONG + STRIDE).select("k", "h").collect():
-        short.setdefault(r["k"], []).extend(r["h"])
-    windows = hashed.where(F.size("h") >= LONG + STRIDE).select("h", F.explode(F.sequence(F.lit(0), F.size("h") - LONG)).alias("at"))
-    for r in windows.select(*(m.alias(f"b{i}") for i, m in enumerate(minhashes(F.col("h"), F.col("at"), LONG)))).collect():
-        for i, band in enumerate(bands):
-            band.append(r[i])
-    return short, bands
+    short = {r["name"]: (r["k"], r["h"]) for r in hashed.where(F.size("h") < LONG + STRIDE).select("name", "k", "h").collect()}
+    windows = hashed.where(F.size("h") >= LONG + STRIDE).select("name", "h", F.explode(F.sequence(F.lit(0), F.size("h") - LONG)).alias("at"))
+    long: dict[str, list[list[int]]] = {}
+    for name, *mins in windows.select("name", *minhashes(F.col("h"), F.col("at"), LONG)).collect():
+        for band, value in zip(long.setdefault(name, [[] for _ in SEEDS]), mins, strict=True):
+            band.append(value)
+    return short, long
 
 
 def license_matches(docs: DataFrame, templates: dict[str, str] | None = None, id_column: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, licenses, n_licenses) per row of ``docs``: names of the templates found, sorted and comma-joined."""
+    """(doc_id, licenses, n_licenses, first_words) per row of ``docs``.
+
+    licenses: names of the templates found, sorted and comma-joined; first_words: the number of the word (from 0) at
+    which each one's first stretch starts, in the same order.
+    """
     templates = templates if templates is not None else TEMPLATES
-    short, bands = _band_tables(docs.sparkSession, templates)
+    short, long = _band_tables(docs.sparkSession, templates)
     widths = sorted({min(SHINGLE, len(template_words(t))) for t in templates.values()} | {SHINGLE})
     own = docs.select(F.col(id_column).alias("doc_id"), text_words(F.coalesce(F.col(text), F.lit(""))).alias("words"))
     own = own.select("*", *(shingle_hashes(F.col("words"), k).alias(f"h{k}") for k in widths))
-    # windows that meet a template in a band
-    met = F.lit(False)
-    one_of = lambda hashes: lambda h: h.isin(hashes)
-    for k, hashes in short.items():
-        met = met | F.exists(f"h{k}", one_of(sorted(set(hashes))))
+    is_one_of = lambda values: lambda x: x.isin(sorted(set(values)))
+    any_of = lambda tests: reduce(lambda x, y: x | y, tests, F.lit(False))
     n = F.size(f"h{SHINGLE}") - LONG
-    if bands[0]:
-        starts = F.when(n >= 0, F.sequence(F.lit(0), n, F.lit(STRIDE))).otherwise(F.array().cast("array<int>"))
-
-        def meets(start: Column) -> Column:
-            any_band = F.lit(False)
-            for mins, band in zip(minhashes(F.col(f"h{SHINGLE}"), start, LONG), bands, strict=True):
-                any_band = any_band | mins.isin(sorted(set(band)))
-            return any_band
-
-        met = met | F.exists(starts, meets)
-    marked = own.withColumn("met", met)
-    verified = F.filter(F.array(*(F.when(contains(F.col("words"), F.col(f"h{min(SHINGLE, len(template_words(t)))}"), t), F.lit(name)) for name, t in sorted(templates.items()))), lambda x: x.isNotNull())
-    names = F.when(F.col("met"), verified).otherwise(F.array().cast("array<string>"))
-    return marked.select("doc_id", names.alias("n")).select("doc_id", F.array_join("n", ",").alias("licenses"), F.size("n").cast("long").alias("n_licenses"))
-
-
-def contains(words: Column, hashes: Column, template: str) -> Column:
-    """Whether a stretch as long as the template (and SLACK shingles) holds CONTAINMENT of its distinct shingles.
+    starts = F.when(n >= 0, F.sequence(F.lit(0), n, F.lit(STRIDE))).otherwise(F.array().cast("array<int>"))
+    # whether any window meets any template in a band
+    met = any_of(F.exists(f"h{k}", is_one_of([h for width, hashes in short.values() if width == k for h in hashes])) for k in sorted({k for k, _ in short.values()}))
+    if long:
+        every = [[h for bands in long.values() for h in bands[i]] for i in range(BANDS)]
+        met = met | F.exists(starts, lambda at: any_of(is_one_of(band)(m) for m, band in zip(minhashes(F.col(f"h{SHINGLE}"), at, LONG), every, strict=True)))
+    marked = own.withColumn("met", met).withColumn("mins", F.when(F.col("met"), F.transform(starts, lambda at: F.array(*minhashes(F.col(f"h{SHINGLE}"), at, LONG)))))
+
+    def found(name: str) -> Column:
+        hashes = F.col(f"h{min(SHINGLE, len(template_words(templates[name])))}")
+        if name in short:
+            retrieved = F.exists(hashes, is_one_of(short[name][1]))
+        else:
+            retrieved = F.exists("mins", lambda m: any_of(is_one_of(band)(F.get(m, i)) for i, band in enumerate(long[name])))
+        return F.when(retrieved, F.struct(F.lit(name).alias("name"), first_place(F.col("words"), hashes, templates[name]).alias("at")))
+
+    kind = "array<struct<name:string,at:int>>"
+    verified = F.filter(F.array(*map(found, sorted(templates))), lambda x: x["at"].isNotNull()) if templates else F.array().cast(kind)
+    names = marked.select("doc_id", F.when(F.col("met"), verified).otherwise(F.array().cast(kind)).alias("n"))
+    joined = lambda field: F.array_join(F.transform("n", lambda x: x[field].cast("string")), ",")
+    return names.select("doc_id", joined("name").alias("licenses"), F.size("n").cast("long").alias("n_licenses"), joined("at").alias("first_words"))
+
+
+def first_place(words: Column, hashes: Column, template: str) -> Column:
+    """Where the first stretch as long as the template (and SLACK shingles) starts that holds CONTAINMENT of its distinct shingles; null without one.
 
     Hash hits give the positions; their words are compared as strings before they count.
     """
@@ -161,4 +170,5 @@ def contains(words: Column, hashes: Column, template: str) -> Column:
     hits = F.filter(every, lambda i: F.array_contains(keys, F.get(hashes, i)))
     exact = F.filter(hits, lambda i: F.array_contains(literal, string_at(i)))
     found = lambda at: F.size(F.array_distinct(F.transform(F.filter(F.slice(exact, at + 1, reach), lambda p: p < F.get(exact, at) + reach), string_at))) >= need
-    return (F.size(hashes) > 0) & (F.size(exact) >= need) & F.exists(F.sequence(F.lit(0), F.size(exact) - 1), found)
+    places = F.filter(F.sequence(F.lit(0), F.size(exact) - 1), found)
+    return F.when((F.size(hashes) > 0) & (F.size(exact) >= need), F.get(exact, F.get(places, 0)))

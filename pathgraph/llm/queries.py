@@ -82,11 +82,12 @@ words AS (SELECT doc_id, regexp_extract_all(lower(text), '[a-z0-9]+') AS w FROM
 grams AS ({grams}),
 hits AS (SELECT g.doc_id, t.name, g.p, t.s FROM grams g JOIN t ON g.s = t.s AND g.k = t.k),
 found AS (
-  SELECT a.doc_id, a.name FROM hits a JOIN hits b ON a.doc_id = b.doc_id AND a.name = b.name JOIN size ON size.name = a.name
+  SELECT a.doc_id, a.name, a.p FROM hits a JOIN hits b ON a.doc_id = b.doc_id AND a.name = b.name JOIN size ON size.name = a.name
   WHERE b.p >= a.p AND b.p < a.p + size.n + {license_scan.SLACK}
   GROUP BY a.doc_id, a.name, a.p, size.n HAVING count(DISTINCT b.s) * 1000 >= {int(license_scan.CONTAINMENT * 1000)} * size.n),
-names AS (SELECT doc_id, string_agg(name, ',' ORDER BY name) AS licenses, count(*) AS n FROM (SELECT DISTINCT doc_id, name FROM found) GROUP BY doc_id)
-SELECT d.doc_id, coalesce(licenses, '') AS licenses, coalesce(n, 0)::BIGINT AS n_licenses FROM documents d LEFT JOIN names USING (doc_id)"""
+names AS (SELECT doc_id, string_agg(name, ',' ORDER BY name) AS licenses, count(*) AS n, string_agg(p::VARCHAR, ',' ORDER BY name) AS first_words
+  FROM (SELECT doc_id, name, min(p) - 1 AS p FROM found GROUP BY doc_id, name) GROUP BY doc_id)
+SELECT d.doc_id, coalesce(licenses, '') AS licenses, coalesce(n, 0)::BIGINT AS n_licenses, coalesce(first_words, '') AS first_words FROM documents d LEFT JOIN names USING (doc_id)"""
 
 
 ORACLE_SQL: dict[str, str] = {

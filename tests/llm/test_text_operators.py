@@ -251,6 +251,10 @@ def test_licences(spark):
     near = " ".join(words[:60] + ["CHANGED"] + words[61:])
     texts = [None, "", "All rights", "ALL RIGHTS -- reserved!", "x " * 50 + mit + " y" * 50, "z " * 7 + near, " ".join(words[::-1]), "licensed under the apache license version 2 0", " ".join(words[:40])]
     rows = license_scan.license_matches(odd_docs(spark, tuple(texts))).collect()
+    assert {r.first_words for r in rows if r.licenses == "mit"} == {"50", "7"}
+    both = [(1, "a b " + license_scan.TEMPLATES["isc"] + " c" * 300 + " " + mit)]
+    r = license_scan.license_matches(spark.createDataFrame(both, "doc_id bigint, text string")).first()
+    assert (r.licenses, r.first_words) == ("isc,mit", f"2,{302 + len(license_scan.template_words(license_scan.TEMPLATES['isc']))}")
     got = sorted((r.licenses, r.n_licenses) for r in rows)
     assert got == sorted([("", 0)] * 5 + [("all-rights-reserved", 1), ("mit", 1), ("mit", 1), ("apache-2.0-notice", 1), ("", 0)])
 
