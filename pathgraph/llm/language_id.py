@@ -1,7 +1,7 @@
 """Language identification by nearest centroids of TF-IDF n-gram vectors.
 
 A text's letters, in lower case, give character pairs and triples, hashed into a fixed number of buckets; weights are
-(1 + log count) * idf, vectors have length one. Each language has a few centroids from spherical k-means. A text gets
+log(1 + count) * idf, vectors have length one. Each language has a few centroids from spherical k-means. A text gets
 the language of the centroid with the largest cosine, and is rejected if that cosine is below a radius fitted on the
 training rows. The classifier is fitted on at most about ``per_language`` rows of each language, chosen by a hash of
 their id; prediction reads whole texts and nothing else.
