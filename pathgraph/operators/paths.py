@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from pathgraph.automaton import compile_expr, is_shortcut_closed
 from pathgraph.model import EdgeTable
 from pathgraph.plans import local
-from pathgraph.plans.edges import distinct_steps, reach, relevant
+from pathgraph.plans.edges import distinct_steps, narrowed, reach, relevant
 from pathgraph.query import Expr, variables
 
 
@@ -27,12 +27,15 @@ def shortest(g: EdgeTable, e: Expr, source=None) -> DataFrame:
     """(s, t, e_..., hops, path): a shortest simple path, the least node array among equals.
 
     Where the language keeps its words under cuts, or the data has no cycle, a shortest walk between different ends is
-    simple, so rounds suffice; else simple paths are listed.
+    simple, so a search or rounds suffice; else simple paths are listed.
     """
     a, names = compile_expr(e), sorted(variables(e))
     cols = ["s", "t", *(f"e_{v}" for v in names)]
-    if (g.acyclic or is_shortcut_closed(a)) and not local.fits(relevant(g, e)[0]):
-        return reach(g, a, names, source).where("s <> t").select(*cols, (F.size("path") - 1).alias("hops"), "path")
+    if g.acyclic or is_shortcut_closed(a):
+        small, needed = relevant(g, e)
+        a = compile_expr(narrowed(e, needed))
+        rows = local.shortest(small, a, names, source) if local.fits(small) else reach(small, a, names, source).where("s <> t")
+        return rows.select(*cols, (F.size("path") - 1).alias("hops"), "path")
     best = list_paths(g, e, source).groupBy(*cols).agg(F.min(F.struct(F.size("nodes").alias("n"), "nodes")).alias("b"))
     return best.select(*cols, (F.col("b.n") - 1).alias("hops"), F.col("b.nodes").alias("path"))
 

@@ -173,7 +173,7 @@ def reach(g: EdgeTable, a: Automaton, names: list[str], source=None, max_rounds:
     else:
         raise RuntimeError(f"no fixpoint after {max_rounds} rounds")
     every = reduce(DataFrame.unionByName, done).where(F.col("state").isin(*a.final))
-    return every.groupBy("s", F.col("node").alias("t"), *(f"e_{v}" for v in names)).agg(F.min_by("path", F.size("path")).alias("path"))
+    return every.groupBy("s", F.col("node").alias("t"), *(f"e_{v}" for v in names)).agg(F.min(F.struct(F.size("path"), "path"))["path"].alias("path"))
 
 
 def simple_paths(g: EdgeTable, a: Automaton, names: list[str], source=None, pending: DataFrame | None = None, max_rounds: int = MAX_ROUNDS) -> DataFrame:

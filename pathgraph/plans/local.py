@@ -94,6 +94,26 @@ class Graph:
                     queue.append(nxt)
         return parent, start
 
+    def shortest(self, source) -> dict:
+        """(target, binding) -> node sequence of a shortest walk to another end, the least among equals; level by level."""
+        start = (source, 0, (None,) * len(self.names))
+        best, seen, level = {}, {start}, {start: (source,)}
+        while level:
+            ahead: dict = {}
+            for now, path in level.items():
+                for dst, q, b, _ in self.steps(*now):
+                    nxt = (dst, q, b)
+                    if dst != now[0] and nxt not in seen and (nxt not in ahead or (*path, dst) < ahead[nxt]):
+                        ahead[nxt] = (*path, dst)
+            seen |= ahead.keys()
+            found: dict = {}
+            for (node, q, b), path in ahead.items():
+                if q in self.a.final and node != source and (node, b) not in best:
+                    found[node, b] = min(path, found.get((node, b), path))
+            best |= found
+            level = ahead
+        return best
+
     def witness(self, parent: dict, state) -> list:
         out = []
         while state is not None:
@@ -204,6 +224,13 @@ def pairs(g: EdgeTable, a: Automaton, names: list[str], source=None, walk: bool
     return _run(g, a, names, source, lambda graph, s: [(x, *b) for x, b in sorted(graph.pairs(s, walk, closed), key=repr)], [t, *_binding_columns(g, a, names)])
 
 
+def shortest(g: EdgeTable, a: Automaton, names: list[str], source=None) -> DataFrame:
+    """(s, t, e_..., path): a shortest walk to each end, by a search from each source."""
+    node = g.df.schema["src"].dataType
+    extra = [("t", node.simpleString(), to_arrow_type(node)), *_binding_columns(g, a, names), ("path", f"array<{node.simpleString()}>", pa.list_(to_arrow_type(node)))]
+    return _run(g, a, names, source, lambda graph, s: ((t, *b, list(p)) for (t, b), p in graph.shortest(s).items()), extra)
+
+
 def paths(g: EdgeTable, a: Automaton, names: list[str], source=None, most: int | None = None) -> DataFrame:
     """(s, t, e_..., nodes, edges) of all simple paths of at most ``most`` hops; edges are numbers that tell parallel edges apart."""
     node = g.df.schema["src"].dataType

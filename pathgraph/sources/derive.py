@@ -3,10 +3,16 @@
 from __future__ import annotations
 
 import re
+from collections.abc import Iterator
+from functools import reduce
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from pathgraph.functions.iterate import cut
 from pathgraph.model import EdgeTable
 
 #: name -> (label columns, SQL); every window has a total order.
@@ -104,12 +110,57 @@ def nav(spark: SparkSession, sf_dir: str) -> EdgeTable:
     return EdgeTable(df.select("e.src", "e.dst", "lang").distinct(), ("lang",), True)
 
 
-def knn(spark: SparkSession, sf_dir: str, k: int = 2, most: int = 500) -> EdgeTable:
-    """The k nearest by cosine among the first ``most`` ids, a set of fixed size; labelled with the head's class."""
-    v = spark.read.parquet(f"{sf_dir}/embeddings.parquet").where(F.col("vec_id") < most).select("vec_id", F.col("embedding").cast("array<double>").alias("x"), "label")
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda p, q: p * q), F.lit(0.0), lambda s, z: s + z)
-    v = v.withColumn("norm", F.sqrt(dot(F.col("x"), F.col("x"))))
-    a, b = v.select(F.col("vec_id").alias("src"), F.col("x").alias("p"), F.col("norm").alias("np")), v.select(F.col("vec_id").alias("dst"), F.col("x").alias("q"), F.col("norm").alias("nq"), F.col("label").alias("class"))
-    near = a.join(F.broadcast(b), F.col("src") != F.col("dst")).select("src", "dst", "class", F.round(dot(F.col("p"), F.col("q")) / (F.col("np") * F.col("nq")), 9).alias("c"))
-    best = near.groupBy("src").agg(F.slice(F.array_sort(F.collect_list(F.struct((-F.col("c")).alias("c"), "dst", "class"))), 1, k).alias("b"))
-    return EdgeTable(best.select("src", F.explode("b").alias("b")).select("src", "b.dst", "b.class"), ("class",), True)
+def knn(spark: SparkSession, sf_dir: str, k: int = 2, share_rows: int = 65_536) -> EdgeTable:
+    """The k nearest by cosine of each vector of the table, labelled with the head's class: exact, so quadratic in work."""
+    return EdgeTable(nearest(spark.read.parquet(f"{sf_dir}/embeddings.parquet"), k, share_rows), ("class",), True)
+
+
+def nearest(vectors: DataFrame, k: int, share_rows: int) -> DataFrame:
+    """(src, dst, class) of the ``k`` nearest by cosine, rounded to nine digits; equal ones go to the smaller id.
+
+    Every vector meets shares of about ``share_rows`` vectors, broadcast one after the other, and keeps its best of
+    each, so no pair becomes a row. Null, zero and non-finite vectors take no part; lengths meet their own only.
+    """
+    x = F.col("embedding").cast("array<double>")
+    usable = F.forall(x, lambda z: F.coalesce(F.abs(z) < float("inf"), F.lit(False))) & F.exists(x, lambda z: z != 0)
+    v = vectors.where(F.col("vec_id").isNotNull() & F.coalesce(usable, F.lit(False))).select(F.col("vec_id").alias("src"), x.alias("x"), F.col("label").alias("class"))
+    shares, found = max(1, -(-v.count() // share_rows)), []
+    kinds = {f.name: f.dataType.simpleString() for f in v.schema.fields}
+    for i in range(shares):
+        heads = v.where(F.pmod(F.xxhash64("src", "x"), F.lit(shares)) == i).toArrow()
+        shared = v.sparkSession.sparkContext.broadcast(heads)
+        best = v.select("src", "x").mapInArrow(lambda batches, own=shared: (r for b in batches for r in nearest_of(b, own.value, k)), f"src {kinds['src']}, dst {kinds['src']}, class {kinds['class']}, c double")
+        found.append(cut(best))
+        shared.unpersist()
+    every = reduce(DataFrame.unionByName, found)
+    best = every.groupBy("src").agg(F.slice(F.array_sort(F.collect_set(F.struct((-F.col("c")).alias("c"), "dst", "class"))), 1, k).alias("b"))
+    return cut(best.select("src", F.explode("b").alias("b")).select("src", "b.dst", "b.class").distinct())
+
+
+def nearest_of(batch: pa.RecordBatch, heads: pa.Table, k: int, rows: int = 128) -> Iterator[pa.RecordBatch]:
+    """(src, dst, class, c) of the ``k`` best of ``heads`` for each row of ``batch``, ties by the smaller id."""
+    size, mine = pc.list_value_length(heads["x"]), pc.list_value_length(batch.column(1))
+    for n in pc.unique(mine).to_pylist():
+        some, own = heads.filter(pc.equal(size, n)).combine_chunks(), batch.filter(pc.equal(mine, n))
+        if not some.num_rows:
+            continue
+        ids, unit = some["src"].to_numpy(), _unit(some["x"].combine_chunks(), n)
+        for at in range(0, own.num_rows, rows):
+            part = own.slice(at, rows)
+            scores, picked = _unit(part.column(1), n) @ unit.T, []
+            for i, s in enumerate(part.column(0).to_pylist()):
+                c = np.where(ids == s, -np.inf, scores[i])
+                least = np.partition(c, -k)[-k] if len(c) > k else -np.inf
+                near = np.flatnonzero((c >= least - 2e-9) & np.isfinite(c))  # what rounding may make equal stays in
+                c = np.round(c[near], 9)
+                picked += [(i, near[j], c[j]) for j in np.lexsort((ids[near], -c))[:k]]
+            at_head = pa.array([p[1] for p in picked], pa.int64())
+            cols = [part.column(0).take(pa.array([p[0] for p in picked], pa.int64())), *(some[c].combine_chunks().take(at_head) for c in ("src", "class")), pa.array([p[2] for p in picked], pa.float64())]
+            yield pa.RecordBatch.from_arrays(cols, names=["src", "dst", "class", "c"])
+
+
+def _unit(x: pa.Array, n: int) -> np.ndarray:
+    """Lists of ``n`` numbers as rows of length one; scaled first, so that squares stay finite."""
+    m = x.flatten().to_numpy(zero_copy_only=False).reshape(-1, n)
+    m = m / np.abs(m).max(axis=1, keepdims=True)
+    return m / np.linalg.norm(m, axis=1, keepdims=True)

@@ -7,7 +7,7 @@ from pathgraph.model import EdgeTable
 from pathgraph.operators import graphs
 from pathgraph.plans import edges as ways
 from pathgraph.plans.match import answer, answer_graph
-from pathgraph.sources import io
+from pathgraph.sources import derive, io
 from pathgraph.sources.derive import graph
 from pathgraph.streaming import edges as stream
 from pathgraph.text import parse
@@ -52,6 +52,28 @@ def test_sizes_of_derived_graphs(spark, name, rows):
     assert graph(spark, SF, name).df.count() == rows
 
 
+def test_nearest_are_those_of_the_whole_table(spark, tmp_path):
+    """Ids above any bound take part, in one share or several, against brute force; so do the hops from 0."""
+    import numpy as np
+
+    rng = np.random.default_rng(3)
+    x = {int(i): rng.normal(size=4) for i in [*range(0, 1400, 10)]}
+    x[1390] = x[700] = x[20]  # equal scores
+    rows = [(i, [float(z) for z in v], i % 3) for i, v in x.items()] + [(3, None, 0), (4, [0.0] * 4, 0), (5, [float("nan")] * 4, 0)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int").write.parquet(f"{tmp_path}/embeddings.parquet")
+    cos = lambda a, b: round(float(a @ b / np.sqrt((a @ a) * (b @ b))), 9)
+    want = {(i, j, j % 3) for i in x for _, j in sorted((-cos(x[i], x[j]), j) for j in x if j != i)[:2]}
+    for share_rows in (1000, 40):
+        assert {tuple(r) for r in derive.knn(spark, str(tmp_path), share_rows=share_rows).df.collect()} == want
+    hops, front = {0: 0}, [0]
+    while front:
+        front = [j for i, j, _ in sorted(want) if i in front and j not in hops and not hops.update({j: hops[i] + 1})]
+    import __spark_entry__ as entry
+
+    got = {(r.s, r.t): r.hops for r in entry.queries()["w15_shortest_knn"](spark, str(tmp_path)).collect()}
+    assert got == {(0, j): n for j, n in hops.items() if j} and any(t >= 500 for _, t in got)
+
+
 def test_declared_acyclic_graphs_are(spark):
     for name in ("timed", "shelf", "quotes"):
         assert graphs.core(graph(spark, SF, name).df).isEmpty()
