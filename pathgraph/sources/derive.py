@@ -9,7 +9,7 @@ from functools import reduce
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathgraph.functions.iterate import cut
@@ -90,6 +90,8 @@ def graph(spark: SparkSession, sf_dir: str, name: str) -> EdgeTable:
         return nav(spark, sf_dir)
     if name == "knn":
         return knn(spark, sf_dir)
+    if name == "quotes":
+        return quotes(spark, sf_dir)
     labels, text = SQL[name]
     df = query(spark, sf_dir, text)
     if name == "timed":
@@ -98,7 +100,7 @@ def graph(spark: SparkSession, sf_dir: str, name: str) -> EdgeTable:
     if name == "turns":
         end = lambda at: F.struct("conv", F.col(at).alias("turn"))
         return EdgeTable(df.where("nxt IS NOT NULL").select(end("turn").alias("src"), end("nxt").alias("dst"), "role"), labels, True, acyclic=True)
-    return EdgeTable(df, labels, name not in ("trade",), acyclic=name in ("sequence", "contains", "shelf", "quotes"))
+    return EdgeTable(df, labels, name not in ("trade",), acyclic=name in ("sequence", "contains", "shelf"))
 
 
 def nav(spark: SparkSession, sf_dir: str) -> EdgeTable:
@@ -110,6 +112,26 @@ def nav(spark: SparkSession, sf_dir: str) -> EdgeTable:
     return EdgeTable(df.select("e.src", "e.dst", "lang").distinct(), ("lang",), True)
 
 
+def quotes(spark: SparkSession, sf_dir: str, window: int = 10) -> EdgeTable:
+    """Documents with ``window`` consecutive words of a benchmark item, anywhere in both; a shorter item counts whole.
+
+    Equality on the windows' hashes, then on the words. The hashes of the benchmark are broadcast.
+    """
+    docs, items = (spark.read.parquet(f"{sf_dir}/{n}.parquet").withColumn("w", F.regexp_extract_all(F.lower("text"), F.lit(r"[\p{L}\p{N}]+"), F.lit(0))) for n in ("documents", "benchmark"))
+    items = items.where(F.size("w") > 0).withColumn("n", F.least(F.size("w"), F.lit(window)))
+    sizes = sorted(r["n"] for r in items.select("n").distinct().collect())
+
+    def windows(n) -> Column:
+        at = F.when(F.size("w") >= n, F.sequence(F.lit(1), F.size("w") - n + 1)).otherwise(F.array().cast("array<int>"))
+        return F.transform(at, lambda i: F.concat_ws(" ", F.slice("w", i, n)))
+
+    own = items.select("item_id", "n", F.explode(windows(F.col("n"))).alias("words")).distinct().withColumn("h", F.xxhash64("words"))
+    ends = F.concat(F.lit("doc:"), F.col("doc_id").cast("string")).alias("src"), F.concat(F.lit("item:"), F.col("item_id").cast("string")).alias("dst")
+    found = [docs.select("doc_id", "lang", F.explode(windows(F.lit(n))).alias("found")).withColumn("h", F.xxhash64("found")).join(F.broadcast(own.where(F.col("n") == n)), "h").where("found = words").select(*ends, "lang") for n in sizes]
+    none = docs.limit(0).crossJoin(items.limit(0).select("item_id")).select(*ends, "lang")
+    return EdgeTable(reduce(DataFrame.unionByName, found, none).distinct(), ("lang",), True, acyclic=True)
+
+
 def knn(spark: SparkSession, sf_dir: str, k: int = 2, share_rows: int = 65_536) -> EdgeTable:
     """The k nearest by cosine of each vector of the table, labelled with the head's class: exact, so quadratic in work."""
     return EdgeTable(nearest(spark.read.parquet(f"{sf_dir}/embeddings.parquet"), k, share_rows), ("class",), True)

@@ -74,6 +74,18 @@ def test_nearest_are_those_of_the_whole_table(spark, tmp_path):
     assert got == {(0, j): n for j, n in hops.items() if j} and any(t >= 500 for _, t in got)
 
 
+def test_quotes_from_any_place(spark, tmp_path):
+    """The middle or the end of an item counts, an opening of less than a window doesn't; short items count whole."""
+    words = [f"word{i:02d}" for i in range(40)]
+    item, short = " ".join(words), "Tiny item, four words"
+    texts = {1: "x " + " ".join(words[15:25]) + " y", 2: " ".join(words[-10:]), 3: " ".join(words[:7]) + " else", 4: "so: tiny item four words!", 5: " ".join(words[15:24]), 6: item.upper(), 7: "tiny item four", 8: None}
+    assert item[:40] in texts[3]
+    spark.createDataFrame([(k, v, "en") for k, v in texts.items()], "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(1, item), (2, short), (3, ""), (4, None)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    got = {tuple(r) for r in graph(spark, str(tmp_path), "quotes").df.collect()}
+    assert got == {(f"doc:{d}", f"item:{i}", "en") for d, i in ((1, 1), (2, 1), (6, 1), (4, 2))}
+
+
 def test_declared_acyclic_graphs_are(spark):
     for name in ("timed", "shelf", "quotes"):
         assert graphs.core(graph(spark, SF, name).df).isEmpty()
