@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -18,12 +19,18 @@ from pathgraph.plans import rules
 from pathgraph.plans.match import answer, answer_graph, answer_via_graph
 from pathgraph.plans.rewrite import drop_redundant, split_alternation
 from pathgraph.query import Expr, Pattern, PatternSet, Var, hop, identity_query, plus, var
-from pathgraph.sources import io
-from pathgraph.sources.derive import SQL, duck, graph, query
+from pathgraph.sources import derive, io
+from pathgraph.sources.derive import SQL, duck, query
 from pathgraph.text import parse
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
+#: Graphs that stand for others while a query is built.
+INSTEAD: ContextVar[dict[str, str]] = ContextVar("INSTEAD", default={})
+
+
+def graph(spark: SparkSession, sf: str, name: str) -> EdgeTable:
+    return derive.graph(spark, sf, INSTEAD.get().get(name, name))
 
 
 def on(g: str, body: str) -> str:
@@ -474,3 +481,44 @@ entry("o_recursive_cte", on("trade_plain", f", {runs('trade_plain', ONE, [1], st
         g=_plain(spark, sf).df,
     )
 )
+
+
+# ---- the same queries on all edges of the trade graph: those that need no enumeration of simple paths, or certify most pairs
+WHOLE = {"trade_top": "trade_full", "trade_plain": "trade_full_plain"}
+
+
+def whole(name: str, sql: str | None = None) -> None:
+    """Registers ``name`` on the whole graph as well."""
+
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        token = INSTEAD.set(WHOLE)
+        try:
+            return QUERIES[name](spark, sf)
+        finally:
+            INSTEAD.reset(token)
+
+    entry(f"{name}_full", sql)(run)
+
+
+for _name in (
+    "w01_edge_table_trade w03_alternation w03_split w04_same_first_last_trade w08_identity w09_walk_pairs w10_triangles w10_triangles_contracted w21_free_variable w22_even_walk m05_graph_union m41_chain "
+    "m42_bounded_automaton m43_reach_rounds m50_loops_edge m71_rules m72_translated m76_from_rules m78_single_join m91_components b2_closure_fixed_label b7_conjunctive c3_missing_rows c6_nonsimple o_sql_source o_two_hop "
+    "o_two_hop_merge o_two_hop_shuffle_hash o_two_hop_distinct o_trade_rollup o_trade_cube o_grouping_sets o_ends_except_all"
+).split():
+    whole(_name, ORACLES[_name].replace(duck(SQL["trade_top"][1]), duck(SQL["trade_full"][1])))
+_walks = on("trade_full", f", {runs('trade_full', ONE, [1], simple=False)}")
+for _name in ("w16_plain_closure", "m48_wildcard_closure"):
+    whole(_name, _walks + " SELECT s, t FROM runs")
+_hops = on("trade_full", ", h AS (SELECT src AS s, dst AS t, 1 AS n FROM trade_full WHERE src <> dst UNION SELECT s, dst, n + 1 FROM h JOIN trade_full ON src = t WHERE n < (SELECT count(*) FROM nation)) SELECT s, t, min(n) AS hops FROM h WHERE s <> t GROUP BY s, t")
+for _name in ("w15_shortest", "m95_shortest_rounds"):
+    whole(_name, _hops)
+whole("w19_redundant", on("trade_full", f", {runs('trade_full', N, [1], simple=False)} SELECT s, t FROM runs"))
+whole("m47_bound_label", on("trade_full", f", {runs('trade_full', ONE, [1], 'flag', simple=False)} SELECT s, t, v AS flag FROM runs"))
+for _name in ("w06_two_closures", "w07_rules"):
+    whole(_name, on("trade_full", f", {runs('trade_full', N, [1], start='src = 2', simple=False)}, {runs('trade_full', ONE, [1], 'flag', simple=False, name='tail')} SELECT DISTINCT a.t AS m, b.t AS x, b.v AS y FROM runs a JOIN tail b ON a.t = b.s WHERE b.t <> 2"))
+_short = "SELECT a.src AS s, a.dst AS t FROM {e} a UNION SELECT a.src, b.dst FROM {e} a JOIN {e} b ON b.src = a.dst WHERE a.src <> b.dst UNION SELECT a.src, c.dst FROM {e} a JOIN {e} b ON b.src = a.dst JOIN {e} c ON c.src = b.dst WHERE a.src <> b.dst AND a.src <> c.dst AND a.dst <> c.dst"
+whole("m14_repeat", on("trade_full", ", e AS (SELECT DISTINCT src, dst FROM trade_full WHERE src <> dst) " + _short.format(e="e")))
+whole("b1_bounded_depth3", on("trade_full", ", e AS (SELECT src, dst FROM trade_full WHERE src <> dst AND flag = 'N') " + _short.format(e="e")))
+# no SQL: it would list every simple path
+for _name in ("w05_alt_closure", "w09_simple_pairs", "w22_even_closure", "m27_reverse", "m45_certify", "m45_local", "m96_shortest_path", "o_reach_estimate"):
+    whole(_name)

@@ -71,6 +71,7 @@ SQL["trade_top"] = (
 )
 SQL["trade_full"] = (("flag",), f"SELECT DISTINCT src, dst, flag FROM ({SQL['trade'][1]}) x")
 SQL["trade_plain"] = ((), f"SELECT DISTINCT src, dst FROM ({SQL['trade_top'][1]}) x")
+SQL["trade_full_plain"] = ((), f"SELECT DISTINCT src, dst FROM ({SQL['trade_full'][1]}) x")
 
 
 def query(spark: SparkSession, sf_dir: str, text: str) -> DataFrame:

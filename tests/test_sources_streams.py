@@ -160,6 +160,30 @@ def test_incremental_closure_is_the_batch(spark, tmp_path):
     assert got == {tuple(r) for r in ways.evaluate(EdgeTable(edges), parse("match a -[<>+]-> b").patterns[0].edges[0][1]).collect()}
 
 
+def test_trade_queries_run_on_the_whole_graph(spark):
+    """Edges, closures and hops of all distinct edges, not of three a nation."""
+    from collections import deque
+
+    import __spark_entry__ as entry
+
+    edges = {tuple(r) for r in graph(spark, SF, "trade_full").df.collect()}
+    rows = lambda name: {tuple(r) for r in entry.queries()[name](spark, SF).collect()}
+    assert rows("w01_edge_table_trade_full") == edges and len(edges) == 749
+    assert rows("w03_alternation_full") == {(s, t) for s, t, f in edges if s != t and f in "NR"}
+    hops = {}
+    for s in {e[0] for e in edges}:
+        queue = deque([(s, 0)])
+        while queue:
+            node, n = queue.popleft()
+            for a, b, _ in edges:
+                if a == node and b != s and (s, b) not in hops:
+                    hops[s, b] = n + 1
+                    queue.append((b, n + 1))
+    assert rows("w15_shortest_full") == {(*k, n) for k, n in hops.items()}
+    assert rows("m48_wildcard_closure_full") == set(hops)
+    assert rows("w01_edge_table_trade") < edges  # the query by the old name stays as it was
+
+
 def test_entry_and_catalogue(spark):
     import __spark_entry__ as entry
 
