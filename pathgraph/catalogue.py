@@ -185,14 +185,14 @@ _anc = on("contains", ", c AS (SELECT src, dst FROM contains WHERE src LIKE 'reg
 
 
 def region_closure(spark: SparkSession, sf: str) -> DataFrame:
-    """Everything below each region."""
-    g = graph(spark, sf, "contains")
-    seeds = ways.reach(EdgeTable(g.df.where("kind <> 'part'"), (), True, True), compile_expr(expr("<>+")), [])
-    return seeds.where(F.col("s").startswith("region:")).select("s", "t")
+    """Everything below each region, parts included."""
+    edges = graph(spark, sf, "contains").df.select("src", "dst").distinct()
+    regions = [r["src"] for r in edges.where(F.col("src").startswith("region:")).select("src").distinct().collect()]
+    return ways.reach(EdgeTable(edges, (), True, True), compile_expr(expr("<>+")), [], regions).select("s", "t")
 
 
 def region_orders(spark: SparkSession, sf: str) -> DataFrame:
-    return answer(parse("match r -['nation']-> n, n -['customer' / 'order']-> o return r, o"), graph(spark, sf, "contains"), ["s", "t"])
+    return region_closure(spark, sf).where(F.col("t").startswith("order:"))
 
 
 entry("w13_ancestors", _anc + " SELECT src AS s, dst AS t FROM c WHERE dst LIKE 'order:%'")(region_orders)
@@ -205,6 +205,10 @@ entry("b3_forest_closure", on("sequence", ", c AS (SELECT src, dst FROM sequence
 entry("b4_acyclic_closure", on("contains", ", h AS (SELECT src, dst FROM contains WHERE kind <> 'part'), c AS (SELECT src, dst FROM h UNION SELECT c.src, t.dst FROM c JOIN h t ON c.dst = t.src) SELECT src AS s, dst AS t FROM c"))(
     lambda spark, sf: baselines.acyclic_closure(graph(spark, sf, "contains").where("kind <> 'part'"))
 )
+entry("b3_forest_closure_full", SUCC)(lambda spark, sf: baselines.forest_closure(graph(spark, sf, "sequence")))
+entry("b4_acyclic_closure_full", on("contains", ", h AS (SELECT DISTINCT src, dst FROM contains), c AS (SELECT src, dst FROM h UNION SELECT c.src, t.dst FROM c JOIN h t ON c.dst = t.src) SELECT src AS s, dst AS t FROM c"))(
+    lambda spark, sf: baselines.acyclic_closure(graph(spark, sf, "contains"))
+)
 USER = on("trail", f", {runs('trail', ONE, [1], 'usr')} SELECT DISTINCT s, t, v AS usr FROM runs")
 text_query("w14_same_user", "trail", "match s -[?u+]-> t return s, t, ?u", ["s", "t", "usr"], USER)
 BLIND = on("trail", f", {runs('trail', ONE, [1], simple=False)} SELECT s, t FROM runs")

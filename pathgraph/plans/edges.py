@@ -149,14 +149,14 @@ def _same(a: DataFrame, b: DataFrame, keys: list[str]) -> Column:
 
 
 def _start(steps: DataFrame, names: list[str], source) -> DataFrame:
-    first = steps.where("p = 0") if source is None else steps.where((F.col("p") == 0) & (F.col("src") == F.lit(source)))
+    first = steps.where("p = 0") if source is None else steps.where((F.col("p") == 0) & F.col("src").isin(source if isinstance(source, list) else [F.lit(source)]))
     return first.select(F.col("src").alias("s"), F.col("dst").alias("node"), F.col("q").alias("state"), *(F.col(f"x_{v}").alias(f"e_{v}") for v in names), F.array("src", "dst").alias("path"))
 
 
 def reach(g: EdgeTable, a: Automaton, names: list[str], source=None, max_rounds: int = MAX_ROUNDS) -> DataFrame:
     """All ends of walks, with one shortest witness each: semi-naive rounds, newness by a null-safe anti join.
 
-    Rows (s, t, e_..., path). Polynomial: at most states x nodes rows per source and binding.
+    Rows (s, t, e_..., path), from one source, a list of them, or all. Polynomial: at most states x nodes rows per source and binding.
     """
     steps = cut(step_table(g, a, names))
     keys = ["s", "node", "state", *(f"e_{v}" for v in names)]

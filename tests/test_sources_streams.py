@@ -184,6 +184,35 @@ def test_trade_queries_run_on_the_whole_graph(spark):
     assert rows("w01_edge_table_trade") < edges  # the query by the old name stays as it was
 
 
+def test_hierarchy_closures_are_whole(spark):
+    """Parts below regions, and whole chains of users, against a closure by hand."""
+    import __spark_entry__ as entry
+    from pathgraph.catalogue import region_closure
+
+    def below(name):
+        out: dict = {}
+        for s, t, *_ in graph(spark, SF, name).df.collect():
+            out.setdefault(s, set()).add(t)
+
+        def walk(s):
+            found, stack = set(), [s]
+            while stack:
+                new = out.get(stack.pop(), set()) - found
+                found |= new
+                stack += new
+            return {(s, t) for t in found}
+
+        return set().union(*map(walk, out))
+
+    rows = lambda df: {tuple(r) for r in df.collect()}
+    want = below("contains")
+    got = rows(region_closure(spark, SF))
+    assert got == {(s, t) for s, t in want if s.startswith("region:")} and any(t.startswith("part:") for _, t in got)
+    assert rows(entry.queries()["w13_ancestors"](spark, SF)) == {(s, t) for s, t in got if t.startswith("order:")}
+    assert rows(entry.queries()["b4_acyclic_closure_full"](spark, SF)) == want
+    assert rows(entry.queries()["b3_forest_closure_full"](spark, SF)) == below("sequence")
+
+
 def test_entry_and_catalogue(spark):
     import __spark_entry__ as entry
 
