@@ -2,8 +2,9 @@
 
 A text's letters, in lower case, give character pairs and triples, hashed into a fixed number of buckets; weights are
 log(1 + count) * idf, vectors have length one. Each language has a few centroids from spherical k-means. A text gets
-the language of the centroid with the largest cosine, and is rejected if that cosine is below a radius fitted on the
-training rows. The classifier is fitted on at most about ``per_language`` rows of each language, chosen by a hash of
+the language of the centroid with the largest cosine, and is rejected if that cosine is below the radius of its length
+class. Radii are fitted on a fifth of the training rows, held back from the centroids, and on openings of these of many
+lengths. The classifier is fitted on at most about ``per_language`` rows of each language, chosen by a hash of
 their id; prediction reads whole texts and nothing else.
 
 Defined results: null texts and texts without a letter are ``und`` with score 0 and rejected; so is every text if there
@@ -12,6 +13,7 @@ is no training row; repeated rows each come out; other columns are ignored.
 
 from __future__ import annotations
 
+import zlib
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -22,8 +24,8 @@ from pyspark.sql import functions as F
 from pathgraph.llm.common import arrow_map
 
 BUCKETS, CENTROIDS, PER_LANGUAGE, ROUNDS, SPAN = 1 << 14, 3, 400, 12, 1 << 18
-#: Share of the least cosine among training rows below which a text is rejected: short clean texts lie far out, too.
-RADIUS = 0.25
+#: A text is rejected below this share of the quantile of the held-back cosines of its length class (the binary logarithm of its grams).
+RADIUS, QUANTILE, CLASSES, LEAST_OF_CLASS = 0.5, 0.01, 24, 20
 UNKNOWN = "und"
 _LETTERS: list[np.ndarray] = []
 
@@ -56,12 +58,12 @@ def gram_counts(text: str, buckets: int = BUCKETS) -> np.ndarray | None:
 
 @dataclass
 class Model:
-    """Centroids (rows of length one), their languages, idf, and the least cosine that isn't rejected."""
+    """Centroids (rows of length one), their languages, idf, and the least cosine of each length class that isn't rejected."""
 
     languages: list[str] = field(default_factory=list)
     centroids: np.ndarray = field(default_factory=lambda: np.zeros((0, BUCKETS), np.float32))
     idf: np.ndarray = field(default_factory=lambda: np.ones(BUCKETS, np.float32))
-    radius: float = 0.0
+    radii: np.ndarray = field(default_factory=lambda: np.zeros(CLASSES))
 
     def vectors(self, counts: np.ndarray) -> np.ndarray:
         x = np.log1p(counts).astype(np.float32) * self.idf
@@ -73,12 +75,26 @@ class Model:
         counts = [gram_counts(t) if t else None for t in texts]
         seen = [i for i, c in enumerate(counts) if c is not None]
         if seen and self.languages:
-            cosines = self.vectors(np.array([counts[i] for i in seen])) @ self.centroids.T
-            for i, k, score in zip(seen, cosines.argmax(axis=1), cosines.max(axis=1), strict=True):
-                out[i] = self.languages[k], float(min(1.0, max(0.0, score))), bool(score < self.radius)
+            own = np.array([counts[i] for i in seen])
+            cosines = self.vectors(own) @ self.centroids.T
+            for i, k, score, least in zip(seen, cosines.argmax(axis=1), cosines.max(axis=1), self.radii[length_class(own)], strict=True):
+                out[i] = self.languages[k], float(min(1.0, max(0.0, score))), bool(score < least)
         return out
 
 
+def length_class(counts: np.ndarray) -> np.ndarray:
+    return np.minimum(np.log2(np.maximum(counts.sum(axis=1), 1)).astype(np.int64), CLASSES - 1)
+
+
+def fit_radii(cosines: np.ndarray, classes: np.ndarray) -> np.ndarray:
+    """The radius of each length class; one with few cosines takes that of the next shorter one with enough (or the shortest), above the longest ``RADIUS`` of that one's."""
+    known = {c: RADIUS * float(np.quantile(cosines[classes == c], QUANTILE)) for c in range(CLASSES) if (classes == c).sum() >= LEAST_OF_CLASS}
+    if not known:
+        return np.zeros(CLASSES)
+    first, last = min(known), max(known)
+    return np.array([known.get(c, RADIUS * known[last] if c > last else known[max((k for k in known if k < c), default=first)]) for c in range(CLASSES)])
+
+
 def spherical_means(x: np.ndarray, k: int, rounds: int = ROUNDS) -> np.ndarray:
     """At most ``k`` centroids of unit vectors; the first are spread by farthest choice."""
     picked = [0]
@@ -108,30 +124,45 @@ def fit(docs: DataFrame, per_language: int = PER_LANGUAGE, centroids: int = CENT
 
     def make():
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
-            langs, at, n = [], [], []
+            langs, parts, at, n = [], [], [], []
             for lang, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                if (c := gram_counts(text)) is not None:
-                    where = np.flatnonzero(c)
-                    langs.append(lang)
-                    at.append(where.astype(np.uint16).tobytes())
-                    n.append(np.minimum(c[where], 65535).astype(np.uint16).tobytes())
-            return pa.RecordBatch.from_arrays([pa.array(langs, pa.string()), pa.array(at, pa.binary()), pa.array(n, pa.binary())], names=["lang", "at", "n"])
+                back = zlib.crc32(text.encode("utf-8", "surrogatepass")) % 5 == 0
+                openings = [text[: 1 << k] for k in range(1, 14) if 1 << k < len(text)] if back else []
+                for part, some in [(int(back), text), *((2, t) for t in openings)]:
+                    if (c := gram_counts(some)) is not None:
+                        where = np.flatnonzero(c)
+                        langs.append(lang)
+                        parts.append(part)
+                        at.append(where.astype(np.uint16).tobytes())
+                        n.append(np.minimum(c[where], 65535).astype(np.uint16).tobytes())
+            return pa.RecordBatch.from_arrays([pa.array(langs, pa.string()), pa.array(parts, pa.int32()), pa.array(at, pa.binary()), pa.array(n, pa.binary())], names=["lang", "part", "at", "n"])
 
         return step
 
-    found = sorted(tuple(r) for r in arrow_map(chosen.select("lang", "text"), "lang string, at binary, n binary", make).collect())
+    rows = sorted(tuple(r) for r in arrow_map(chosen.select("lang", "text"), "lang string, part int, at binary, n binary", make).collect())
+    taught = {lang for lang, part, *_ in rows if part == 0}
+    # a language whose rows are all held back is taught from them
+    found = [(lang, at, n) for lang, part, at, n in rows if part == 0 or part == 1 and lang not in taught]
     if not found:
         return Model()
-    x = np.zeros((len(found), BUCKETS), np.float32)
-    for i, (_, at, n) in enumerate(found):
-        x[i, np.frombuffer(at, np.uint16)] = np.frombuffer(n, np.uint16)
+    back = [(at, n) for lang, part, at, n in rows if part > 0 and lang in taught]
+
+    def dense(some: list[tuple[bytes, bytes]]) -> np.ndarray:
+        x = np.zeros((len(some), BUCKETS), np.float32)
+        for i, (at, n) in enumerate(some):
+            x[i, np.frombuffer(at, np.uint16)] = np.frombuffer(n, np.uint16)
+        return x
+
+    x = dense([f[1:] for f in found])
     model = Model(idf=(np.log((1 + len(x)) / (1 + (x > 0).sum(axis=0))) + 1).astype(np.float32))
     x = model.vectors(x)
     langs = np.array([f[0] for f in found])
     parts = [(lang, spherical_means(x[langs == lang], centroids)) for lang in sorted(set(langs))]
     model.languages = [lang for lang, c in parts for _ in c]
     model.centroids = np.concatenate([c for _, c in parts]).astype(np.float32)
-    model.radius = RADIUS * float((x @ model.centroids.T).max(axis=1).min())
+    held = [(length_class(c), (model.vectors(c) @ model.centroids.T).max(axis=1)) for at in range(0, len(back), 256) for c in [dense(back[at : at + 256])]]
+    if held:
+        model.radii = fit_radii(np.concatenate([h[1] for h in held]), np.concatenate([h[0] for h in held]))
     return model
 
 

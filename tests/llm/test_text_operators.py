@@ -8,6 +8,7 @@ import pytest
 import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 
 from pathgraph.llm import bpe_stream, chat_format, decontaminate, language_id, license_scan, secret_ledger, simhash_dedup, token_count
 from pathgraph.llm.common import environment_tokenizer, read_bytes
@@ -292,3 +293,17 @@ def test_languages(spark):
     import zlib
 
     assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0) for r in got if r.doc_id is not None)
+
+
+def test_language_rejects_what_it_never_learned(spark):
+    """Random letters and unlearned languages go, clean texts of a few words stay."""
+    import string
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    model, rnd = language_id.fit(docs), random.Random(5)
+    finnish = "kaikki ihmiset syntyvät vapaina ja tasavertaisina arvoltaan ja oikeuksiltaan"
+    polish = "wszyscy ludzie rodzą się wolni i równi pod względem swojej godności i swych praw"
+    noise = ["".join(rnd.choice(alphabet) for _ in range(n)) for n in (40, 200, 3000) for alphabet in (string.ascii_lowercase, string.ascii_letters + string.digits + "+/", string.ascii_lowercase + "    ") for _ in range(20)]
+    assert all(r[2] for r in model.predict([finnish, polish, finnish * 20, polish * 20, *noise]))
+    clean = [" ".join(r["text"].split()[:n]) for r in docs.where(language_id.held_out() & F.col("lang").isNotNull() & (F.length("text") > 200)).select("text").collect() for n in (3, 6, 12, 30)]
+    assert len(clean) > 400 and sum(r[2] for r in model.predict(clean)) <= len(clean) // 100
