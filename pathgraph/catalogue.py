@@ -232,6 +232,12 @@ entry("m99_path_aggregate", on("trade_top", """, p AS (SELECT src AS s, dst AS t
 UNION ALL SELECT p.s, e.dst, list_append(path, e.dst), n + (flag = 'N')::INT FROM p JOIN trade_top e ON e.src = p.t WHERE NOT list_contains(path, e.dst) AND len(path) < 4) SELECT s, t, sum(n)::BIGINT AS n_of_n FROM p GROUP BY s, t"""))(
     lambda spark, sf: paths.path_aggregate(graph(spark, sf, "trade_top"), expr("_+"), F.size(F.filter("labels", lambda x: x["flag"] == "N")), F.sum, "n_of_n", most=3)
 )
+entry("m98_list_paths_all", PLAIN + " SELECT array_to_string(path, '>') AS path FROM runs")(
+    lambda spark, sf: paths.list_paths(_plain(spark, sf), expr("<>+")).select(F.array_join(F.col("nodes").cast("array<string>"), ">").alias("path"))
+)
+entry("m99_path_aggregate_all", ORACLES["m99_path_aggregate"].replace(" AND len(path) < 4", ""))(
+    lambda spark, sf: paths.path_aggregate(graph(spark, sf, "trade_top"), expr("_+"), F.size(F.filter("labels", lambda x: x["flag"] == "N")), F.sum, "n_of_n")
+)
 text_query("w16_plain_closure", "trade_plain", "match s -[<>+]-> t return s, t", ["s", "t"], PLAIN + " SELECT DISTINCT s, t FROM runs")
 text_query("w17_tuple_labels", "shelf", "match s -[<?l, 1, _>+]-> t return s, t, ?l", ["s", "t", "l"], on("shelf", f", {runs('shelf', [(0, 1, 'quality = 1'), (1, 1, 'quality = 1')], [1], 'lang')} SELECT DISTINCT s, t, v AS l FROM runs"))
 
@@ -458,16 +464,26 @@ entry("o_leg_days", on("timed", "SELECT DISTINCT a, b, datediff('day', dep, arr)
 ORACLES["o_leg_days"] = on("timed", "SELECT DISTINCT a, b, datediff('day', dep, arr) AS days, strftime(date_trunc('month', dep), '%Y-%m-%d') AS m FROM timed")
 
 
-def path_rows(spark: SparkSession, sf: str) -> DataFrame:
-    return paths.list_paths(_plain(spark, sf), expr("<>+"), most=3)
+def path_rows(spark: SparkSession, sf: str, most: int | None = 3) -> DataFrame:
+    return paths.list_paths(_plain(spark, sf), expr("<>+"), most=most)
+
+
+def path_arrays(rows: DataFrame) -> DataFrame:
+    return rows.select(F.array_join(F.col("nodes").cast("array<string>"), ">").alias("path"), F.size(interior(F.col("nodes"))).alias("n_inner"), F.element_at("nodes", 1).alias("first"), F.element_at("nodes", -1).alias("last"), (F.size(F.array_intersect(interior(F.col("nodes")), F.array(F.lit(1), F.lit(2), F.lit(3)))) > 0).alias("touches"))
+
+
+def edges_of_paths(rows: DataFrame) -> DataFrame:
+    return rows.select(F.array_join(F.col("nodes").cast("array<string>"), ">").alias("path"), F.posexplode(path_edges(F.col("nodes"))).alias("at", "e")).select("path", "at", "e.src", "e.dst")
 
 
 entry("o_path_arrays", PLAIN + " SELECT array_to_string(path, '>') AS path, len(path) - 2 AS n_inner, path[1] AS first, path[len(path)] AS last, list_has_any(path[2:len(path) - 1], [1, 2, 3]) AS touches FROM runs WHERE len(path) <= 4")(
-    lambda spark, sf: path_rows(spark, sf).select(F.array_join(F.col("nodes").cast("array<string>"), ">").alias("path"), F.size(interior(F.col("nodes"))).alias("n_inner"), F.element_at("nodes", 1).alias("first"), F.element_at("nodes", -1).alias("last"), (F.size(F.array_intersect(interior(F.col("nodes")), F.array(F.lit(1), F.lit(2), F.lit(3)))) > 0).alias("touches"))
+    lambda spark, sf: path_arrays(path_rows(spark, sf))
 )
 entry("o_path_edges", PLAIN + " SELECT array_to_string(path, '>') AS path, i - 1 AS at, path[i] AS src, path[i + 1] AS dst FROM (SELECT path, unnest(range(1, len(path))) AS i FROM runs WHERE len(path) <= 4)")(
-    lambda spark, sf: path_rows(spark, sf).select(F.array_join(F.col("nodes").cast("array<string>"), ">").alias("path"), F.posexplode(path_edges(F.col("nodes"))).alias("at", "e")).select("path", "at", "e.src", "e.dst")
+    lambda spark, sf: edges_of_paths(path_rows(spark, sf))
 )
+for _name, _f in (("o_path_arrays", path_arrays), ("o_path_edges", edges_of_paths)):
+    entry(f"{_name}_all", ORACLES[_name].replace(" WHERE len(path) <= 4", ""))(lambda spark, sf, f=_f: f(path_rows(spark, sf, None)))
 entry("o_event_props", "SELECT event_id, props->>'$.k' AS k FROM events")(lambda spark, sf: table(spark, sf, "events").select("event_id", F.get_json_object("props", "$.k").alias("k")))
 entry("o_event_prop_maps", "SELECT event_id, len(json_keys(props)) AS n FROM events")(lambda spark, sf: table(spark, sf, "events").select("event_id", F.size(F.map_keys(F.from_json("props", T.MapType(T.StringType(), T.StringType())))).alias("n")))
 
@@ -485,7 +501,12 @@ entry("o_recursive_cte", on("trade_plain", f", {runs('trade_plain', ONE, [1], st
         g=_plain(spark, sf).df,
     )
 )
-
+entry("o_recursive_cte_all", on("trade_plain", f", {runs('trade_plain', ONE, [1], start='src = 2')} SELECT DISTINCT t FROM runs"))(
+    lambda spark, sf: spark.sql(
+        "WITH RECURSIVE r(t, path) AS (SELECT dst, array(src, dst) FROM {g} WHERE src = 2 AND src <> dst UNION ALL SELECT e.dst, array_append(r.path, e.dst) FROM r JOIN {g} e ON e.src = r.t WHERE NOT array_contains(r.path, e.dst)) SELECT DISTINCT t FROM r",
+        g=_plain(spark, sf).df,
+    )
+)
 
 # ---- the same queries on all edges of the trade graph: those that need no enumeration of simple paths, or certify most pairs
 WHOLE = {"trade_top": "trade_full", "trade_plain": "trade_full_plain"}

@@ -213,6 +213,28 @@ def test_hierarchy_closures_are_whole(spark):
     assert rows(entry.queries()["b3_forest_closure_full"](spark, SF)) == below("sequence")
 
 
+def test_listings_of_all_lengths(spark):
+    """Simple paths of more than three hops are listed, and their ends reached."""
+    import __spark_entry__ as entry
+
+    sf = "/root/testdata/sf0.01"
+    out: dict = {}
+    for s, t in graph(spark, sf, "trade_plain").df.collect():
+        out.setdefault(s, set()).add(t)
+    want, stack = set(), [(s,) for s in out]
+    while stack:
+        path = stack.pop()
+        for t in out.get(path[-1], set()) - set(path):
+            want.add((*path, t))
+            stack.append((*path, t))
+    rows = lambda name: entry.queries()[name](spark, sf).collect()
+    text = {">".join(map(str, p)) for p in want}
+    assert max(map(len, want)) > 4 and {r.path for r in rows("m98_list_paths_all")} == text == {r.path for r in rows("o_path_arrays_all")}
+    assert len(rows("o_path_edges_all")) == sum(len(p) - 1 for p in want)
+    assert {r.t for r in rows("o_recursive_cte_all")} == {p[-1] for p in want if p[0] == 2}
+    assert {(r.s, r.t) for r in rows("m99_path_aggregate_all")} == {(p[0], p[-1]) for p in want}
+
+
 def test_entry_and_catalogue(spark):
     import __spark_entry__ as entry
 
