@@ -7,7 +7,8 @@ window meets it in one band at least with probability 1 - (1 - J) ** BANDS. Wind
 templates (one in ``STRIDE`` positions starts one, which no copy escapes) and one shingle wide in short ones, where a
 window is its own MinHash. A first test asks whether a text meets any template; only then is told which, and each
 template retrieved is verified shingle by shingle: it is reported, with the word at which the first such stretch starts,
-where a stretch of its own length holds ``CONTAINMENT`` of its distinct shingles or more.
+where a stretch of its own length holds ``CONTAINMENT`` of its distinct shingles or more; and with the word of its first
+shingle, where no such stretch but the text as a whole does, so that clauses put in between lose no copy.
 
 Everything is computed within the row; nothing is shuffled. The templates are a fixed library, so what is planned into
 the query doesn't grow with the data. Defined results: null, empty and short texts have no licence; repeated rows each
@@ -156,7 +157,9 @@ def license_matches(docs: DataFrame, templates: dict[str, str] | None = None, id
 
 
 def first_place(words: Column, hashes: Column, template: str) -> Column:
-    """Where the first stretch as long as the template (and SLACK shingles) starts that holds CONTAINMENT of its distinct shingles; null without one.
+    """Where the first stretch as long as the template (and SLACK shingles) starts that holds CONTAINMENT of its distinct shingles.
+
+    Without one, the first of its shingles if the whole text holds as many; else null.
 
     Hash hits give the positions; their words are compared as strings before they count.
     """
@@ -171,4 +174,5 @@ def first_place(words: Column, hashes: Column, template: str) -> Column:
     exact = F.filter(hits, lambda i: F.array_contains(literal, string_at(i)))
     found = lambda at: F.size(F.array_distinct(F.transform(F.filter(F.slice(exact, at + 1, reach), lambda p: p < F.get(exact, at) + reach), string_at))) >= need
     places = F.filter(F.sequence(F.lit(0), F.size(exact) - 1), found)
-    return F.when((F.size(hashes) > 0) & (F.size(exact) >= need), F.get(exact, F.get(places, 0)))
+    whole = F.when(F.size(F.array_distinct(F.transform(exact, string_at))) >= need, F.get(exact, 0))
+    return F.when((F.size(hashes) > 0) & (F.size(exact) >= need), F.coalesce(F.get(exact, F.get(places, 0)), whole))

@@ -307,3 +307,18 @@ def test_language_rejects_what_it_never_learned(spark):
     assert all(r[2] for r in model.predict([finnish, polish, finnish * 20, polish * 20, *noise]))
     clean = [" ".join(r["text"].split()[:n]) for r in docs.where(language_id.held_out() & F.col("lang").isNotNull() & (F.length("text") > 200)).select("text").collect() for n in (3, 6, 12, 30)]
     assert len(clean) > 400 and sum(r[2] for r in model.predict(clean)) <= len(clean) // 100
+
+
+def test_license_with_inserted_clauses(spark):
+    """A whole copy with words put in its middle, few or many, is found; half a copy isn't."""
+    long = ["apache-2.0-header", "gpl-3.0-header", "isc", "mit"]
+    texts = []
+    for name in long:
+        words = license_scan.TEMPLATES[name].split(" ")
+        for n in (10, 15, 30, 400):
+            texts.append((name, " ".join(["lead"] * 3 + words[: len(words) // 2] + [f"clause{i}" for i in range(n)] + words[len(words) // 2 :])))
+        texts.append(("", " ".join(words[: len(words) // 2])))
+    docs = spark.createDataFrame([(i, t) for i, (_, t) in enumerate(texts)], "doc_id bigint, text string")
+    got = {r.doc_id: (set(r.licenses.split(",")), r.first_words.split(",")) for r in license_scan.license_matches(docs).collect()}
+    for i, (name, _) in enumerate(texts):
+        assert (name in got[i][0] and "3" in got[i][1]) if name else not got[i][0] & set(long)
