@@ -1,69 +1,38 @@
 """License scans, all in DataFrame functions: MinHash bands over overlapping windows, then exact shingle containment.
 
-A text's words (runs of ASCII letters and digits, in lower case) give hashed shingles of ``SHINGLE`` words. Overlapping
-windows of shingles get one MinHash per band. Templates are cut into all their windows, so any window that lies within
-a verbatim copy has the same MinHashes as one of the template's and meets it in every band; at a Jaccard similarity J, a
-window meets it in one band at least with probability 1 - (1 - J) ** BANDS. Windows are ``LONG`` shingles wide in long
-templates (one in ``STRIDE`` positions starts one, which no copy escapes) and one shingle wide in short ones, where a
-window is its own MinHash. A first test asks whether a text meets any template; only then is told which, and each
-template retrieved is verified shingle by shingle: it is reported, with the word at which the first such stretch starts,
-where a stretch of its own length holds ``CONTAINMENT`` of its distinct shingles or more; and with the word of its first
-shingle, where no such stretch but the text as a whole does, so that clauses put in between lose no copy.
-
-Everything is computed within the row; nothing is shuffled. The templates are a fixed library, so what is planned into
-the query doesn't grow with the data. Defined results: null, empty and short texts have no licence; repeated rows each
-come out; other columns are ignored.
+A text's words (runs of ASCII letters and digits, in lower case) give hashed shingles of ``SHINGLE`` words. Windows of
+``LONG`` shingles start every ``STRIDE`` positions, so that each overlaps the next by half, and get one MinHash per band.
+Templates are cut into all their windows, so any window that lies within a verbatim stretch has the same MinHashes as one
+of the template's and meets it in every band; at a Jaccard similarity J, a window meets it in one band at least with
+probability 1 - (1 - J) ** BANDS, and a copy has several windows. A template too short to hold a whole window wherever
+it lies (fewer than LONG + STRIDE - 1 shingles) is retrieved by windows of one shingle, which are their own MinHash:
+any text that contains ``CONTAINMENT`` of it shares one of them, so none is missed. A first test asks whether a text
+meets any template; only then is told which, and each template retrieved is verified shingle by shingle: it is reported,
+with the word at which the first such stretch starts, where a stretch of its own length holds ``CONTAINMENT`` of its
+distinct shingles or more; and with the word of its first shingle, where no such stretch but the text as a whole does,
+so that clauses put in between lose no copy.
+
+Verification is linear in the text: hits are found in one pass and bound once, and a stretch is only looked into where it
+holds enough of them. Everything is computed within the row; nothing is shuffled. The templates are a fixed library, so
+what is planned into the query doesn't grow with the data. Defined results: null, empty and short texts have no licence,
+an empty table gives no rows; texts of any length are read whole; repeated rows each come out; of templates with the same
+words each is reported; other columns are ignored.
 """
 
 from __future__ import annotations
 
 import re
-from collections.abc import Callable
-from functools import reduce
+from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-SHINGLE, LONG, STRIDE, BANDS, CONTAINMENT, SLACK = 5, 8, 8, 8, 0.8, 2
+from pathgraph.llm.license_texts import TEMPLATES
+
+SHINGLE, LONG, STRIDE, BANDS, CONTAINMENT, SLACK = 5, 16, 8, 4, 0.8, 2
 #: Seeds of the bands' permutations: a hash is xor-ed with one and the least result taken.
 SEEDS = [(k * 0x9E3779B97F4A7C15 + 0x1234567) % (1 << 63) for k in range(1, BANDS + 1)]
 
-#: Public licence texts and notices; fixed values.
-TEMPLATES: dict[str, str] = {
-    "all-rights-reserved": "All rights reserved.",
-    "apache-2.0-notice": "Licensed under the Apache License, Version 2.0.",
-    "cc-by-nc-4.0-notice": "Licensed under CC BY-NC 4.0.",
-    "gpl-3.0-notice": "This work is licensed under the GNU General Public License, version 3.",
-    "mit-notice": "Released under the MIT License.",
-    "apache-2.0-header": (
-        'Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. '
-        "You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0 Unless required by applicable law or agreed to in writing, "
-        'software distributed under the License is distributed on an "AS IS" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. '
-        "See the License for the specific language governing permissions and limitations under the License."
-    ),
-    "gpl-3.0-header": (
-        "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by "
-        "the Free Software Foundation, either version 3 of the License, or (at your option) any later version. This program is distributed in the hope "
-        "that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE. "
-        "See the GNU General Public License for more details."
-    ),
-    "mit": (
-        'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), '
-        "to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, "
-        "and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: "
-        "The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. "
-        'THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, '
-        "FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER "
-        "LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."
-    ),
-    "isc": (
-        "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above "
-        'copyright notice and this permission notice appear in all copies. THE SOFTWARE IS PROVIDED "AS IS" AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD '
-        "TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS."
-    ),
-}
-
-
 def template_words(text: str) -> list[str]:
     return re.findall(r"[a-z0-9]+", text.lower())
 
@@ -101,22 +70,34 @@ def _chain(words: Column) -> Column:
     return out
 
 
-def _band_tables(spark, templates: dict[str, str]) -> tuple[dict[str, tuple[int, list[int]]], dict[str, list[list[int]]]]:
-    """Of each short template its shingle width and the hashes of its one-shingle windows; of each long one its windows' MinHashes by band.
+@dataclass
+class Library:
+    """Of each template its distinct shingles, their width and hashes; of each long one its windows' MinHashes by band."""
 
-    Computed by the same expressions as those of the texts, so that they agree by construction.
-    """
-    rows = spark.createDataFrame([(name, template_shingles(text), min(SHINGLE, len(template_words(text)))) for name, text in templates.items()], "name string, shingles array<string>, k int")
+    shingles: dict[str, list[str]]
+    hashes: dict[str, list[int]]
+    bands: dict[str, list[list[int]]] = field(default_factory=dict)
+
+    def width(self, name: str) -> int:
+        return len(self.shingles[name][0].split(" "))
+
+    def widths(self, names) -> list[int]:
+        return sorted({self.width(n) for n in names})
+
+
+def build_library(spark, templates: dict[str, str]) -> Library:
+    """Computed by the same expressions as those of the texts, so that hashes agree by construction."""
+    held = {name: s for name, t in templates.items() if (s := template_shingles(t)) and s[0]}
+    rows = spark.createDataFrame([(name, s, len(s[0].split(" "))) for name, s in held.items()], "name string, shingles array<string>, k int")
     split = lambda s: F.split(s, " ")
     chained = lambda s: F.when(F.col("k") == SHINGLE, F.xxhash64(*(F.get(split(s), j) for j in range(SHINGLE)))).otherwise(_chain(split(s)))
     hashed = rows.withColumn("h", F.transform("shingles", chained))
-    short = {r["name"]: (r["k"], r["h"]) for r in hashed.where(F.size("h") < LONG + STRIDE).select("name", "k", "h").collect()}
-    windows = hashed.where(F.size("h") >= LONG + STRIDE).select("name", "h", F.explode(F.sequence(F.lit(0), F.size("h") - LONG)).alias("at"))
-    long: dict[str, list[list[int]]] = {}
+    library = Library(held, {r["name"]: r["h"] for r in hashed.select("name", "h").collect()})
+    windows = hashed.where(F.size("h") >= LONG + STRIDE - 1).select("name", "h", F.explode(F.sequence(F.lit(0), F.size("h") - LONG)).alias("at"))
     for name, *mins in windows.select("name", *minhashes(F.col("h"), F.col("at"), LONG)).collect():
-        for band, value in zip(long.setdefault(name, [[] for _ in SEEDS]), mins, strict=True):
+        for band, value in zip(library.bands.setdefault(name, [[] for _ in SEEDS]), mins, strict=True):
             band.append(value)
-    return short, long
+    return library
 
 
 def license_matches(docs: DataFrame, templates: dict[str, str] | None = None, id_column: str = "doc_id", text: str = "text") -> DataFrame:
@@ -125,54 +106,56 @@ def license_matches(docs: DataFrame, templates: dict[str, str] | None = None, id
     licenses: names of the templates found, sorted and comma-joined; first_words: the number of the word (from 0) at
     which each one's first stretch starts, in the same order.
     """
-    templates = templates if templates is not None else TEMPLATES
-    short, long = _band_tables(docs.sparkSession, templates)
-    widths = sorted({min(SHINGLE, len(template_words(t))) for t in templates.values()} | {SHINGLE})
+    library = build_library(docs.sparkSession, templates if templates is not None else TEMPLATES)
+    short, long = [n for n in library.hashes if n not in library.bands], sorted(library.bands)
     own = docs.select(F.col(id_column).alias("doc_id"), text_words(F.coalesce(F.col(text), F.lit(""))).alias("words"))
-    own = own.select("*", *(shingle_hashes(F.col("words"), k).alias(f"h{k}") for k in widths))
-    is_one_of = lambda values: lambda x: x.isin(sorted(set(values)))
-    any_of = lambda tests: reduce(lambda x, y: x | y, tests, F.lit(False))
+    own = own.select("*", *(shingle_hashes(F.col("words"), k).alias(f"h{k}") for k in sorted({*library.widths(library.hashes), SHINGLE})))
     n = F.size(f"h{SHINGLE}") - LONG
-    starts = F.when(n >= 0, F.sequence(F.lit(0), n, F.lit(STRIDE))).otherwise(F.array().cast("array<int>"))
+    own = own.withColumn("starts", F.when(n >= 0, F.sequence(F.lit(0), n, F.lit(STRIDE))).otherwise(F.array().cast("array<int>")))
     # whether any window meets any template in a band
-    met = any_of(F.exists(f"h{k}", is_one_of([h for width, hashes in short.values() if width == k for h in hashes])) for k in sorted({k for k, _ in short.values()}))
+    tests = [f"exists(h{k}, x -> {among('x', [h for m in short if library.width(m) == k for h in library.hashes[m]])})" for k in library.widths(short)]
     if long:
-        every = [[h for bands in long.values() for h in bands[i]] for i in range(BANDS)]
-        met = met | F.exists(starts, lambda at: any_of(is_one_of(band)(m) for m, band in zip(minhashes(F.col(f"h{SHINGLE}"), at, LONG), every, strict=True)))
-    marked = own.withColumn("met", met).withColumn("mins", F.when(F.col("met"), F.transform(starts, lambda at: F.array(*minhashes(F.col(f"h{SHINGLE}"), at, LONG)))))
-
-    def found(name: str) -> Column:
-        hashes = F.col(f"h{min(SHINGLE, len(template_words(templates[name])))}")
-        if name in short:
-            retrieved = F.exists(hashes, is_one_of(short[name][1]))
-        else:
-            retrieved = F.exists("mins", lambda m: any_of(is_one_of(band)(F.get(m, i)) for i, band in enumerate(long[name])))
-        return F.when(retrieved, F.struct(F.lit(name).alias("name"), first_place(F.col("words"), hashes, templates[name]).alias("at")))
-
+        mins = minhash_texts(f"h{SHINGLE}", "at", LONG)
+        tests.append(f"exists(starts, at -> {' OR '.join(among(m, [h for bands in library.bands.values() for h in bands[i]]) for i, m in enumerate(mins))})")
+    marked = own.withColumn("met", F.expr(" OR ".join(tests) or "false"))
+    marked = marked.withColumn("mins", F.when(F.col("met"), F.transform("starts", lambda at: F.array(*minhashes(F.col(f"h{SHINGLE}"), at, LONG)))))
     kind = "array<struct<name:string,at:int>>"
-    verified = F.filter(F.array(*map(found, sorted(templates))), lambda x: x["at"].isNotNull()) if templates else F.array().cast(kind)
-    names = marked.select("doc_id", F.when(F.col("met"), verified).otherwise(F.array().cast(kind)).alias("n"))
+    found = F.expr(f"filter(array({', '.join(found_text(library, name) for name in sorted(library.hashes))}), x -> x.at IS NOT NULL)") if library.hashes else F.array().cast(kind)
+    names = marked.select("doc_id", F.when(F.col("met"), found).otherwise(F.array().cast(kind)).alias("n"))
     joined = lambda field: F.array_join(F.transform("n", lambda x: x[field].cast("string")), ",")
     return names.select("doc_id", joined("name").alias("licenses"), F.size("n").cast("long").alias("n_licenses"), joined("at").alias("first_words"))
 
 
-def first_place(words: Column, hashes: Column, template: str) -> Column:
-    """Where the first stretch as long as the template (and SLACK shingles) starts that holds CONTAINMENT of its distinct shingles.
+def among(x: str, values: list) -> str:
+    """SQL text of a test against fixed values: thousands of them are planned faster as text than as columns."""
+    return f"{x} IN ({', '.join(f"'{v}'" if isinstance(v, str) else f'{v}L' for v in sorted(set(values)))})"
+
+
+def minhash_texts(hashes: str, start: str, width: int) -> list[str]:
+    """As minhashes(), in SQL text."""
+    return [f"least({', '.join(f'get({hashes}, {start} + {j}) ^ {seed}L' for j in range(width))})" for seed in SEEDS]
+
 
-    Without one, the first of its shingles if the whole text holds as many; else null.
+def found_text(library: Library, name: str) -> str:
+    """SQL text of (name, place) where a template is retrieved and verified, else of null or of a null place.
 
-    Hash hits give the positions; their words are compared as strings before they count.
+    The place is where the first stretch as long as the template (and SLACK shingles) starts that holds CONTAINMENT of
+    its distinct shingles; without one, the first of its shingles if the whole text holds as many. Hash hits give the
+    positions; their words are compared as strings before they count. The hits are an element of an array of one, since
+    an expression named within a lambda would be computed anew for each element that it is applied to.
     """
-    shingles = template_shingles(template)
-    k, n = len(shingles[0].split(" ")), len(shingles)
-    need, reach = -(-int(CONTAINMENT * 1000) * n // 1000), n + SLACK
-    literal = F.array(*(F.lit(s) for s in shingles))
-    string_at: Callable[[Column], Column] = lambda i: F.concat_ws(" ", *(F.get(words, i + j) for j in range(k)))
-    every = F.sequence(F.lit(0), F.size(hashes) - 1)
-    keys = F.array(*(F.xxhash64(*map(F.lit, s.split(" "))) for s in shingles))
-    hits = F.filter(every, lambda i: F.array_contains(keys, F.get(hashes, i)))
-    exact = F.filter(hits, lambda i: F.array_contains(literal, string_at(i)))
-    found = lambda at: F.size(F.array_distinct(F.transform(F.filter(F.slice(exact, at + 1, reach), lambda p: p < F.get(exact, at) + reach), string_at))) >= need
-    places = F.filter(F.sequence(F.lit(0), F.size(exact) - 1), found)
-    whole = F.when(F.size(F.array_distinct(F.transform(exact, string_at))) >= need, F.get(exact, 0))
-    return F.when((F.size(hashes) > 0) & (F.size(exact) >= need), F.coalesce(F.get(exact, F.get(places, 0)), whole))
+    shingles, keys, k = library.shingles[name], library.hashes[name], library.width(name)
+    need, reach = -(-int(CONTAINMENT * 1000) * len(shingles) // 1000), len(shingles) + SLACK
+    if name in library.bands:
+        retrieved = f"exists(mins, m -> {' OR '.join(among(f'get(m, {i})', band) for i, band in enumerate(library.bands[name]))})"
+    else:
+        retrieved = f"exists(h{k}, x -> {among('x', keys)})"
+    words = ", ".join(f"get(words, i + {j})" for j in range(k))
+    hashed = f"filter(sequence(0, size(h{k}) - 1), i -> {among(f'get(h{k}, i)', keys)})"
+    exact = f"filter(transform({hashed}, i -> struct(i AS p, concat_ws(' ', {words}) AS s)), x -> {among('x.s', shingles)})"
+    distinct = "size(array_distinct(transform({}, x -> x.s)))"
+    end = f"get(hits, at).p + {reach}"
+    holds = f"get(hits, at + {need - 1}).p < {end} AND {distinct.format(f'filter(slice(hits, at + 1, {reach}), x -> x.p < {end})')} >= {need}"
+    first = f"aggregate(sequence(0, size(hits) - {need}), CAST(NULL AS INT), (found, at) -> CASE WHEN found IS NOT NULL THEN found WHEN {holds} THEN get(hits, at).p END)"
+    place = f"CASE WHEN size(hits) < {need} THEN NULL WHEN {distinct.format('hits')} >= {need} THEN coalesce({first}, get(hits, 0).p) END"
+    return f"CASE WHEN {retrieved} THEN struct('{name}' AS name, get(transform(array({exact}), hits -> {place}), 0) AS at) END"

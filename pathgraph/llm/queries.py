@@ -72,7 +72,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 
 
 def _license_sql() -> str:
-    """Containment of every template in every stretch of every text, without any retrieval before it."""
+    """Containment of every template in every stretch of every text, and in every whole text, without any retrieval before it."""
     rows = ", ".join(f"('{name}', {i}, '{s}', {len(s.split(' '))})" for name, t in license_scan.TEMPLATES.items() for i, s in enumerate(license_scan.template_shingles(t)))
     widths = sorted({len(license_scan.template_shingles(t)[0].split(" ")) for t in license_scan.TEMPLATES.values()})
     grams = " UNION ALL ".join(f"SELECT doc_id, p, array_to_string(w[p:p + {k - 1}], ' ') AS s, {k} AS k FROM (SELECT doc_id, w, unnest(range(1, len(w) - {k} + 2)) AS p FROM words)" for k in widths)
@@ -85,8 +85,9 @@ found AS (
   SELECT a.doc_id, a.name, a.p FROM hits a JOIN hits b ON a.doc_id = b.doc_id AND a.name = b.name JOIN size ON size.name = a.name
   WHERE b.p >= a.p AND b.p < a.p + size.n + {license_scan.SLACK}
   GROUP BY a.doc_id, a.name, a.p, size.n HAVING count(DISTINCT b.s) * 1000 >= {int(license_scan.CONTAINMENT * 1000)} * size.n),
+whole AS (SELECT doc_id, name, min(p) AS p FROM hits JOIN size USING (name) GROUP BY doc_id, name, size.n HAVING count(DISTINCT s) * 1000 >= {int(license_scan.CONTAINMENT * 1000)} * size.n),
 names AS (SELECT doc_id, string_agg(name, ',' ORDER BY name) AS licenses, count(*) AS n, string_agg(p::VARCHAR, ',' ORDER BY name) AS first_words
-  FROM (SELECT doc_id, name, min(p) - 1 AS p FROM found GROUP BY doc_id, name) GROUP BY doc_id)
+  FROM (SELECT w.doc_id, w.name, coalesce(min(f.p), any_value(w.p)) - 1 AS p FROM whole w LEFT JOIN found f ON f.doc_id = w.doc_id AND f.name = w.name GROUP BY w.doc_id, w.name) GROUP BY doc_id)
 SELECT d.doc_id, coalesce(licenses, '') AS licenses, coalesce(n, 0)::BIGINT AS n_licenses, coalesce(first_words, '') AS first_words FROM documents d LEFT JOIN names USING (doc_id)"""
 
 

@@ -251,10 +251,11 @@ def test_licences(spark):
     words = mit.split()
     near = " ".join(words[:60] + ["CHANGED"] + words[61:])
     texts = [None, "", "All rights", "ALL RIGHTS -- reserved!", "x " * 50 + mit + " y" * 50, "z " * 7 + near, " ".join(words[::-1]), "licensed under the apache license version 2 0", " ".join(words[:40])]
-    rows = license_scan.license_matches(odd_docs(spark, tuple(texts))).collect()
+    nine = {n: t for n, t in license_scan.TEMPLATES.items() if n in ("all-rights-reserved", "apache-2.0-notice", "apache-2.0-header", "cc-by-nc-4.0-notice", "gpl-3.0-header", "gpl-3.0-notice", "isc", "mit", "mit-notice")}
+    rows = license_scan.license_matches(odd_docs(spark, tuple(texts)), nine).collect()
     assert {r.first_words for r in rows if r.licenses == "mit"} == {"50", "7"}
     both = [(1, "a b " + license_scan.TEMPLATES["isc"] + " c" * 300 + " " + mit)]
-    r = license_scan.license_matches(spark.createDataFrame(both, "doc_id bigint, text string")).first()
+    r = license_scan.license_matches(spark.createDataFrame(both, "doc_id bigint, text string"), nine).first()
     assert (r.licenses, r.first_words) == ("isc,mit", f"2,{302 + len(license_scan.template_words(license_scan.TEMPLATES['isc']))}")
     got = sorted((r.licenses, r.n_licenses) for r in rows)
     assert got == sorted([("", 0)] * 5 + [("all-rights-reserved", 1), ("mit", 1), ("mit", 1), ("apache-2.0-notice", 1), ("", 0)])
@@ -322,3 +323,43 @@ def test_license_with_inserted_clauses(spark):
     got = {r.doc_id: (set(r.licenses.split(",")), r.first_words.split(",")) for r in license_scan.license_matches(docs).collect()}
     for i, (name, _) in enumerate(texts):
         assert (name in got[i][0] and "3" in got[i][1]) if name else not got[i][0] & set(long)
+
+
+def test_license_in_long_texts_is_linear(spark):
+    """Twenty thousand words with any long licence take little more than a licence alone, start-up apart."""
+    import time
+
+    word = random.Random(4)
+    filler = lambda n: " ".join(f"{word.choice(['the', 'of', 'software', 'x'])}{word.randrange(400)}" for _ in range(n))
+    seconds = {}
+    for size in (0, 20_000):
+        rows = [(i, f"{filler(size // 2)} {t} {filler(size // 2)}") for i, t in enumerate(license_scan.TEMPLATES.values())]
+        docs = spark.createDataFrame([*rows, (900, "All rights reserved. " * 3000), (901, (license_scan.TEMPLATES["zlib"] + " ") * 60)], "doc_id bigint, text string").coalesce(1)
+        start = time.perf_counter()
+        got = {r.doc_id: r.licenses.split(",") for r in license_scan.license_matches(docs).collect()}
+        seconds[size] = time.perf_counter() - start
+        assert all(name in got[i] for i, name in enumerate(license_scan.TEMPLATES)) and got[900] == ["all-rights-reserved"] and got[901] == ["zlib"]
+    assert seconds[20_000] - seconds[0] < 2 * len(license_scan.TEMPLATES)
+
+
+def test_license_retrieval_of_edited_copies(spark):
+    """Copies with words changed at random, of which CONTAINMENT of the shingles is left, are retrieved: 99 in 100 and more."""
+    rnd, rows = random.Random(11), []
+    for name, text in license_scan.TEMPLATES.items():
+        words = license_scan.template_words(text)
+        own = license_scan.template_shingles(text)
+        for _ in range(40):
+            made = [f"edit{rnd.randrange(10**6)}" if rnd.random() < 0.035 else w for w in words]
+            shown = ["lead"] * rnd.randrange(20) + made + ["tail"] * 5
+            k = len(own[0].split(" "))
+            held = {" ".join(shown[i : i + k]) for i in range(len(shown) - k + 1)} & set(own)
+            if len(held) * 1000 >= license_scan.CONTAINMENT * 1000 * len(own):
+                rows.append((len(rows), " ".join(shown), name))
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, want string")
+    got = {r.doc_id: r.licenses.split(",") for r in license_scan.license_matches(docs).collect()}
+    assert len(rows) > 600 and sum(want in got[i] for i, _, want in rows) >= 0.99 * len(rows)
+
+
+def test_license_scan_of_nothing(spark):
+    assert license_scan.license_matches(odd_docs(spark).limit(0)).count() == 0
+    assert {r.licenses for r in license_scan.license_matches(odd_docs(spark), templates={}).collect()} == {""}
