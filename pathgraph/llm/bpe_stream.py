@@ -1,12 +1,16 @@
 """BPE encoding and decoding as bounded-lookahead streaming transducers.
 
-The encoder reads normalised pieces. A short piece is merged at once (and remembered, as few pieces make most of a
-text); a long one is merged in a sliding buffer, and a token goes out once the buffer reaches past its end by the
-sufficient lookahead that is computed from the merge list. The decoder turns token bytes into text by an incremental
-UTF-8 state machine.
-
-Defined results: a null text counts as empty (no tokens, empty text); the two special strings become their own tokens;
-other columns are ignored; repeated rows each come out.
+The encoder reads a text in chunks. Special strings, normalisation and the split into pieces work on what has come so
+far and hold back only what a later character may still change. Every piece runs through a transducer: its characters
+slide through a buffer, and a token goes out once the buffer reaches past its end by the sufficient lookahead that is
+computed from the merge list. In front of it stands a memory of short pieces, bounded in bytes, as few pieces make most
+of a text. The decoder turns ids into token bytes and these into text by an incremental UTF-8 state machine; the digest
+of the decoded text is made of the ids that went out.
+
+What is held besides the given text is bounded: a chunk, a lookahead and the memory (and a run of combining marks, which
+canonical order can't cut). Defined results: a null text counts as empty (no tokens, empty text); the two special strings
+become their own tokens; an empty table gives no rows; texts of any length are read whole; other columns are ignored, a
+clashing name included; repeated rows each come out.
 """
 
 from __future__ import annotations
@@ -18,7 +22,8 @@ import json
 import unicodedata
 from array import array
 from collections.abc import Iterable, Iterator
-from itertools import accumulate
+from itertools import accumulate, islice
+from sys import getsizeof
 
 import pyarrow as pa
 import regex
@@ -27,9 +32,9 @@ from pyspark.sql import functions as F
 
 from pathgraph.llm.common import arrow_map, environment_tokenizer, read_bytes
 
-VOCABULARY, SHORT_PIECE = "word_bpe_49k.json", 128
-#: Pieces remembered by a worker: where digests are made, and where ids are (among other stages of a pipeline).
-CACHE_PIECES, PACKED_PIECES = 1_000_000, 400_000
+VOCABULARY, SHORT_PIECE, CHUNK = "word_bpe_49k.json", 128, 1 << 16
+#: Bytes of pieces that a worker remembers.
+MEMORY_BYTES = 96 << 20
 
 
 def byte_alphabet() -> list[str]:
@@ -79,9 +84,15 @@ class WordBpe:
         self.shown = dict(enumerate(self.alphabet))
         self.pieces = regex.compile(self.PIECES)
         self.space = regex.compile(r"\s+")
+        self.runs = [regex.compile(r"[\p{L}]+"), regex.compile(r"[^\s\p{L}\p{N}]+")]
         self.special_at = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
         self.lookahead = sufficient_lookahead(pairs, {t: self._width(t) for t in self.vocab})
-        self.cache, self.packs = PieceCache(self), PackCache(self)
+        # a special string that may go on in the next chunk
+        starts = sorted({t[:k] for t in self.special for k in range(1, len(t))}, key=len, reverse=True)
+        self.special_open = regex.compile("(?:" + "|".join(map(regex.escape, starts)) + r")\Z") if starts else None
+        self.numbers = [b"%d" % i for i in range(max(self.tokens) + 1)]
+        self.strings = [self.tokens.get(i, "").encode() for i in range(max(self.tokens) + 1)]
+        self.memory = PieceMemory(self)
 
     def _width(self, token: str) -> int:
         return len(token.removesuffix(self.suffix)) if self.suffix else len(token)
@@ -143,55 +154,144 @@ class WordBpe:
             hold[-1] += self.suffix
             yield from self.merge(hold)
 
-    def piece_tokens(self, piece: str) -> Iterator[str]:
-        chars = piece.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.shown)
-        if len(piece) <= SHORT_PIECE:
-            symbols = list(chars)
-            symbols[-1] += self.suffix
-            return iter(self.merge(symbols))
-        return self.stream_piece(chars)
-
-    def parts(self, text: str) -> Iterator[tuple[str | None, str]]:
-        """(None, normalised stretch) and (special string, '') in order."""
-        for i, part in enumerate(self.special_at.split(text) if self.special_at else [text]):
-            if i % 2:
-                yield part, ""
-            elif part:
-                yield None, self.normal(part)
+    def byte_chars(self, piece: str) -> str:
+        """The characters that stand for the bytes of a piece."""
+        return piece.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.shown)
+
+    def piece_ids(self, parts: Iterable[str]) -> Iterator[int]:
+        """Ids of one piece, which comes in parts, through the transducer."""
+        vocab = self.vocab
+        return (vocab[t] for t in self.stream_piece(c for part in parts for c in self.byte_chars(part)) if t in vocab)
+
+    def stretches(self, chunks: Iterable[str]) -> Iterator[tuple[str | None, str]]:
+        """(None, stretch) and (special string, '') in order, over chunks of a text; holds what may start a special string."""
+        held = ""
+        for chunk in chunks:
+            held += chunk
+            parts = self.special_at.split(held) if self.special_at else [held]
+            held = parts.pop()
+            for i, part in enumerate(parts):
+                if i % 2:
+                    yield part, ""
+                elif part:
+                    yield None, part
+            keep = m.start() if self.special_open and (m := self.special_open.search(held, max(0, len(held) - 64))) else len(held)
+            if keep:
+                yield None, held[:keep]
+            held = held[keep:]
+        if held:
+            yield None, held
+
+    def normalised(self, chunks: Iterable[str]) -> Iterator[tuple[str | None, str]]:
+        """As stretches(), normalised; a stretch is cut where no composition crosses. (None, '') ends the text between special strings."""
+        held = ""
+        for special, part in self.stretches(chunks):
+            if special is None:
+                held += part
+                if (cut := safe_cut(held)) > 0:
+                    yield None, self.normal(held[:cut])
+                    held = held[cut:]
+                continue
+            if held:
+                yield None, self.normal(held)
+                held = ""
+            yield None, ""
+            yield special, ""
+        if held:
+            yield None, self.normal(held)
+        yield None, ""
+
+    def whole_pieces(self, chunks: Iterable[str]) -> Iterator[tuple[str | None, list[str] | Iterator[str]]]:
+        """(special string, []), (None, pieces) and ('', parts of one long piece) in order. Parts must be read before the next item.
+
+        A piece that a chunk may leave unfinished waits; one beyond CHUNK goes out in parts while its characters come.
+        """
+        source, held = self.normalised(chunks), ""
+        for special, part in source:
+            if special is not None:
+                yield special, []
+                continue
+            if part:
+                held += part
+                # what follows the last space may go on, a contraction included
+                cut = held.rfind(" ") + 1
+                if cut:
+                    yield None, self.pieces.findall(held, 0, cut)
+                    held = held[cut:]
+                elif len(held) > CHUNK:
+                    spans = [m.span() for m in self.pieces.finditer(held)]
+                    if len(spans) > 2:
+                        yield None, [held[a:b] for a, b in spans[:-2]]
+                        held = held[spans[-2][0] :]
+                    elif (run := self.run_of(held)) is not None and run.match(held).end() > CHUNK // 2:
+                        rest: list[str] = []
+                        yield "", self._long_piece(held, run, source, rest)
+                        held = rest[0] if rest else ""
+                        if len(rest) > 1:  # the text between special strings ended within
+                            yield None, self.pieces.findall(held)
+                            held = ""
+                continue
+            if held:
+                yield None, self.pieces.findall(held)
+                held = ""
+
+    def run_of(self, text: str):
+        """The pattern of unbounded pieces that ``text`` starts with."""
+        return next((r for r in self.runs if r.match(text)), None)
+
+    def _long_piece(self, held: str, run, source: Iterator, rest: list[str]) -> Iterator[str]:
+        """Parts of the piece at the start of ``held``; puts what follows it into ``rest``, and a mark after it at the text's end."""
+        while True:
+            end = run.match(held).end() if held else 0
+            if end:
+                yield held[:end]
+            if end < len(held):
+                rest.append(held[end:])
+                return
+            _, held = next(source)
+            if not held:
+                rest += ["", ""]
+                return
+            if not run.match(held):
+                rest.append(held)
+                return
+
+    def ids_of(self, chunks: Iterable[str]) -> Iterator[array]:
+        """Ids of a text that comes in chunks, in arrays of bounded size, as they become stable."""
+        recall = self.memory.__getitem__
+        for special, pieces in self.whole_pieces(chunks):
+            if special is None:
+                for at in range(0, len(pieces), 8192):
+                    out = array("i")
+                    out.frombytes(b"".join(map(recall, pieces[at : at + 8192])))
+                    yield out
+            elif special:
+                yield array("i", [self.special[special]])
+            else:
+                ids = self.piece_ids(pieces)
+                while part := array("i", islice(ids, 8192)):
+                    yield part
 
     def encode(self, text: str) -> Iterator[int]:
         """Token ids of a text, one by one."""
-        for special, plain in self.parts(text):
-            if special is not None:
-                yield self.special[special]
-            for piece in self.pieces.finditer(plain):
-                yield from (self.vocab[t] for t in self.piece_tokens(piece[0]) if t in self.vocab)
+        return (i for part in self.ids_of(chunks_of(text)) for i in part)
 
     def packed(self, text: str) -> bytes:
-        """As encode(), with the memory of short pieces: ids as 32-bit integers, one after the other."""
-        out = []
-        for special, plain in self.parts(text):
-            if special is not None:
-                out.append(array("i", [self.special[special]]).tobytes())
-            out += map(self.packs.__getitem__, self.pieces.findall(plain))
-        return b"".join(out)
+        """As encode(): ids as 32-bit integers, one after the other."""
+        return b"".join(part.tobytes() for part in self.ids_of(chunks_of(text)))
 
     def digests(self, text: str) -> tuple[int, str, str]:
-        """Number of tokens and SHA-256 of the ids and of the decoded text, both fed piece by piece."""
-        ids, words, n, cache, machine = hashlib.sha256(), hashlib.sha256(), 0, self.cache, TextMachine()
-        glue = b""
-        for special, plain in self.parts(text):
-            groups = [special] if special is not None else self.pieces.findall(plain)
-            for at in range(0, len(groups), 8192):
-                found = list(map(cache.__getitem__, groups[at : at + 8192])) if special is None else [(1, b"%d" % self.special[special], special.encode())]
-                counts, numbers, shown = zip(*found, strict=True) if found else ((), (), ())
-                if made := sum(counts):
-                    n += made
-                    ids.update(glue + b" ".join(filter(None, numbers)))
-                    words.update(machine.feed(glue + b" ".join(filter(None, shown))).encode())
-                    glue = b" "
+        """Number of tokens and SHA-256 of the ids and of the text decoded from them, both fed as ids become stable."""
+        numbers, words, n, machine = hashlib.sha256(), hashlib.sha256(), 0, TextMachine()
+        number, string = self.numbers.__getitem__, self.strings.__getitem__
+        for ids in self.ids_of(chunks_of(text)):
+            if ids:
+                glue = b" " if n else b""
+                n += len(ids)
+                numbers.update(glue + b" ".join(map(number, ids)))
+                words.update(machine.feed(glue + b" ".join(map(string, ids))).encode())
         words.update(machine.end().encode())
-        return n, ids.hexdigest(), words.hexdigest()
+        return n, numbers.hexdigest(), words.hexdigest()
 
     def decode(self, ids: Iterable[int]) -> str:
         """Tokens' own strings with a space between them, as a decoder-less tokenizer gives them."""
@@ -210,34 +310,50 @@ class WordBpe:
         return "".join(out) + machine.end()
 
 
-class PieceCache(dict):
-    """piece -> (number of tokens, ids, decoded bytes), both space-joined. Bounded: cleared when full, long pieces aren't kept."""
+class PieceMemory(dict):
+    """piece -> its ids as 32-bit integers, made by the transducer. Bounded in bytes: cleared when full; long pieces aren't kept."""
 
-    def __init__(self, owner: WordBpe):
-        self.owner = owner
+    def __init__(self, owner: WordBpe, most: int = MEMORY_BYTES):
+        self.owner, self.most, self.held = owner, most, 0
 
-    def __missing__(self, piece: str) -> tuple[int, bytes, bytes]:
-        vocab = self.owner.vocab
-        tokens = [t for t in self.owner.piece_tokens(piece) if t in vocab]
-        made = len(tokens), " ".join([str(vocab[t]) for t in tokens]).encode(), " ".join(tokens).encode()
+    def __missing__(self, piece: str) -> bytes:
+        made = array("i", self.owner.piece_ids((piece,))).tobytes()
         if len(piece) <= SHORT_PIECE:
-            if len(self) >= CACHE_PIECES:
+            self.held += getsizeof(piece) + getsizeof(made) + 100  # and the entry
+            if self.held > self.most:
                 self.clear()
+                self.held = 0
             self[piece] = made
         return made
 
 
-class PackCache(PieceCache):
-    """piece -> its ids as 32-bit integers."""
+def chunks_of(text: str, size: int = CHUNK) -> Iterator[str]:
+    return (text[at : at + size] for at in range(0, len(text), size)) if len(text) > size else iter((text,))
 
-    def __missing__(self, piece: str) -> bytes:
-        vocab = self.owner.vocab
-        made = array("i", [vocab[t] for t in self.owner.piece_tokens(piece) if t in vocab]).tobytes()
-        if len(piece) <= SHORT_PIECE:
-            if len(self) >= PACKED_PIECES:
-                self.clear()
-            self[piece] = made
-        return made
+
+def safe_cut(text: str) -> int:
+    """Where ``text`` may be cut so that its parts have the normal forms that they have together: before its last such character, or 0."""
+    if text.isascii():
+        return len(text) - 1  # a combining mark may follow
+    joining = _joining()
+    for at in range(len(text) - 1, 0, -1):
+        if (c := text[at]) < "\x80" or not unicodedata.combining(c) and c not in joining:
+            return at
+    return 0
+
+
+_JOINING: set[str] = set()
+
+
+def _joining() -> set[str]:
+    """Characters that may compose with what is before them: last parts of canonical decompositions, and vowels and finals of Hangul."""
+    if not _JOINING:
+        for c in map(chr, range(0x80, 0x110000)):
+            parts = unicodedata.decomposition(c).split(" ")
+            if len(parts) == 2 and not parts[0].startswith("<"):
+                _JOINING.add(chr(int(parts[1], 16)))
+        _JOINING.update(map(chr, range(0x1160, 0x1200)))
+    return _JOINING
 
 
 class TextMachine:
@@ -302,7 +418,7 @@ def encode(docs: DataFrame, path: str | None = None, text: str = "text", ids: st
 
         return step
 
-    kept = docs.select(*(F.col(f"`{c}`") for c in rest), F.col(text).alias("__text"))
+    kept = docs.select(*(F.col(f"`{c}`") for c in (*rest, text)))
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema.fields[:-1]), f"`{ids}` array<int>", "n_tokens bigint"])
     return arrow_map(kept, schema, make)
 
@@ -321,6 +437,6 @@ def decode(tokens: DataFrame, path: str | None = None, ids: str = "ids", readabl
 
         return step
 
-    kept = tokens.select(*(F.col(f"`{c}`") for c in rest), F.col(ids).alias("__ids"))
+    kept = tokens.select(*(F.col(f"`{c}`") for c in (*rest, ids)))
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema.fields[:-1]), "text string"])
     return arrow_map(kept, schema, make)

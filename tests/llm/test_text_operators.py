@@ -363,3 +363,43 @@ def test_license_retrieval_of_edited_copies(spark):
 def test_license_scan_of_nothing(spark):
     assert license_scan.license_matches(odd_docs(spark).limit(0)).count() == 0
     assert {r.licenses for r in license_scan.license_matches(odd_docs(spark), templates={}).collect()} == {""}
+
+
+@settings(max_examples=200, deadline=None)
+@given(st.lists(st.text(alphabet=LETTERS, max_size=12) | st.sampled_from(["<|endoftext|>", "<|startoftext|>", "'re", "'ll", "<|endof", "th" * 40]), max_size=8), st.integers(1, 9))
+def test_bpe_in_chunks_of_any_size(bpe, library, parts, size):
+    text, whole = "".join(parts), bpe_stream.CHUNK
+    bpe_stream.CHUNK = 4 * size
+    try:
+        got = [i for ids in bpe.ids_of(bpe_stream.chunks_of(text, size)) for i in ids]
+    finally:
+        bpe_stream.CHUNK = whole
+    assert got == library.encode(text, add_special_tokens=False).ids
+
+
+def test_bpe_memory_is_bounded(bpe, library):
+    """Megabytes in one piece, and of many different pieces, take a bounded buffer and memory."""
+    import tracemalloc
+
+    rnd = random.Random(6)
+    one = "".join(rnd.choices("theanis", k=5_000_000))
+    many = " ".join("".join(rnd.choices("theanisé", k=7)) for _ in range(300_000))
+    held = bpe.memory.most
+    bpe.memory.most = 4 << 20
+    try:
+        for text in (one, many):
+            bpe.digests(text[:1000])
+            tracemalloc.start()
+            got, peak = bpe.digests(text), tracemalloc.get_traced_memory()[1]
+            tracemalloc.stop()
+            assert peak < 24 << 20 and got[0] == len(library.encode(text, add_special_tokens=False).ids)
+    finally:
+        bpe.memory.most = held
+
+
+def test_bpe_keeps_clashing_columns(spark, library):
+    docs = spark.createDataFrame([(1, "a b", 7, 8), (2, None, 7, 8)], "doc_id bigint, text string, __text int, __ids int")
+    made = bpe_stream.encode(docs)
+    rows = {r.doc_id: r for r in made.collect()}
+    assert rows[1].ids == library.encode("a b", add_special_tokens=False).ids and rows[2].ids == [] and rows[1]["__text"] == 7
+    assert {(r.doc_id, r.text, r["__ids"]) for r in bpe_stream.decode(made).collect()} == {(1, "a b ", 8), (2, "", 8)}
