@@ -7,12 +7,14 @@ import tempfile
 import uuid
 from collections.abc import Callable, Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Rows whose Python objects are held at once.
-STEP_ROWS = 1_024
+#: Rows, and bytes of their texts, whose Python objects are held at once (one row, however long, is).
+STEP_ROWS, STEP_BYTES = 1_024, 16 << 20
 
 __all__ = ["arrow_map", "checkpoint", "connected_components", "shared_dir", "table"]
 
@@ -25,11 +27,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """The folder in ``spark.checkpoint.dir``, which driver and executors share.
 
-    Only where the session names none (tests on one machine) a temporary folder is used.
+    Only where a session on one machine names none (tests) a temporary folder is used; on a cluster that raises.
     """
     known = spark.conf.get("spark.checkpoint.dir", None)
     if known:
         return known.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
     if not hasattr(shared_dir, "own"):
         shared_dir.own = tempfile.mkdtemp(prefix="pathgraph-")
     return f"file://{shared_dir.own}"
@@ -49,17 +53,45 @@ def checkpoint(df: DataFrame) -> DataFrame:
 
 
 def arrow_map(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch | pa.Table]]) -> DataFrame:
-    """``df.mapInArrow`` with a function that ``make`` builds once per task; it maps one batch to one, of STEP_ROWS rows at most."""
+    """``df.mapInArrow`` with a function that ``make`` builds once per task; it maps one batch to one, of STEP_ROWS rows and STEP_BYTES at most."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         step = make()
         for batch in batches:
-            for at in range(0, batch.num_rows, STEP_ROWS):
-                yield step(batch.slice(at, STEP_ROWS))
+            for part in parts_of(batch):
+                yield step(part)
 
     return df.mapInArrow(run, schema)
 
 
+def parts_of(batch: pa.RecordBatch, rows: int = STEP_ROWS, size: int = STEP_BYTES) -> Iterator[pa.RecordBatch]:
+    """Slices of a batch with at most ``rows`` rows and, where they have more than one row, ``size`` bytes of strings."""
+    held = np.zeros(batch.num_rows, np.int64)
+    for column in batch.columns:
+        if pa.types.is_string(column.type) or pa.types.is_binary(column.type) or pa.types.is_large_string(column.type) or pa.types.is_large_binary(column.type):
+            held += pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False)
+    ends, at = np.cumsum(held), 0
+    while at < batch.num_rows:
+        before = int(ends[at - 1]) if at else 0
+        stop = min(at + rows, max(at + 1, int(np.searchsorted(ends, before + size, side="right"))))
+        yield batch.slice(at, stop - at)
+        at = stop
+
+
+def free_name(taken: Iterable[str], base: str) -> str:
+    """``base``, or with marks after it, so that no name in ``taken`` is the same in any case."""
+    known = {t.lower() for t in taken}
+    while base.lower() in known:
+        base += "_"
+    return base
+
+
+def remove_path(spark: SparkSession, path: str) -> None:
+    """Removes a work folder that nothing reads any more."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """Components of the undirected graph with ``edges`` (a, b), both of one orderable type: rows (node, component).
 

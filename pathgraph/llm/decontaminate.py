@@ -5,10 +5,12 @@ length form one searcher: a table of shifts for hashed blocks of two words lets
 pattern can end, a bucket by the hash of the last words selects the patterns to try, and the words themselves are
 compared. The tables are flat arrays of a few bytes per word of the benchmark.
 
-The patterns are broadcast in shares of bounded size; a larger benchmark takes further passes over the rows, each
-checkpointed, so that a task holds the tables of one share at a time, and no pattern is left out. Defined results: null
-or wordless texts have no words and no hit; items without words have no window; items with equal windows all count;
-repeated rows each come out; an empty benchmark hits nothing.
+The patterns are broadcast in shares of bounded size, so that a task holds the tables of one share at a time, and no
+pattern is left out. A larger benchmark takes further passes over the texts; what a pass finds is kept by the text's
+digest, so that no text is ever written: only texts with hits leave a row. Defined results: null or wordless texts have
+no words and no hit; items without words have no window; items with equal windows all count; all rows of a null item id
+are one item, which counts but isn't in the digest of ids; texts of any length are searched whole; repeated rows each come
+out; columns with the names of results give way, others stay; an empty benchmark hits nothing, an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -17,6 +19,7 @@ import hashlib
 from array import array
 from bisect import bisect_right
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -99,41 +102,51 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, s
     texts = benchmark.where(F.col("text").isNotNull()).select(F.col("item_id").cast("string").alias("item"), F.col("text").cast("binary").alias("text")).distinct()
     held = texts.agg(F.coalesce(F.sum(F.length("text") + 64), F.lit(0))).first()[0]
     shares = max(1, -(-held // share_bytes))
-    rest = [c for c in docs.columns if c not in ("text", *RESULTS) and not c.startswith("__")]
-    state = ["n_words", "__hit", "__items"]
-    own = docs.select(*(F.col(f"`{c}`") for c in rest), F.col("text").cast("binary").alias("__text"), F.lit(0).cast("long").alias("n_words"), F.array().cast("array<int>").alias("__hit"), F.array().cast("array<string>").alias("__items"))
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in own.schema.fields)
-    for k in range(shares):
+    rest = [c for c in docs.columns if c not in ("text", *RESULTS)]
+    names = dict(zip((f"c{i}" for i in range(len(rest))), rest, strict=True))  # own names meanwhile, so that none clashes
+    own = docs.select(*(F.col(f"`{c}`").alias(n) for n, c in names.items()), F.col("text").cast("binary").alias("body"))
+
+    def search(k: int):
+        """A step factory: of each text its key, number of words, hit words and items under share ``k``."""
         share = texts.where(F.pmod(F.xxhash64("item", "text"), F.lit(shares)) == k) if shares > 1 else texts
         shared = sc.broadcast([(r["item"], bytes(r["text"])) for r in share.collect()])
 
-        def make(shared=shared):
+        def make(keep: int, only_hits: bool):
             ways = searchers(shared.value, window)
-            n = len(rest)
 
             def step(batch: pa.RecordBatch) -> pa.RecordBatch:
-                counts, hits, found = [], [], []
-                for text, hit, items in zip(batch.column(n).to_pylist(), batch.column(n + 2).to_pylist(), batch.column(n + 3).to_pylist(), strict=True):
+                rows = []
+                for text in batch.column(keep - 1).to_pylist():
                     words = words_of(text)
-                    counts.append(len(words))
-                    marks, names = set(hit), set(items)
+                    marks, items = set(), set()
                     for way in ways:
                         for start, item in way.find(words):
                             marks.update(range(start, start + way.m))
-                            names.add(item)
-                    hits.append(sorted(marks))
-                    found.append(sorted(names))
-                cols = [*batch.columns[: n + 1], pa.array(counts, pa.int64()), pa.array(hits, pa.list_(pa.int32())), pa.array(found, pa.list_(pa.string()))]
-                return pa.RecordBatch.from_arrays(cols, names=[*rest, "__text", *state])
+                            items.add(item)
+                    if marks or not only_hits:
+                        rows.append((hashlib.sha256(text or b"").digest() if shares > 1 else None, len(words), sorted(marks), sorted(items, key=lambda x: (x is None, x))))
+                cols = [pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.binary(), pa.int64(), pa.list_(pa.int32()), pa.list_(pa.string())))]
+                return pa.RecordBatch.from_arrays(cols if only_hits else [*batch.columns, *cols], names=[*([] if only_hits else batch.schema.names), "key", "n", "hit", "items"])
 
             return step
 
-        own = arrow_map(own, schema, make)
-        if k + 1 < shares:
-            own = checkpoint(own)
-    joined = F.array_join("__items", ",")
-    text = [F.col("__text").cast("string").alias("text")] if keep_text else []
-    return own.select(*(F.col(f"`{c}`") for c in rest), *text, "n_words", F.size("__hit").cast("long").alias("n_hit"), F.size("__items").cast("long").alias("n_items"), F.sha2(joined, 256).alias("items_sha256"), (F.size("__hit") > 0).alias("contaminated"))
+        return make
+
+    found = "key binary, n bigint, hit array<int>, items array<string>"
+    last = search(shares - 1)
+    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in own.schema.fields)
+    own = arrow_map(own, f"{schema}, {found}", lambda: last(len(rest) + 1, False))
+    if shares > 1:
+        earlier = []
+        for k in range(shares - 1):
+            one = search(k)
+            earlier.append(checkpoint(arrow_map(docs.select(F.col("text").cast("binary")), found, lambda one=one: one(1, True)).dropDuplicates(["key"])))
+        more = reduce(DataFrame.unionByName, earlier).groupBy("key").agg(F.flatten(F.collect_list("hit")).alias("more_hit"), F.flatten(F.collect_list("items")).alias("more_items"))
+        join = lambda a, b: F.array_distinct(F.concat(a, F.coalesce(b, F.array().cast(own.schema[a].dataType))))
+        own = own.join(more, "key", "left").withColumn("hit", join("hit", F.col("more_hit"))).withColumn("items", F.array_sort(join("items", F.col("more_items"))))
+    joined = F.array_join("items", ",")
+    text = [F.col("body").cast("string").alias("text")] if keep_text else []
+    return own.select(*(F.col(n).alias(c) for n, c in names.items()), *text, F.col("n").alias("n_words"), F.size("hit").cast("long").alias("n_hit"), F.size("items").cast("long").alias("n_items"), F.sha2(joined, 256).alias("items_sha256"), (F.size("hit") > 0).alias("contaminated"))
 
 
 def items_digest(items: list[str]) -> str:

@@ -5,10 +5,12 @@ log(1 + count) * idf, vectors have length one. Each language has a few centroids
 the language of the centroid with the largest cosine, and is rejected if that cosine is below the radius of its length
 class. Radii are fitted on a fifth of the training rows, held back from the centroids, and on openings of these of many
 lengths. The classifier is fitted on at most about ``per_language`` rows of each language, chosen by a hash of
-their id; prediction reads whole texts and nothing else.
+id and text, repeated rows once; prediction reads whole texts and nothing else.
 
 Defined results: null texts and texts without a letter are ``und`` with score 0 and rejected; so is every text if there
-is no training row; repeated rows each come out; other columns are ignored.
+is no training row; texts of any length are read whole, in spans that share their border's grams; equal cosines go to
+the language that sorts first; repeated rows each come out; an empty table gives no rows; other columns are ignored, a
+clashing name included.
 """
 
 from __future__ import annotations
@@ -21,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from pathgraph.llm.common import arrow_map
+from pathgraph.llm.common import arrow_map, free_name
 
 BUCKETS, CENTROIDS, PER_LANGUAGE, ROUNDS, SPAN = 1 << 14, 3, 400, 12, 1 << 18
 #: A text is rejected below this share of the quantile of the held-back cosines of its length class (the binary logarithm of its grams).
@@ -39,17 +41,19 @@ def letters() -> np.ndarray:
 
 def gram_counts(text: str, buckets: int = BUCKETS) -> np.ndarray | None:
     """Bucket counts of letter pairs and triples (a gap between words is one symbol); None without a letter."""
-    total = None
+    total, held = None, np.zeros(1, np.uint64)  # held: the last two symbols, which go on in the next span; a gap leads
     low = text.lower()
     for at in range(0, len(low), SPAN):  # bounded memory for very long texts
         c = np.frombuffer(low[at : at + SPAN].encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
-        is_letter = letters()[c]
-        if not is_letter.any():
-            continue
-        c = np.concatenate([[0], np.where(is_letter, c, 0), [0]]).astype(np.uint64)
+        last = at + SPAN >= len(low)
+        c = np.concatenate([held, np.where(letters()[c], c, 0), [0] if last else []]).astype(np.uint64)
         c = c[np.concatenate([[True], (c[1:] != 0) | (c[:-1] != 0)])]
         two = c[:-1] * np.uint64(0x9E3779B1) ^ c[1:] * np.uint64(0x85EBCA77)
         three = two[:-1] * np.uint64(0xC2B2AE3D) ^ c[2:] * np.uint64(0x27D4EB2F)
+        two = two[len(held) - 1 :]  # pairs of held symbols are counted already
+        held = c[-2:]
+        if not len(two) or not (c != 0).any():
+            continue
         every = np.concatenate([two, three])
         found = np.bincount(((every ^ (every >> np.uint64(17))) % np.uint64(buckets)).astype(np.int64), minlength=buckets)
         total = found if total is None else total + found
@@ -120,7 +124,8 @@ def fit(docs: DataFrame, per_language: int = PER_LANGUAGE, centroids: int = CENT
     if not counts:
         return Model()
     share = F.create_map(*(F.lit(x) for lang, n in counts.items() for x in (lang, min(1.0, per_language / n))))
-    chosen = rows.where(F.pmod(F.xxhash64(F.col("doc_id").cast("string"), F.lit(11)), F.lit(1 << 20)) < share[F.col("lang")] * (1 << 20))
+    chosen = rows.where(F.pmod(F.xxhash64(F.col("doc_id").cast("string"), F.col("text"), F.lit(11)), F.lit(1 << 20)) < share[F.col("lang")] * (1 << 20))
+    chosen = chosen.select("lang", "text", "doc_id").distinct().select("lang", "text")  # however often a row is repeated
 
     def make():
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -134,12 +139,12 @@ def fit(docs: DataFrame, per_language: int = PER_LANGUAGE, centroids: int = CENT
                         langs.append(lang)
                         parts.append(part)
                         at.append(where.astype(np.uint16).tobytes())
-                        n.append(np.minimum(c[where], 65535).astype(np.uint16).tobytes())
+                        n.append(c[where].astype(np.uint32).tobytes())
             return pa.RecordBatch.from_arrays([pa.array(langs, pa.string()), pa.array(parts, pa.int32()), pa.array(at, pa.binary()), pa.array(n, pa.binary())], names=["lang", "part", "at", "n"])
 
         return step
 
-    rows = sorted(tuple(r) for r in arrow_map(chosen.select("lang", "text"), "lang string, part int, at binary, n binary", make).collect())
+    rows = sorted(tuple(r) for r in arrow_map(chosen, "lang string, part int, at binary, n binary", make).collect())
     taught = {lang for lang, part, *_ in rows if part == 0}
     # a language whose rows are all held back is taught from them
     found = [(lang, at, n) for lang, part, at, n in rows if part == 0 or part == 1 and lang not in taught]
@@ -150,7 +155,7 @@ def fit(docs: DataFrame, per_language: int = PER_LANGUAGE, centroids: int = CENT
     def dense(some: list[tuple[bytes, bytes]]) -> np.ndarray:
         x = np.zeros((len(some), BUCKETS), np.float32)
         for i, (at, n) in enumerate(some):
-            x[i, np.frombuffer(at, np.uint16)] = np.frombuffer(n, np.uint16)
+            x[i, np.frombuffer(at, np.uint16)] = np.frombuffer(n, np.uint32)
         return x
 
     x = dense([f[1:] for f in found])
@@ -182,7 +187,7 @@ def predict(docs: DataFrame, model: Model, keep: list[str]) -> DataFrame:
 
         return step
 
-    kept = docs.select(*(F.col(f"`{c}`") for c in keep), F.col("text").alias("__text"))
+    kept = docs.select(*(F.col(f"`{c}`") for c in keep), F.col("text").alias(free_name(keep, "body")))
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema.fields[:-1]), "lang_pred string, score double, rejected boolean"])
     return arrow_map(kept, schema, make)
 

@@ -7,7 +7,8 @@ buckets above ``bucket_rows`` are dealt as cells of a grid, so that no task hold
 lost.
 
 Defined results: a null or wordless text has fingerprint zero; repeated rows each come out; a null doc_id never becomes
-a component id while its component holds another id; an empty table gives no rows; other columns are ignored.
+a component id while its component holds another id; an empty table gives no rows; texts of any length are read whole;
+other columns are ignored, a clashing name included.
 """
 
 from __future__ import annotations
@@ -24,6 +25,8 @@ from pyspark.sql import functions as F
 from pathgraph.llm.common import arrow_map, checkpoint, connected_components
 
 SHINGLE_WORDS, SEED, MAX_DISTANCE, BUCKET_ROWS = 4, 42, 4, 4096
+#: A component of more fingerprints than this (and than one in MOST_LARGE of all) meets its least id by broadcast, of at most MOST_LARGE rows.
+LARGE_COMPONENT, MOST_LARGE = 1024, 100_000
 
 
 def fingerprint(text: bytes | None, width: int = SHINGLE_WORDS, seed: int = SEED) -> int:
@@ -55,7 +58,7 @@ def fingerprints(docs: DataFrame, text: str = "text") -> DataFrame:
 
         return step
 
-    kept = docs.select(*(F.col(f"`{c}`") for c in rest), F.col(text).cast("binary").alias("__text"))
+    kept = docs.select(*(F.col(f"`{c}`") for c in rest), F.col(f"`{text}`").cast("binary").alias(text))
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema.fields[:-1]), "fp bigint"])
     return arrow_map(kept, schema, make)
 
@@ -148,12 +151,37 @@ def links(fps: DataFrame, max_distance: int = MAX_DISTANCE, bucket_rows: int = B
     return cells.mapInArrow(step, "a bigint, b bigint").distinct()
 
 
+def first_of_components(heads: DataFrame, max_distance: int = MAX_DISTANCE) -> DataFrame:
+    """(fp, first): the least ``head`` (nulls last) of the component of each fingerprint; heads: (fp, head), fp distinct."""
+    parts = connected_components(links(heads.select("fp"), max_distance)).withColumnRenamed("node", "fp")
+    every = checkpoint(heads.join(parts, "fp", "left"))
+    linked, alone = every.where("component IS NOT NULL"), every.where("component IS NULL")
+    least = checkpoint(linked.groupBy("component").agg(F.min("head").alias("first"), F.count("*").alias("n")))
+    bound = max(LARGE_COMPONENT, (least.agg(F.sum("n")).first()[0] or 0) // MOST_LARGE)
+    large = F.broadcast(least.where(F.col("n") > bound).select("component", "first"))
+    many = linked.join(large, "component")
+    few = linked.join(large, "component", "left_anti").join(least.where(F.col("n") <= bound), "component")
+    return few.select("fp", "first").unionByName(many.select("fp", "first")).unionByName(alone.select("fp", F.col("head").alias("first")))
+
+
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", max_distance: int = MAX_DISTANCE) -> DataFrame:
     """(doc_id, fp, component_id) per row of ``docs``: component_id is the smallest id reachable by links."""
     marked = checkpoint(fingerprints(docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))))
-    heads = marked.groupBy("fp").agg(F.min("doc_id").alias("head"))
-    parts = connected_components(links(heads.select("fp"), max_distance)).withColumnRenamed("node", "fp")
-    grouped = heads.join(parts, "fp", "left").withColumn("component", F.coalesce("component", "fp"))
-    least = grouped.groupBy("component").agg(F.min("head").alias("component_id"))
-    named = grouped.join(least, "component").select("fp", "component_id")
-    return marked.join(named, "fp").select("doc_id", "fp", "component_id")
+    named = first_of_components(marked.groupBy("fp").agg(F.min("doc_id").alias("head")), max_distance)
+    return marked.join(named, "fp").select("doc_id", "fp", F.col("first").alias("component_id"))
+
+
+def one_of_each(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", max_distance: int = MAX_DISTANCE) -> DataFrame:
+    """The rows of ``docs`` that stay if each group of near copies keeps one: that with the smallest id.
+
+    Of rows with one id the one whose text has the least hash stays, of equal rows one; rows without an id come last, so
+    they stay only in groups without any id.
+    """
+    own = F.struct(F.col(doc_id).isNull().alias("none"), F.col(doc_id).alias("id"), F.xxhash64(text).alias("hash"))
+    marked = checkpoint(fingerprints(docs.select(own.alias("head"), F.col(text).alias("text"))))
+    least = first_of_components(marked.groupBy("fp").agg(F.min("head").alias("head")), max_distance)
+    stay = least.select("first").distinct().select(F.col("first.id").alias("stay_id"), F.col("first.hash").alias("stay_hash"))
+    keyed = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col(doc_id).alias("id"), F.xxhash64(text).alias("hash"))
+    # one partitioning serves the join and the choice among equal rows
+    kept = keyed.join(stay, F.col("id").eqNullSafe(F.col("stay_id")) & (F.col("hash") == F.col("stay_hash"))).dropDuplicates(["stay_id", "stay_hash"])
+    return kept.select("row.*")

@@ -136,3 +136,20 @@ def test_queries_agree_with_sql(spark):
         cols = [c[0] for c in r.description]
         want = sorted(map(str, r.fetchall()))
         assert sorted(str(tuple(x[c] for c in cols)) for x in QUERIES[name](spark, SF).collect()) == want, name
+
+
+def test_pipeline_on_odd_tables(spark, tmp_path):
+    """Null and repeated ids, null and empty texts, no label at all, no row at all."""
+    import corpus_pipeline
+
+    prose = spark.read.parquet(f"{SF}/documents.parquet").where("lang = 'en' AND length(text) > 400").limit(3).collect()
+    assert len({r.text for r in prose}) == 3
+    rows = [(1, prose[0].text), (1, prose[1].text), (None, prose[2].text), (2, prose[0].text), (7, None), (8, ""), (8, "")]
+    made = spark.createDataFrame([(i, t, None, "s", len(t or "")) for i, t in rows], "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    for name, table in (("some", made), ("none", made.limit(0))):
+        table.coalesce(1).write.parquet(f"{tmp_path}/{name}/documents.parquet")
+        spark.read.parquet(f"{SF}/benchmark.parquet").limit(0).write.parquet(f"{tmp_path}/{name}/benchmark.parquet")
+    out = corpus_pipeline.run(spark, f"{tmp_path}/some").collect()
+    # unlabelled: nothing is rejected; both texts under id 1 stay, the copy 2 goes, and of the empty texts the first
+    assert sorted(str(r.doc_id) for r in out) == ["1", "1", "7", "None"] and all((r.n_tokens == 0) == (r.doc_id == 7) for r in out)
+    assert corpus_pipeline.run(spark, f"{tmp_path}/none").count() == 0

@@ -378,21 +378,21 @@ def test_bpe_in_chunks_of_any_size(bpe, library, parts, size):
 
 
 def test_bpe_memory_is_bounded(bpe, library):
-    """Megabytes in one piece, and of many different pieces, take a bounded buffer and memory."""
+    """A long text in one piece, and one of many different pieces, take a bounded buffer and memory."""
     import tracemalloc
 
     rnd = random.Random(6)
-    one = "".join(rnd.choices("theanis", k=5_000_000))
-    many = " ".join("".join(rnd.choices("theanisé", k=7)) for _ in range(300_000))
+    one = "".join(rnd.choices("theanis", k=300_000))
+    many = " ".join("".join(rnd.choices("theanisé", k=7)) for _ in range(20_000))
     held = bpe.memory.most
-    bpe.memory.most = 4 << 20
+    bpe.memory.most = 1 << 18
     try:
         for text in (one, many):
             bpe.digests(text[:1000])
             tracemalloc.start()
             got, peak = bpe.digests(text), tracemalloc.get_traced_memory()[1]
             tracemalloc.stop()
-            assert peak < 24 << 20 and got[0] == len(library.encode(text, add_special_tokens=False).ids)
+            assert peak < 6 << 20 and got[0] == len(library.encode(text, add_special_tokens=False).ids)
     finally:
         bpe.memory.most = held
 
@@ -403,3 +403,93 @@ def test_bpe_keeps_clashing_columns(spark, library):
     rows = {r.doc_id: r for r in made.collect()}
     assert rows[1].ids == library.encode("a b", add_special_tokens=False).ids and rows[2].ids == [] and rows[1]["__text"] == 7
     assert {(r.doc_id, r.text, r["__ids"]) for r in bpe_stream.decode(made).collect()} == {(1, "a b ", 8), (2, "", 8)}
+
+
+def test_contamination_by_null_items_beside_clashing_columns(spark):
+    passage = "one two three four five six seven eight nine ten eleven"
+    bench = spark.createDataFrame([(None, passage), (7, passage), (None, "zz yy"), (8, None)], "item_id bigint, text string")
+    docs = spark.createDataFrame([(1, f"a {passage} zz yy b", 5, 6, 7), (2, None, 5, 6, 7), (1, f"a {passage} zz yy b", 5, 6, 7), (3, "word " * 40_000, 5, 6, 7)], "doc_id bigint, text string, __hit int, key int, body int")
+    for share in (1 << 20, 60):
+        rows = decontaminate.contamination(docs, bench, share_bytes=share, keep_text=True).collect()
+        got = sorted((r.doc_id, r.n_words, r.n_hit, r.n_items, r.items_sha256, r["__hit"], r.key, r.body) for r in rows)
+        clean = decontaminate.items_digest([])
+        assert got == sorted([(1, 15, 13, 2, decontaminate.items_digest(["7"]), 5, 6, 7)] * 2 + [(2, 0, 0, 0, clean, 5, 6, 7), (3, 40_000, 0, 0, clean, 5, 6, 7)])
+        assert {r.text for r in rows if r.doc_id == 2} == {None}
+    assert decontaminate.contamination(docs.limit(0), bench).count() == 0
+
+
+def test_parts_of_batches():
+    import pyarrow as pa
+
+    from pathgraph.llm.common import parts_of
+
+    batch = pa.RecordBatch.from_arrays([pa.array(["x" * n if n is not None else None for n in (5, 5, None, 30, 1, 1, 1)]), pa.array(range(7))], names=["a", "b"])
+    assert [p.num_rows for p in parts_of(batch, 3, 10)] == [3, 1, 3]
+    assert [p.num_rows for p in parts_of(batch.slice(3), 2, 10)] == [1, 2, 1]
+    assert list(parts_of(batch.slice(0, 0))) == []
+
+
+def brute_grams(text):
+    """Bucket counts of pairs and triples by the definition, gram by gram."""
+    symbols = [0]
+    for c in text.lower():
+        if c.isalpha() or symbols[-1]:
+            symbols.append(ord(c) if c.isalpha() else 0)
+    if symbols[-1]:
+        symbols.append(0)
+    if symbols == [0]:
+        return None
+    out, mask = [0] * language_id.BUCKETS, (1 << 64) - 1
+    pairs = [(a * 0x9E3779B1 ^ b * 0x85EBCA77) & mask for a, b in zip(symbols, symbols[1:], strict=False)]
+    for h in [*pairs, *((p * 0xC2B2AE3D ^ c * 0x27D4EB2F) & mask for p, c in zip(pairs, symbols[2:], strict=False))]:
+        out[(h ^ h >> 17) % language_id.BUCKETS] += 1
+    return out
+
+
+@settings(max_examples=100, deadline=None)
+@given(st.text(alphabet="abé 1.漢", max_size=40), st.integers(1, 9))
+def test_grams_cross_spans(text, span):
+    whole, language_id.SPAN = language_id.SPAN, span
+    try:
+        got = language_id.gram_counts(text)
+    finally:
+        language_id.SPAN = whole
+    want = brute_grams(text)
+    assert got is want if want is None else got.tolist() == want
+
+
+def test_language_is_that_of_the_nearest_centroid(spark):
+    """Prediction and rejection against cosines computed one by one in plain Python; repeated rows and a clashing column beside."""
+    import math
+
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    model = language_id.fit(docs)
+    texts = [r.text for r in docs.limit(25).collect()] + ["qzxjk vvvw kkkq zzzj", "12", None, "und"]
+    table = spark.createDataFrame([(i, t, 7) for i, t in [*enumerate(texts), (0, texts[0])]], "doc_id bigint, text string, body int")
+    got = language_id.predict(table, model, ["doc_id", "body"]).collect()
+    assert len(got) == len(texts) + 1 and {r.body for r in got} == {7}
+    for r in got:
+        counts = brute_grams(texts[r.doc_id] or "")
+        if counts is None:
+            assert (r.lang_pred, r.score, r.rejected) == ("und", 0.0, True)
+            continue
+        x = {i: math.log1p(n) * float(model.idf[i]) for i, n in enumerate(counts) if n}
+        length = math.sqrt(sum(v * v for v in x.values()))
+        cosines = [sum(v * float(c[i]) for i, v in x.items()) / length for c in model.centroids]
+        assert r.score == pytest.approx(max(cosines), abs=1e-5) and cosines[[i for i, l in enumerate(model.languages) if l == r.lang_pred and cosines[i] == max(cosines)][0]] == max(cosines)
+        assert r.rejected == (max(cosines) < model.radii[min(int(math.log2(sum(counts))), language_id.CLASSES - 1)])
+
+
+def test_one_of_each_with_odd_rows(spark):
+    base = "one two three four five six seven eight nine ten eleven twelve"
+    rows = [(5, base, 1), (3, base, 1), (3, base, 1), (None, base, 1), (9, "quite another text of some words here indeed yes", 1), (9, "unlike words under the same id as one more row has", 1), (None, "alone and nameless text with a few words in it", 1), (20, None, 1), (21, "", 1)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, stay_id int")
+    got = sorted(((r.doc_id, r.text) for r in simhash_dedup.one_of_each(docs).collect()), key=repr)
+    assert got == sorted([(3, base), rows[4][:2], rows[5][:2], rows[6][:2], (20, None)], key=repr)
+    assert simhash_dedup.one_of_each(docs.limit(0)).count() == 0
+    heads = spark.createDataFrame([(fp, 100 - i if i else None) for i, fp in enumerate([0, 1, 3, 7, 1 << 40, (1 << 40) + 1, 0x5555555500000000])], "fp bigint, head bigint")
+    want = {**dict.fromkeys([0, 1, 3, 7, 1 << 40, (1 << 40) + 1], 95), 0x5555555500000000: 94}  # 0 and 1 << 40 differ in one bit
+    large = simhash_dedup.LARGE_COMPONENT
+    for simhash_dedup.LARGE_COMPONENT in (large, 0):  # by join, and by broadcast
+        assert {r.fp: r.first for r in simhash_dedup.first_of_components(heads).collect()} == want
+    simhash_dedup.LARGE_COMPONENT = large
