@@ -93,6 +93,15 @@ SELECT d.doc_id, coalesce(licenses, '') AS licenses, coalesce(n, 0)::BIGINT AS n
 
 ORACLE_SQL: dict[str, str] = {
     "op1_license_scan": _license_sql(),
+    # the exact neighbours: the index passes whole tables of up to vector_search.LEAST vectors
+    "op3_multi_index": """
+WITH v AS (SELECT vec_id, embedding::DOUBLE[] AS x FROM embeddings
+  WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda z: z IS NULL OR NOT isfinite(z))) = 0 AND len(list_filter(embedding, lambda z: z <> 0)) > 0),
+n AS (SELECT len(x) AS n FROM v GROUP BY 1 ORDER BY count(*) DESC, 1 LIMIT 1),
+u AS (SELECT vec_id, x FROM v WHERE len(x) = (SELECT n FROM n)),
+s AS (SELECT q.vec_id AS query_id, c.vec_id, list_inner_product(q.x, c.x) / sqrt(list_inner_product(c.x, c.x) * list_inner_product(q.x, q.x)) AS score
+  FROM (SELECT DISTINCT * FROM u WHERE vec_id % 50 = 0) q JOIN u c ON c.vec_id <> q.vec_id)
+SELECT query_id, rank, vec_id, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id)::INT AS rank FROM s) WHERE rank <= 5""",
     "op4_arc_to_warc": f"""
 WITH p AS (SELECT page_id, coalesce(html, '') AS h, sha256(coalesce(html, '')) AS d FROM pages),
 q AS (SELECT page_id, strlen(h)::BIGINT AS n, d, min(page_id) OVER (PARTITION BY d) AS first FROM p)

@@ -4,33 +4,38 @@ Each vector's two halves are quantised separately, so that a cell is a pair of c
 summed distances of its halves to the two centroids, with a heap over the two sorted lists, until the cells passed hold
 enough entries, and reranks these by their exact cosine.
 
-Codebooks are fitted on a hash sample of at most about ``sample_rows`` vectors; every vector is indexed. How many entries
-a query's cells must hold is fitted on that sample, too: the share of entries that passes all but 1 - ``RECALL`` of the
-sample's true neighbours. Entries are dealt to groups of bounded size by runs of cells (a cell above it is split),
-queries to blocks of bounded size in the same way. A query goes to the groups that hold a cell of its own, an entry to
-the blocks that ask for its group; each meeting of a group and a block returns the best few per query, so no pair of
-query and entry becomes a row.
-
-Defined results: vectors null, zero, of another length than the first query's or with null or non-finite components take
-no part; a null id takes no part; equal scores go to the smaller id; repeated ids are entries of their own, but never
-neighbours of their own id; an empty table gives no rows; other columns are ignored.
+The number of centroids of a half grows with the root of the table, so that a cell holds about ``CELL_ROWS`` entries, up
+to ``MOST_CENTROIDS``. Codebooks are fitted on a hash sample of about ``sample_rows`` vectors, at least ``SAMPLE_EACH``
+for each centroid; every vector is indexed. How many entries a query's cells must hold is fitted on that sample, too: the
+share of entries that passes all but 1 - ``RECALL`` of the sample's true neighbours. Entries are dealt to groups of
+bounded size by runs of cells (a cell above it is split). A query goes to the groups that hold a cell of its own, with
+the marks of that group's cells only. A group that more than ``BLOCK_ROWS`` queries ask for meets them in blocks of that
+size, so its entries are copied once for each block and no more. Each meeting returns the best few per query, and these
+are cut again in each task before they are shuffled by query; no pair of query and entry becomes a row.
+
+Defined results: vectors null, zero, of another length than the commonest (the shortest of several) or with null or
+non-finite components take no part; a null id takes no part; equal scores go to the smaller id; repeated ids are entries
+of their own, but never neighbours of their own id, and a repeated query is one; an empty table gives no rows; other
+columns are ignored, a clashing name included.
 """
 
 from __future__ import annotations
 
 import heapq
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from pathgraph.llm.common import arrow_map, checkpoint
 
-CENTROIDS, SAMPLE_ROWS, ROUNDS = 64, 10_000, 15
+CELL_ROWS, MOST_CENTROIDS, SAMPLE_ROWS, SAMPLE_EACH, ROUNDS = 12, 1_024, 10_000, 32, 15
 #: Share of a sample's true neighbours that cells must pass, the sample's queries, and the least number of entries of a query's cells.
-RECALL, TRIALS, LEAST, GROUP_ROWS, BLOCK_ROWS = 0.97, 512, 2_000, 8_192, 1_024
+RECALL, TRIALS, LEAST, GROUP_ROWS, BLOCK_ROWS = 0.97, 512, 2_000, 8_192, 4_096
 
 
 def usable(vector: Column) -> Column:
@@ -44,11 +49,21 @@ def distances(x: np.ndarray, centroids: np.ndarray) -> np.ndarray:
     return np.maximum((x**2).sum(axis=1)[:, None] - 2 * x @ centroids.T + (centroids**2).sum(axis=1), 0)
 
 
+def nearest_centroids(x: np.ndarray, centroids: np.ndarray, rows: int = 4_096) -> np.ndarray:
+    """The nearest centroid of each row, for some rows at a time."""
+    return np.concatenate([distances(x[at : at + rows], centroids).argmin(axis=1) for at in range(0, max(1, len(x)), rows)])
+
+
+def centroids_for(total: int) -> int:
+    """Centroids of a half for a table of ``total`` vectors."""
+    return int(min(MOST_CENTROIDS, max(4, np.ceil(np.sqrt(total / CELL_ROWS)))))
+
+
 def codebook(x: np.ndarray, k: int, rounds: int = ROUNDS) -> np.ndarray:
     """At most ``k`` centroids of the rows, by k-means from a fixed seed."""
     c = x[np.random.default_rng(7).choice(len(x), min(k, len(x)), replace=False)]
     for _ in range(rounds):
-        own = distances(x, c).argmin(axis=1)
+        own = nearest_centroids(x, c)
         sums = np.zeros_like(c)
         np.add.at(sums, own, x)
         n = np.bincount(own, minlength=len(c))[:, None]
@@ -74,7 +89,7 @@ class MultiIndex:
         return self.left.shape[1]
 
     def cells(self, x: np.ndarray) -> np.ndarray:
-        return distances(x[:, : self.cut], self.left).argmin(axis=1) * len(self.right) + distances(x[:, self.cut :], self.right).argmin(axis=1)
+        return nearest_centroids(x[:, : self.cut], self.left) * len(self.right) + nearest_centroids(x[:, self.cut :], self.right)
 
     def traverse(self, a: np.ndarray, b: np.ndarray, enough: int) -> np.ndarray:
         """Cells in order of summed distances a[i] + b[j] until they hold ``enough`` entries, as a mask over cells."""
@@ -93,10 +108,10 @@ class MultiIndex:
                 heapq.heappush(heap, (sa[i + 1] + sb[j], i + 1, j))
         return mask
 
-    def visits(self, x: np.ndarray, enough: int) -> np.ndarray:
-        a, b = distances(x[:, : self.cut], self.left), distances(x[:, self.cut :], self.right)
-        return np.array([self.traverse(a[i], b[i], enough) for i in range(len(x))])
-
+    def visits(self, x: np.ndarray, enough: int) -> Iterator[np.ndarray]:
+        """The cells of each row of ``x`` that have entries, as a mask."""
+        a, b, some = distances(x[:, : self.cut], self.left), distances(x[:, self.cut :], self.right), self.entries > 0
+        return (self.traverse(a[i], b[i], enough) & some for i in range(len(x)))
 
     def fit_share(self, x: np.ndarray, k: int, recall: float = RECALL, trials: int = TRIALS) -> None:
         """Sets ``share`` to the least share of the unit rows ``x`` in a query's cells that holds ``recall`` of its ``k`` nearest."""
@@ -131,9 +146,21 @@ def runs(counts: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
 def deal(df: DataFrame, counts: np.ndarray, most: int, name: str) -> tuple[DataFrame, np.ndarray, np.ndarray]:
     """``df`` with its part, a column ``name``, after its cell and, in large cells, a hash of the row; and the runs of cells."""
     first, parts = runs(counts, most)
-    cells = df.sparkSession.createDataFrame([(c, int(first[c]), int(parts[c])) for c in np.flatnonzero(counts).tolist()], "cell int, __first bigint, __parts bigint")
-    found = df.join(F.broadcast(cells), "cell").withColumn(name, F.col("__first") + F.pmod(F.xxhash64("vec_id", "vector"), F.col("__parts")))
-    return found.drop("__first", "__parts"), first, parts
+    at = np.flatnonzero(counts)
+    cells = df.sparkSession.createDataFrame(pa.table([pa.array(at, pa.int32()), pa.array(first[at]), pa.array(parts[at])], names=["cell", "first_part", "n_parts"]))
+    found = df.join(F.broadcast(cells), "cell").withColumn(name, F.col("first_part") + F.pmod(F.xxhash64("vec_id", "vector"), F.col("n_parts")))
+    return found.drop("first_part", "n_parts"), first, parts
+
+
+def marks_by_group(mask: np.ndarray, first: np.ndarray, parts: np.ndarray, lows: dict[int, int], highs: dict[int, int]) -> list[dict]:
+    """(grp, lo, cells) of each group with a marked cell: packed marks of the group's cells, from its first cell ``lo`` on."""
+    out = []
+    at = np.flatnonzero(mask)
+    for group in np.unique(first[at]).tolist():
+        lo, hi = lows[group], highs[group]
+        bits = np.packbits(mask[lo:hi]).tobytes()
+        out += [{"grp": group + i, "lo": lo, "cells": bits} for i in range(int(parts[lo]))]
+    return out
 
 
 def rows_of(column: pa.Array | pa.ChunkedArray) -> np.ndarray:
@@ -144,6 +171,11 @@ def rows_of(column: pa.Array | pa.ChunkedArray) -> np.ndarray:
     return column.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(n, -1) if n else np.zeros((0, 1))
 
 
+def in_order(x: np.ndarray) -> np.ndarray:
+    """Sums over the last axis, component by component, as any engine adds that takes them in order."""
+    return np.cumsum(x, axis=-1)[..., -1]
+
+
 def best_of(queries: np.ndarray, query_ids: np.ndarray, vectors: np.ndarray, ids: np.ndarray, allowed: np.ndarray, k: int) -> list[tuple[int, int, float]]:
     """(query id, id, cosine) of the ``k`` best allowed entries of each query; the cosine is computed row by row."""
     rough, out = unit(queries) @ unit(vectors).T, []
@@ -156,16 +188,17 @@ def best_of(queries: np.ndarray, query_ids: np.ndarray, vectors: np.ndarray, ids
             near = score >= np.partition(score, -k)[-k] - 1e-9  # ties and rounding stay in
             ok = ok[near]
         own, v = queries[i], vectors[ok]
-        exact = (v * own).sum(axis=1) / (np.sqrt((v * v).sum(axis=1)) * np.sqrt((own * own).sum()))
+        exact = in_order(v * own) / np.sqrt(in_order(v * v) * in_order(own * own))
         for j in np.lexsort((ids[ok], -exact))[:k]:
             out.append((int(q), int(ids[ok[j]]), float(exact[j])))
     return out
 
 
-def build(vectors: DataFrame, k: int = 5, centroids: int = CENTROIDS, sample_rows: int = SAMPLE_ROWS) -> tuple[DataFrame, MultiIndex]:
+def build(vectors: DataFrame, k: int = 5, centroids: int | None = None, sample_rows: int = SAMPLE_ROWS) -> tuple[DataFrame, MultiIndex]:
     """Entries (vec_id, vector, asks, cell) and the index; vectors: (vec_id, vector, asks), all usable."""
     total = vectors.count()
-    bits = 1 << 20
+    centroids = centroids or centroids_for(total)
+    bits, sample_rows = 1 << 20, max(sample_rows, SAMPLE_EACH * centroids)
     sample = vectors.where(F.pmod(F.xxhash64("vec_id", F.lit(5)), F.lit(bits)) < max(1, min(bits, int(bits * sample_rows / max(1, total))))).select("vector").toArrow()
     x = rows_of(sample["vector"])
     if len(x) < 2:
@@ -212,32 +245,38 @@ def search(table: DataFrame, queries: Column, k: int = 5, share: float | None =
         return empty
     entries, index = build(rows.where(F.size("vector") == first["n"]), k)
     enough = max(least, int((index.share if share is None else share) * index.entries.sum()))
-    asked = entries.where("asks").select("vec_id", "vector", "cell").distinct()
-    dealt, at, parts = deal(entries.select("vec_id", "vector", "cell"), index.entries, GROUP_ROWS, "grp")
-    blocked, *_ = deal(asked, cell_counts(asked, index), BLOCK_ROWS, "block")
-    shared = spark.sparkContext.broadcast((index, at, parts))
+    asked = entries.where("asks").select("vec_id", "vector").distinct()
+    dealt, first, parts = deal(entries.select("vec_id", "vector", "cell"), index.entries, GROUP_ROWS, "grp")
+    lows, highs = {}, {}
+    for cell in np.flatnonzero(index.entries).tolist():
+        lows.setdefault(int(first[cell]), cell)
+        highs[int(first[cell])] = cell + 1
+    shared = spark.sparkContext.broadcast((index, first, parts, lows, highs))
     kind = entries.schema["vector"].dataType.simpleString()
 
     def make():
-        own, at, parts = shared.value
+        own, *groups = shared.value
+        visit = pa.list_(pa.struct([("grp", pa.int64()), ("lo", pa.int32()), ("cells", pa.binary())]))
 
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
-            masks = own.visits(unit(rows_of(batch.column(1))), enough) if batch.num_rows else []
-            packed = [np.packbits(m).tobytes() for m in masks]
-            groups = [sorted({int(at[c]) + i for c in np.flatnonzero(m & (own.entries > 0)) for i in range(parts[c])}) for m in masks]
-            return pa.RecordBatch.from_arrays([*batch.columns, pa.array(packed, pa.binary()), pa.array(groups, pa.list_(pa.int64()))], names=["vec_id", "vector", "block", "cells", "groups"])
+            made = [marks_by_group(m, *groups) for m in own.visits(unit(rows_of(batch.column(1))), enough)] if batch.num_rows else []
+            return pa.RecordBatch.from_arrays([*batch.columns, pa.array(made, visit)], names=["vec_id", "vector", "visits"])
 
         return step
 
-    visits = arrow_map(blocked.select("vec_id", "vector", "block"), f"vec_id bigint, vector {kind}, block bigint, cells binary, groups array<bigint>", make)
-    right = checkpoint(visits.select(F.explode("groups").alias("grp"), "block", "vec_id", "vector", "cells"))
-    wanted = right.select(F.col("grp").alias("asked_grp"), F.col("block").alias("asked_block")).distinct()
-    left = dealt.join(wanted, F.col("grp") == F.col("asked_grp")).select("grp", F.col("asked_block").alias("block"), "vec_id", "vector", "cell")
+    # queries near each other ask for the same groups; dealt evenly, since a traversal costs far more than its row
+    spread = asked.select("vec_id", "vector").repartition(spark.sparkContext.defaultParallelism, "vec_id", "vector")
+    visits = checkpoint(arrow_map(spread, f"vec_id bigint, vector {kind}, visits array<struct<grp:bigint,lo:int,cells:binary>>", make))
+    asks = visits.select("vec_id", "vector", F.explode("visits").alias("v")).select("v.grp", "vec_id", "vector", "v.lo", "v.cells")
+    # at most a row for each group of GROUP_ROWS entries
+    blocks = F.broadcast(asks.groupBy("grp").agg(F.ceil(F.count("*") / BLOCK_ROWS).alias("blocks")))
+    right = asks.join(blocks, "grp").withColumn("block", F.pmod(F.xxhash64("vec_id", "vector"), F.col("blocks"))).drop("blocks")
+    left = dealt.join(blocks, "grp").select("grp", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).alias("block"), "vec_id", "vector", "cell")
 
     def meet(entry: pa.Table, query: pa.Table) -> pa.Table:
         found = []
         if entry.num_rows and query.num_rows:
-            v, ids, cells = rows_of(entry["vector"]), entry["vec_id"].to_numpy(), entry["cell"].to_numpy()
+            v, ids, cells = rows_of(entry["vector"]), entry["vec_id"].to_numpy(), entry["cell"].to_numpy() - query["lo"][0].as_py()
             q, qids, masks = rows_of(query["vector"]), query["vec_id"].to_numpy(), query["cells"].to_pylist()
             for at in range(0, len(q), 128):
                 allowed = np.unpackbits(np.frombuffer(b"".join(masks[at : at + 128]), np.uint8).reshape(-1, len(masks[0])), axis=1)[:, cells].astype(bool)
@@ -245,9 +284,9 @@ def search(table: DataFrame, queries: Column, k: int = 5, share: float | None =
         return pa.table([pa.array([f[0] for f in found], pa.int64()), pa.array([f[1] for f in found], pa.int64()), pa.array([f[2] for f in found], pa.float64())], names=["query_id", "vec_id", "score"])
 
     met = left.groupBy("grp", "block").cogroup(right.groupBy("grp", "block")).applyInArrow(meet, "query_id bigint, vec_id bigint, score double")
-    # per query at most k rows of each group: bounded lists, cut again after the shuffle
-    best = met.groupBy("query_id").agg(F.slice(F.sort_array(F.collect_list(F.struct((-F.col("score")).alias("far"), "vec_id", "score"))), 1, k).alias("b"))
-    return best.select("query_id", F.posexplode("b").alias("at", "x")).select("query_id", (F.col("at") + 1).alias("rank"), F.col("x.vec_id").alias("vec_id"), F.col("x.score").alias("score"))
+    # a rank with a bound is cut in each task before the shuffle, too
+    best = met.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))).where(F.col("rank") <= k)
+    return best.select("query_id", "rank", "vec_id", "score")
 
 
 def brute_force(ids: np.ndarray, x: np.ndarray, query: np.ndarray, k: int = 5) -> list[tuple[int, int, float]]:
