@@ -1,13 +1,16 @@
 """Legacy web archives: ARC records of versions 1 and 2 converted to WARC, written as archives and read back.
 
 The converter parses the version-specific header line and takes exactly the declared length, then synthesises the WARC
-record id, timestamp, type and digests. Equal payloads of at least ``least_bytes`` are stored once, by the row with the
-smallest page id; the others become revisit records.
-
-Archives are text files of Spark's own writer (a record and the two line ends after it), gzip-compressed, in the shared
-folder, so that a lost executor repeats its task and nothing lies on a machine's own disk. Rows are sized into files by
-bytes. Defined results: a null html is the empty payload, a null url a ``urn:page:`` name; repeated rows each come out, those
-with the smallest page id all as responses; rows with a null page_id never stand for others; other columns are ignored.
+record id, timestamp, type and digests: a version block becomes a warcinfo record, a block with an HTTP header a response,
+any other a resource. ``convert_archives`` converts a folder of ARC files, plain or gzip-compressed, of both versions, a
+file in one task. For a table of pages, ARC files of a batch each are made and converted; equal payloads of at least
+``least_bytes`` are stored once, by the row with the smallest page id, and the others become revisit records.
+
+Archives are text files of Spark's own writer (a record and the two line ends after it), gzip-compressed as a whole, in the
+shared folder, so that a lost executor repeats its task and nothing lies on a machine's own disk. Rows are sized into files
+by bytes. Defined results: a null html is the empty payload, a null url a ``urn:page:`` name; repeated rows each come out,
+those with the smallest page id all as responses; rows with a null page_id never stand for others; texts of any length are
+kept whole; an empty table gives no rows; other columns are ignored, a clashing name included.
 """
 
 from __future__ import annotations
@@ -23,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathgraph.llm.common import arrow_map, fresh_path
+from pathgraph.llm.common import STEP_BYTES, arrow_map, fresh_path
 
 LEAST_BYTES, FILE_BYTES = 100, 24 << 20
 #: Header fields of the two ARC versions; fixed by the format.
@@ -51,11 +54,11 @@ def arc_file_header(version: int, name: str = "pages.arc", date: str = "20200101
 
 def arc_record(version: int, url: str, date: str, block: bytes, offset: int = 0, name: str = "pages.arc") -> bytes:
     extra = "" if version == 1 else f" 200 - - {offset} {name}"
-    return f"{re.sub(r'\s', lambda m: f'%{ord(m[0]):02X}', url)} 0.0.0.0 {date} text/html{extra} {len(block)}\n".encode() + block + b"\n"
+    return f"{safe_url(url)} 0.0.0.0 {date} text/html{extra} {len(block)}\n".encode() + block + b"\n"
 
 
-def read_arc(data: bytes) -> Iterator[ArcRecord]:
-    """Records of an ARC file, its version block left out; the version is what that block says."""
+def read_arc(data: bytes, whole: bool = False) -> Iterator[ArcRecord]:
+    """Records of an ARC file, its version block first or (unless ``whole``) left out; the version is what that block says."""
     at, version = 0, 0
     while at < len(data):
         if data[at : at + 1] == b"\n":
@@ -71,6 +74,10 @@ def read_arc(data: bytes) -> Iterator[ArcRecord]:
             if not parts[0].startswith("filedesc://"):
                 raise ValueError("no version block at the start")
             version = int(block.split(b" ", 1)[0])
+            if version not in ARC_FIELDS:
+                raise ValueError(f"no such version: {version}")
+            if whole:
+                yield ArcRecord(version, {"URL": parts[0], "IP-address": parts[1], "Archive-date": parts[2], "Content-type": parts[3]}, block)
         else:
             names = ARC_FIELDS[version]
             if len(parts) != len(names):
@@ -86,25 +93,44 @@ def split_http(block: bytes) -> tuple[bytes, bytes]:
     return b"", block
 
 
-def to_warc(arc: ArcRecord, refers_to: str | None = None) -> bytes:
-    """The WARC record equivalent to ``arc``, without the two line ends that follow it; a revisit keeps the HTTP header only."""
+def safe_url(url: str) -> str:
+    """A URL without white space, which separates the fields of a header line."""
+    return re.sub(r"\s", lambda m: f"%{ord(m[0]):02X}", url)
+
+
+def record_id(url: str, date: str, digest: str, own: str = "") -> str:
+    """A name that follows from what it names; ``own`` tells apart what is equal in the rest."""
+    return f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, ' '.join((url, date, digest, own)))}>"
+
+
+def warc_date(date: str) -> str:
+    date = date.ljust(14, "0")
+    return f"{date[:4]}-{date[4:6]}-{date[6:8]}T{date[8:10]}:{date[10:12]}:{date[12:14]}Z"
+
+
+def to_warc(arc: ArcRecord, refers_to: tuple[str, str] | None = None, own: str = "") -> bytes:
+    """The WARC record equivalent to ``arc``, without the two line ends that follow it.
+
+    refers_to: own mark and URL of the record with the same payload, of the same date; a revisit keeps the HTTP header only.
+    """
     head, payload = split_http(arc.block)
-    date = arc.fields["Archive-date"].ljust(14, "0")
-    block = arc.block if refers_to is None else head
-    lines = [
-        "WARC/1.1",
-        f"WARC-Type: {'response' if refers_to is None else 'revisit'}",
-        f"WARC-Record-ID: <urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, arc.fields['URL'] + date + hashlib.sha256(arc.block).hexdigest())}>",
-        f"WARC-Date: {date[:4]}-{date[4:6]}-{date[6:8]}T{date[8:10]}:{date[10:12]}:{date[12:14]}Z",
-        f"WARC-Target-URI: {arc.fields['URL']}",
-        f"WARC-IP-Address: {arc.fields['IP-address']}",
-        f"WARC-Payload-Digest: sha256:{hashlib.sha256(payload).hexdigest()}",
-        f"WARC-Block-Digest: sha256:{hashlib.sha256(block).hexdigest()}",
-    ]
-    if refers_to is not None:
-        lines += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"X-Refers-To-Page: {refers_to}"]
-    lines += [f"Content-Type: {'application/http; msgtype=response' if head else arc.fields['Content-type']}", f"Content-Length: {len(block)}"]
-    return "\r\n".join(lines).encode() + b"\r\n\r\n" + block
+    date, url = arc.fields["Archive-date"], arc.fields["URL"]
+    digest = hashlib.sha256(payload).hexdigest()
+    kind = "warcinfo" if url.startswith("filedesc://") else "revisit" if refers_to is not None else "response" if head else "resource"
+    block = head if kind == "revisit" else arc.block
+    lines = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: {record_id(url, date, digest, own)}", f"WARC-Date: {warc_date(date)}"]
+    if kind == "warcinfo":
+        block = f"software: pathgraph\r\nformat: WARC File Format 1.1\r\nisPartOf: {url}\r\ndescription: converted from ARC version {arc.version}\r\n".encode()
+        lines.append(f"WARC-Filename: {url.removeprefix('filedesc://')}")
+    else:
+        lines += [f"WARC-Target-URI: {url}", f"WARC-IP-Address: {arc.fields['IP-address']}", f"WARC-Payload-Digest: sha256:{digest}"]
+    lines.append(f"WARC-Block-Digest: sha256:{hashlib.sha256(block).hexdigest()}")
+    if kind == "revisit":
+        mark, target = refers_to
+        lines += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"WARC-Refers-To: {record_id(safe_url(target), date, digest, mark)}"]
+        lines += [f"WARC-Refers-To-Target-URI: {safe_url(target)}", f"WARC-Refers-To-Date: {warc_date(date)}", f"X-Refers-To-Page: {mark}"]
+    content = "application/warc-fields" if kind == "warcinfo" else "application/http; msgtype=response" if head else arc.fields["Content-type"]
+    return "\r\n".join([*lines, f"Content-Type: {content}", f"Content-Length: {len(block)}"]).encode() + b"\r\n\r\n" + block
 
 
 def read_warc(chunks: Iterable[bytes]) -> Iterator[tuple[dict[str, str], bytes]]:
@@ -151,59 +177,93 @@ def _unzipped(data: bytes, step: int = 1 << 20) -> Iterator[bytes]:
         data = machine.unused_data
 
 
+def convert_archives(spark, path: str, out: str, file_records: int = 20_000) -> None:
+    """WARC files at ``out`` of the ARC files (*.arc, *.arc.gz) below ``path``; each file is read by one task, a record at a time."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for name, data in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                rows, held = [], 0
+                plain = b"".join(_unzipped(data)) if data[:2] == b"\x1f\x8b" else data
+                for i, arc in enumerate(read_arc(plain, whole=True)):
+                    rows.append(to_warc(arc, own=f"{name.rsplit('/', 1)[-1]} {i}"))
+                    held += len(rows[-1])
+                    if held > STEP_BYTES:
+                        yield pa.RecordBatch.from_arrays([pa.array(rows, pa.binary())], names=["value"])
+                        rows, held = [], 0
+                yield pa.RecordBatch.from_arrays([pa.array(rows, pa.binary())], names=["value"])
+
+    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.{arc,arc.gz}").load(path).select("path", "content")
+    write_warc(files.mapInArrow(run, "value binary"), out, file_records)
+
+
+def write_warc(records: DataFrame, path: str, file_records: int) -> None:
+    """Records (value: binary, any bytes) as gzip files of ``file_records`` at most."""
+    records.select(F.col("value").cast("string")).write.option("lineSep", "\r\n\r\n").option("compression", "gzip").option("maxRecordsPerFile", file_records).text(path)
+
+
 def first_holders(pages: DataFrame, least_bytes: int = LEAST_BYTES) -> DataFrame:
-    """(page_id, digest, refers_to) of the rows that become revisits. Only ids and digests are shuffled, reduced first."""
+    """(page_id, digest, refers_to, refers_url) of the rows that become revisits. Only ids, digests and URLs are shuffled, reduced first."""
     body = F.coalesce(F.col("html"), F.lit("")).cast("binary")
-    own = pages.where(F.col("page_id").isNotNull() & (F.length(body) >= least_bytes)).select("page_id", F.sha2(body, 256).alias("digest"))
-    own = own.groupBy("digest", "page_id").agg(F.lit(1).alias("one"))
-    heads = own.groupBy("digest").agg(F.min("page_id").alias("refers_to"), F.count("*").alias("n")).where("n > 1").select("digest", "refers_to")
-    return own.join(heads, "digest").where("page_id > refers_to").select("page_id", "digest", F.col("refers_to").cast("string").alias("refers_to"))
+    own = pages.where(F.col("page_id").isNotNull() & (F.length(body) >= least_bytes)).select("page_id", "url", F.sha2(body, 256).alias("digest"))
+    own = own.groupBy("digest", "page_id").agg(F.min("url").alias("url"))
+    heads = own.groupBy("digest").agg(F.min(F.struct("page_id", "url")).alias("head"), F.count("*").alias("n")).where("n > 1")
+    heads = heads.select("digest", F.col("head.page_id").alias("refers_to"), F.col("head.url").alias("refers_url"))
+    return own.drop("url").join(heads, "digest").where("page_id > refers_to").select("page_id", "digest", F.col("refers_to").cast("string"), "refers_url")
 
 
 def write_archives(pages: DataFrame, path: str, least_bytes: int = LEAST_BYTES, file_bytes: int = FILE_BYTES, date: str = "20200101000000") -> None:
-    """One WARC record per row of ``pages`` (page_id, url, html), by way of an ARC file per batch and the converter."""
+    """One WARC record per row of ``pages`` (page_id, url, html), by way of an ARC file of each version per batch and the converter."""
     size, count = pages.agg(F.coalesce(F.sum(F.length(F.coalesce("html", F.lit(""))) + 1000), F.lit(0)), F.count("*")).first()
     revisits = first_holders(pages, least_bytes)
     body = F.coalesce(F.col("html"), F.lit(""))
     own = pages.select("page_id", "url", body.alias("html"), F.sha2(body.cast("binary"), 256).alias("digest"))
-    rows = own.join(revisits, ["page_id", "digest"], "left").select(F.col("page_id").cast("string").alias("page"), "url", "html", "refers_to")
+    rows = own.join(revisits, ["page_id", "digest"], "left").select(F.col("page_id").cast("string").alias("page"), "url", "html", "refers_to", "refers_url")
 
     def make():
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
-            out = []
-            for i, (page, url, html, refers) in enumerate(zip(*(c.to_pylist() for c in batch.columns), strict=True)):
-                payload = html.encode()
-                head = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n" + (f"X-Page: {page}\r\n" if page is not None else "") + "\r\n"
-                version = 1 + i % 2
-                arc = arc_file_header(version) + arc_record(version, url or f"urn:page:{page}", date, head.encode() + payload)
-                out += [to_warc(r, refers).decode() for r in read_arc(arc)]
-            return pa.RecordBatch.from_arrays([pa.array(out, pa.string())], names=["value"])
+            out, rows = [], list(zip(*(c.to_pylist() for c in batch.columns), strict=True))
+            for version in (1, 2):
+                some = rows[version - 1 :: 2]
+                arc = [arc_file_header(version)]
+                for page, url, html, *_ in some:
+                    payload = html.encode()
+                    head = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n" + (f"X-Page: {page}\r\n" if page is not None else "") + "\r\n"
+                    arc.append(arc_record(version, url or f"urn:page:{page}", date, head.encode() + payload))
+                info, *records = read_arc(b"".join(arc), whole=True)
+                if some:
+                    out.append(to_warc(info, own=str(some[0][0])))
+                out += [to_warc(r, None if to is None else (to, to_url or f"urn:page:{to}"), str(page)) for r, (page, _, _, to, to_url) in zip(records, some, strict=True)]
+            return pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], names=["value"])
 
         return step
 
-    made = arrow_map(rows, "value string", make)
-    per_file = max(1, int(file_bytes // max(1, size / max(1, count))))
-    made.write.option("lineSep", "\r\n\r\n").option("compression", "gzip").option("maxRecordsPerFile", per_file).text(path)
+    write_warc(arrow_map(rows, "value binary", make), path, max(1, int(file_bytes // max(1, size / max(1, count)))))
 
 
 def read_archives(spark, path: str) -> DataFrame:
-    """(page, payload_bytes, payload_digest, record_type, refers_to) of each record below ``path``; digests are checked."""
+    """(page, record_id, target, payload_bytes, payload_digest, record_type, refers_to, refers_id) of each record below ``path`` but warcinfo; digests are checked."""
+    names = ["page", "record_id", "target", "payload_bytes", "payload_digest", "record_type", "refers_to", "refers_id"]
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for data in batch.column(0):
                 rows = []
                 for headers, block in read_warc(_unzipped(data.as_py())):
+                    if (kind := headers["WARC-Type"]) == "warcinfo":
+                        continue
                     head, payload = split_http(block)
-                    kind, digest = headers["WARC-Type"], headers["WARC-Payload-Digest"].removeprefix("sha256:")
-                    if kind == "response" and hashlib.sha256(payload).hexdigest() != digest:
+                    digest = headers["WARC-Payload-Digest"].removeprefix("sha256:")
+                    http = dict(x.split(": ", 1) for x in head.decode("latin-1").split("\r\n")[1:] if ": " in x)
+                    if kind != "revisit" and hashlib.sha256(payload).hexdigest() != digest:
                         raise ValueError(f"digest of {headers['WARC-Record-ID']}")
-                    http = dict(x.split(": ", 1) for x in head.decode().split("\r\n")[1:] if x)
-                    rows.append((http.get("X-Page"), int(http["Content-Length"]), digest, kind, headers.get("X-Refers-To-Page")))
-                yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.int64() if k == 1 else pa.string()) for k in range(5)], names=["page", "payload_bytes", "payload_digest", "record_type", "refers_to"])
+                    # a revisit's payload is elsewhere; its HTTP header tells the size
+                    size = int(http["Content-Length"]) if kind == "revisit" else len(payload)
+                    rows.append((http.get("X-Page"), headers["WARC-Record-ID"], headers["WARC-Target-URI"], size, digest, kind, headers.get("X-Refers-To-Page"), headers.get("WARC-Refers-To")))
+                yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.int64() if n == "payload_bytes" else pa.string()) for k, n in enumerate(names)], names=names)
 
     files = spark.read.format("binaryFile").option("pathGlobFilter", "*.gz").load(path).select("content")
-    return files.mapInArrow(run, "page string, payload_bytes bigint, payload_digest string, record_type string, refers_to string")
+    return files.mapInArrow(run, ", ".join(f"{n} {'bigint' if n == 'payload_bytes' else 'string'}" for n in names))
 
 
 def archive_round_trip(pages: DataFrame, path: str | None = None) -> DataFrame:

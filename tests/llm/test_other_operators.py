@@ -75,10 +75,10 @@ def test_arc_versions_and_lengths():
         data = arc_to_warc.arc_file_header(version) + arc_to_warc.arc_record(version, "http://a b", "20200101000000", b"HTTP/1.1 200 OK\r\n\r\nx\n\ny") + arc_to_warc.arc_record(version, "u", "2019", b"raw")
         one, two = arc_to_warc.read_arc(data)
         assert one.version == version and one.fields["URL"] == "http://a%20b" and one.block.endswith(b"x\n\ny") and two.block == b"raw"
-        warc = arc_to_warc.to_warc(one) + b"\r\n\r\n" + arc_to_warc.to_warc(one, "7") + b"\r\n\r\n" + arc_to_warc.to_warc(two) + b"\r\n\r\n"
+        warc = arc_to_warc.to_warc(one) + b"\r\n\r\n" + arc_to_warc.to_warc(one, ("7", "http://c d")) + b"\r\n\r\n" + arc_to_warc.to_warc(two) + b"\r\n\r\n"
         for size in (1, 7, 10_000):
             got = list(arc_to_warc.read_warc(warc[i : i + size] for i in range(0, len(warc), size)))
-            assert [h["WARC-Type"] for h, _ in got] == ["response", "revisit", "response"]
+            assert [h["WARC-Type"] for h, _ in got] == ["response", "revisit", "resource"]
             assert got[0][1] == one.block and got[1][1] == b"HTTP/1.1 200 OK\r\n\r\n" and got[2][0]["WARC-Date"].startswith("2019-00")
     with pytest.raises(ValueError):
         list(arc_to_warc.read_arc(arc_to_warc.arc_file_header(1) + b"u 0 2020 t 99\nshort"))
@@ -153,3 +153,32 @@ def test_pipeline_on_odd_tables(spark, tmp_path):
     # unlabelled: nothing is rejected; both texts under id 1 stay, the copy 2 goes, and of the empty texts the first
     assert sorted(str(r.doc_id) for r in out) == ["1", "1", "7", "None"] and all((r.n_tokens == 0) == (r.doc_id == 7) for r in out)
     assert corpus_pipeline.run(spark, f"{tmp_path}/none").count() == 0
+
+
+def test_folder_of_arc_files(spark, tmp_path):
+    """Plain and gzip files (one member a record), both versions, several records, bytes of no encoding."""
+    import gzip
+
+    blocks = [b"HTTP/1.1 200 OK\r\nA: b\r\n\r\n\xff\xfe\r\n\r\nWARC/1.1\r\n", b"no header \x00\xff", b"HTTP/1.0 404 No\r\n\r\n"]
+    for version, packed in ((1, False), (2, True)):
+        parts = [arc_to_warc.arc_file_header(version), *(arc_to_warc.arc_record(version, f"http://x/{version}/{i}", "20010203040506", b) for i, b in enumerate(blocks))]
+        (tmp_path / f"v{version}.arc{'.gz' if packed else ''}").write_bytes(b"".join(map(gzip.compress, parts)) if packed else b"".join(parts))
+    out = f"file://{tmp_path}/warc"
+    arc_to_warc.convert_archives(spark, f"file://{tmp_path}", out)
+    rows = arc_to_warc.read_archives(spark, out).collect()
+    want = {(f"http://x/{v}/{i}", "resource" if i == 1 else "response", hashlib.sha256(arc_to_warc.split_http(b)[1]).hexdigest(), len(arc_to_warc.split_http(b)[1])) for v in (1, 2) for i, b in enumerate(blocks)}
+    assert {(r.target, r.record_type, r.payload_digest, r.payload_bytes) for r in rows} == want and len({r.record_id for r in rows}) == 6
+    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.gz").load(out).collect()
+    heads = [h for f in files for h, _ in arc_to_warc.read_warc(arc_to_warc._unzipped(bytes(f.content)))]
+    assert sorted(h["WARC-Type"] for h in heads) == ["resource"] * 2 + ["response"] * 4 + ["warcinfo"] * 2
+    assert {h["WARC-Date"] for h in heads if h["WARC-Type"] != "warcinfo"} == {"2001-02-03T04:05:06Z"}
+
+
+def test_revisits_name_their_response(spark, tmp_path):
+    rows = [(i, None if i == 2 else f"u {i}", "same " * 40, 1, "x") for i in (2, 5, 9)] + [(4, "w", "long " * 400_000, 1, "x")]
+    path = f"file://{tmp_path}/own"
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, html string, digest int, refers_to string")
+    arc_to_warc.write_archives(pages, path)
+    got = {r.page: r for r in arc_to_warc.read_archives(spark, path).collect()}
+    assert {p: r.refers_id for p, r in got.items()} == {"2": None, "4": None, "5": got["2"].record_id, "9": got["2"].record_id}
+    assert got["4"].payload_bytes == 2_000_000 and got["9"].payload_bytes == 200
