@@ -15,7 +15,7 @@ from pathgraph.functions.paths import interior, path_edges
 from pathgraph.model import EdgeTable, graph_union
 from pathgraph.operators import baselines, graphs, measures, paths
 from pathgraph.plans import edges as ways
-from pathgraph.plans import rules
+from pathgraph.plans import local, rules
 from pathgraph.plans.match import answer, answer_graph, answer_via_graph
 from pathgraph.plans.rewrite import drop_redundant, split_alternation
 from pathgraph.query import Expr, Pattern, PatternSet, Var, hop, identity_query, plus, var
@@ -223,7 +223,13 @@ entry("m95_shortest_rounds", SHORT)(lambda spark, sf: ways.reach(_plain(spark, s
 entry("m96_shortest_path", PLAIN + " SELECT s, t, array_to_string(min(path), '>') AS path FROM (SELECT *, min(len(path)) OVER (PARTITION BY s, t) AS n FROM runs) x WHERE len(path) = n GROUP BY s, t")(
     lambda spark, sf: paths.shortest(_plain(spark, sf), expr("<>+")).select("s", "t", F.array_join(F.col("path").cast("array<string>"), ">").alias("path"))
 )
-entry("w15_shortest_knn")(lambda spark, sf: paths.shortest(graph(spark, sf, "knn"), expr("_+"), 0).select("s", "t", "hops"))
+#: Vectors of zeros only, or with a component that isn't finite, take no part.
+_near = """WITH RECURSIVE v AS (SELECT vec_id, embedding::DOUBLE[] AS x FROM embeddings WHERE len(list_filter(embedding, lambda z: z IS NULL OR NOT isfinite(z))) = 0 AND len(list_filter(embedding, lambda z: z <> 0)) > 0),
+c AS (SELECT a.vec_id AS src, b.vec_id AS dst, round(list_cosine_similarity(a.x, b.x), 9) AS c FROM v a JOIN v b ON a.vec_id <> b.vec_id AND len(a.x) = len(b.x)),
+e AS (SELECT src, dst FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY c DESC, dst) AS rn FROM c) WHERE rn <= 2),
+h AS (SELECT dst AS t, 1 AS n FROM e WHERE src = 0 UNION SELECT e.dst, n + 1 FROM h JOIN e ON e.src = h.t WHERE n < (SELECT least(count(*), 100) FROM v))
+SELECT 0::BIGINT AS s, t, min(n) AS hops FROM h WHERE t <> 0 GROUP BY t"""
+entry("w15_shortest_knn", _near)(lambda spark, sf: paths.shortest(graph(spark, sf, "knn"), expr("_+"), 0).select("s", "t", "hops"))
 entry("m97_count_paths", PLAIN + " SELECT s, t, count(*) AS n_paths FROM runs GROUP BY s, t")(lambda spark, sf: paths.count_paths(_plain(spark, sf), expr("<>+")))
 entry("m98_list_paths", PLAIN + " SELECT array_to_string(path, '>') AS path FROM runs WHERE len(path) <= 4")(
     lambda spark, sf: paths.list_paths(_plain(spark, sf), expr("<>+"), most=3).select(F.array_join(F.col("nodes").cast("array<string>"), ">").alias("path"))
@@ -348,6 +354,13 @@ _ab = f"a AS ({RULES_NR}), b AS ({SIMPLE_NR})"
 entry("c1_exact", f"WITH {_ab} SELECT NOT EXISTS (FROM (FROM a EXCEPT FROM b)) AND NOT EXISTS (FROM (FROM b EXCEPT FROM a)) AS exact")(lambda spark, sf: spark.createDataFrame([(measures.exact(*_both(spark, sf)),)], "exact boolean"))
 entry("c2_extra_pairs", f"WITH {_ab} SELECT s, t, 'extra' AS side FROM (FROM a EXCEPT FROM b) UNION ALL SELECT s, t, 'missing' FROM (FROM b EXCEPT FROM a)")(lambda spark, sf: rules.compare(parse(NR_TEXT), graph(spark, sf, "trade_top"), ["s", "t"]))
 entry("c2_precision", f"WITH {_ab}, n AS (SELECT (SELECT count(*) FROM a) AS n_answers, (SELECT count(*) FROM (FROM a EXCEPT FROM b)) AS n_extra) SELECT *, CASE WHEN n_answers > 0 THEN round((n_answers - n_extra)::DOUBLE / n_answers, 6) ELSE 1.0 END AS precision FROM n")(lambda spark, sf: measures.extra(*_both(spark, sf)))
+# two hops of one label: walks that no simple path matches give the translated rules extra rows
+EVEN_TEXT = "match s -[('R' / 'R')+]-> t return s, t"
+_rr = on("trade_top", ", " + _nr2.format(w=" AND c.flag = 'R' AND a.src <> a.dst AND c.src <> c.dst AND a.src <> c.dst", v=" WHERE r.s <> b.t").replace("a.flag = 'N'", "a.flag = 'R'"))
+_eab = f"a AS ({_rr}), b AS ({ORACLES['w22_even_closure']})"
+entry("m72_translated_even", _rr)(lambda spark, sf: rules.evaluate(rules.to_program(parse(EVEN_TEXT), ("s", "t")), graph(spark, sf, "trade_top")).distinct())
+entry("c2_extra_pairs_even", f"WITH {_eab} SELECT s, t, 'extra' AS side FROM (FROM a EXCEPT FROM b) UNION ALL SELECT s, t, 'missing' FROM (FROM b EXCEPT FROM a)")(lambda spark, sf: rules.compare(parse(EVEN_TEXT), graph(spark, sf, "trade_top"), ["s", "t"]))
+entry("c2_precision_even", ORACLES["c2_precision"].replace(_ab, _eab))(lambda spark, sf: measures.extra(QUERIES["m72_translated_even"](spark, sf), ways.evaluate(graph(spark, sf, "trade_top"), expr("('R' / 'R')+"))))
 _ms = f"WITH t AS ({_contracted_sql}), a AS ({ORACLES['w10_triangles']}), n AS (SELECT (SELECT count(*) FROM t) AS n_truth, (SELECT count(*) FROM (FROM t EXCEPT FROM a)) AS n_missing) SELECT *, CASE WHEN n_truth > 0 THEN round((n_truth - n_missing)::DOUBLE / n_truth, 6) ELSE 1.0 END AS recall FROM n"
 entry("c3_missing_rows", _ms)(lambda spark, sf: measures.missing(QUERIES["w10_triangles"](spark, sf), QUERIES["b7_conjunctive"](spark, sf)))
 entry("c4_contractions", "SELECT * FROM (VALUES (1, 1, 2), (2, 2, 4), (3, 5, 8), (4, 15, 16), (5, 52, 32), (6, 203, 64), (7, 877, 128)) AS v(n, partitions, power)")(
@@ -424,13 +437,18 @@ entry("o_overlapping_legs", on("timed", ", l AS (SELECT DISTINCT a, dep, b, arr
 
 
 def next_departure(spark: SparkSession, sf: str) -> DataFrame:
-    """As-of join: the first departure from a leg's head at or after its arrival. One ordered window, no pairs."""
+    """As-of join: the first departure from a leg's head at or after its arrival. Ordered windows, no pairs."""
     legs = query(spark, sf, SQL["timed"][1]).select("a", "dep", "b", "arr").distinct()
     both = legs.select(F.col("b").alias("place"), F.col("arr").alias("at"), F.lit(None).cast("timestamp_ntz").alias("dep"), F.struct("a", "dep", "b", "arr").alias("leg")).unionByName(
         legs.select(F.col("a").alias("place"), F.col("dep").alias("at"), "dep", F.lit(None).cast(legs.select(F.struct("a", "dep", "b", "arr").alias("x")).schema["x"].dataType).alias("leg"))
     )
-    w = Window.partitionBy("place").orderBy("at").rangeBetween(Window.currentRow, Window.unboundedFollowing)
-    return both.withColumn("nxt", F.min("dep").over(w)).where("leg IS NOT NULL").select("leg.a", "leg.dep", "leg.b", "leg.arr", "nxt")
+    # within a place's month first, so that a place with many legs has many tasks; else the first departure of a later month
+    both = both.withColumn("month", F.date_trunc("month", "at"))
+    w = Window.partitionBy("place", "month").orderBy("at").rangeBetween(Window.currentRow, Window.unboundedFollowing)
+    later = Window.partitionBy("place").orderBy("month").rowsBetween(1, Window.unboundedFollowing)
+    months = both.groupBy("place", "month").agg(F.min("dep").alias("least")).select("place", "month", F.min("least").over(later).alias("later"))
+    found = both.withColumn("own", F.min("dep").over(w)).where("leg IS NOT NULL").join(months, ["place", "month"])
+    return found.select("leg.a", "leg.dep", "leg.b", "leg.arr", F.coalesce("own", "later").alias("nxt"))
 
 
 entry("o_next_departure", on("timed", ", l AS (SELECT DISTINCT a, dep, b, arr FROM timed) SELECT x.*, (SELECT min(dep) FROM l y WHERE y.a = x.b AND y.dep >= x.arr) AS nxt FROM l x"))(next_departure)
@@ -547,3 +565,22 @@ whole("b1_bounded_depth3", on("trade_full", ", e AS (SELECT src, dst FROM trade_
 # no SQL: it would list every simple path
 for _name in ("w05_alt_closure", "w09_simple_pairs", "w22_even_closure", "m27_reverse", "m45_certify", "m45_local", "m96_shortest_path", "o_reach_estimate"):
     whole(_name)
+
+# ---- the same rows by the form for graphs of any size: nothing is broadcast, searched in a task or listed on the driver
+
+
+def in_rounds(name: str) -> None:
+    """Registers ``name`` with the search against a broadcast graph turned off."""
+
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        with local.at_most(-1):
+            return QUERIES[name](spark, sf)
+
+    entry(f"{name}_rounds", ORACLES[name])(run)
+
+
+for _name in (
+    "w02_round_trip w05_alt_closure w06_two_closures w06_nav_closure w09_simple_pairs w14_same_user w15_shortest w17_tuple_labels w19_redundant w22_even_closure w22_even_trail w23_seeded_basket "
+    "m47_bound_label m50_loops_cycle m62_answer_graph m66_parallel_distinct m97_count_paths m98_list_paths m99_path_aggregate b5_path_info b8_visited_list b9_disjoint_union w06_two_closures_full w16_plain_closure_full"
+).split():
+    in_rounds(_name)

@@ -8,9 +8,11 @@ from pyspark.sql import DataFrame
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """``df`` checkpointed in the shared folder of the session (a temporary one only where none is set)."""
+    """``df`` checkpointed in the shared folder of the session (a temporary one only where a session on one machine sets none)."""
     spark = df.sparkSession
     if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
         known = spark.conf.get("spark.checkpoint.dir", None)
+        if not known and not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         spark.sparkContext.setCheckpointDir(known or f"file://{tempfile.mkdtemp(prefix='pathgraph-')}")
     return df.checkpoint(eager=True)

@@ -8,13 +8,13 @@ from pyspark.sql import functions as F
 from pathgraph.automaton import compile_expr, is_shortcut_closed
 from pathgraph.model import EdgeTable
 from pathgraph.plans import local
-from pathgraph.plans.edges import distinct_steps, narrowed, reach, relevant
+from pathgraph.plans.edges import distinct_steps, listed, narrowed, reach, relevant
 from pathgraph.query import Expr, variables
 
 
 def list_paths(g: EdgeTable, e: Expr, source=None, most: int | None = None) -> DataFrame:
     """(s, t, e_..., nodes, edges): every simple path, parallel edges told apart."""
-    return local.paths(distinct_steps(g), compile_expr(e), sorted(variables(e)), source, most)
+    return listed(distinct_steps(g), compile_expr(e), sorted(variables(e)), source, most)
 
 
 def count_paths(g: EdgeTable, e: Expr, source=None) -> DataFrame:
@@ -43,5 +43,5 @@ def shortest(g: EdgeTable, e: Expr, source=None) -> DataFrame:
 def path_aggregate(g: EdgeTable, e: Expr, per_path, how, alias: str, source=None, most: int | None = None) -> DataFrame:
     """(s, t, e_..., alias): ``how`` over all simple paths of ``per_path``, a column over ``nodes`` and ``labels``."""
     names = sorted(variables(e))
-    rows = local.labelled_paths(g.where("src <> dst"), compile_expr(e), names, source, most)
+    rows = listed(distinct_steps(g), compile_expr(e), names, source, most, labels=True)
     return rows.groupBy("s", "t", *(f"e_{v}" for v in names)).agg(how(per_path).alias(alias))

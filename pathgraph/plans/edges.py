@@ -1,12 +1,14 @@
 """Matching one path expression: the relation (s, t, e_<variable>...) of ends and bindings.
 
 Ways to evaluate: a chain of joins (no closure), semi-naive rounds over DataFrames (any size), certification by walks
-with enumeration only of what is left, doubling, and a search per source against a broadcast graph where the relevant
-edges are few (counted first).
+with enumeration only of what is left, doubling, and, as a physical choice like that of a broadcast join, a search per
+source against a broadcast graph where the relevant edges are few (counted first). All give the same rows, and the same
+budget of partial paths of a source holds on both sides; ``local.at_most(-1)`` turns the search off.
 """
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
@@ -19,7 +21,7 @@ from pathgraph.model import EdgeTable
 from pathgraph.plans import local
 from pathgraph.query import Alt, Const, Expr, Hop, Opt, Plus, Seq, Var, hops, variables
 
-MAX_ROUNDS = 1_000
+MAX_ROUNDS, MERGE = 1_000, 8
 
 
 def fixed(hop: Hop, names: tuple[str, ...]) -> Column:
@@ -119,9 +121,9 @@ def label_type(g: EdgeTable, names, v: str, words):
 # ---- rounds over DataFrames
 
 
-def step_table(g: EdgeTable, a: Automaton, names: list[str]) -> DataFrame:
-    """Edges of the product with the automaton: (src, p, dst, q, x_<variable>...); one filtered scan for each hop."""
-    entries = a.entries()
+def step_table(g: EdgeTable, a: Automaton, names: list[str], extra: dict[str, Column] | None = None) -> DataFrame:
+    """Edges of the product with the automaton: (src, p, dst, q, x_<variable>..., extra...); one filtered scan for each hop."""
+    entries, extra = a.entries(), extra or {}
     by_hop: dict[Hop, list[tuple[int, int]]] = {}
     for q, letter in enumerate(a.letters, 1):
         by_hop.setdefault(letter, []).extend((p, q) for p in entries[q])
@@ -132,7 +134,7 @@ def step_table(g: EdgeTable, a: Automaton, names: list[str]) -> DataFrame:
         b = bound(h, g.names)
         pairs = F.array(*(F.struct(F.lit(p).alias("p"), F.lit(q).alias("q")) for p, q in moves))
         cols = [(F.col(b[v]) if v in b else F.lit(None).cast(label_type(g, names, v, [a.letters]))).alias(f"x_{v}") for v in names]
-        out.append(g.df.where(fixed(h, g.names) & (F.col("src") != F.col("dst"))).select("src", "dst", *cols, F.explode(pairs).alias("m")).select("src", "m.p", "dst", "m.q", *(f"x_{v}" for v in names)))
+        out.append(g.df.where(fixed(h, g.names) & (F.col("src") != F.col("dst"))).select("src", "dst", *cols, *(c.alias(n) for n, c in extra.items()), F.explode(pairs).alias("m")).select("src", "m.p", "dst", "m.q", *(f"x_{v}" for v in names), *extra))
     return reduce(DataFrame.unionByName, out)
 
 
@@ -148,15 +150,35 @@ def _same(a: DataFrame, b: DataFrame, keys: list[str]) -> Column:
     return reduce(lambda x, y: x & y, (a[k].eqNullSafe(b[k]) for k in keys))
 
 
-def _start(steps: DataFrame, names: list[str], source) -> DataFrame:
-    first = steps.where("p = 0") if source is None else steps.where((F.col("p") == 0) & F.col("src").isin(source if isinstance(source, list) else [F.lit(source)]))
-    return first.select(F.col("src").alias("s"), F.col("dst").alias("node"), F.col("q").alias("state"), *(F.col(f"x_{v}").alias(f"e_{v}") for v in names), F.array("src", "dst").alias("path"))
+def _start(steps: DataFrame, names: list[str], source, *more: Column) -> DataFrame:
+    first = steps.where("p = 0")
+    if isinstance(source, DataFrame):
+        first = first.join(source.select(F.col("s").alias("src")), "src", "left_semi")
+    elif source is not None:
+        first = first.where(F.col("src").isin(source if isinstance(source, list) else [F.lit(source)]))
+    return first.select(F.col("src").alias("s"), F.col("dst").alias("node"), F.col("q").alias("state"), *(F.col(f"x_{v}").alias(f"e_{v}") for v in names), F.array("src", "dst").alias("path"), *more)
+
+
+class Budget:
+    """Counts partial paths of the busiest source, round by round; raises beyond the bound that a local search has."""
+
+    def __init__(self):
+        self.spent = 0
+
+    def is_spent(self, front: DataFrame) -> bool:
+        """Whether nothing is left to extend."""
+        most = front.groupBy("s").count().agg(F.max("count")).first()[0]
+        self.spent += most or 0
+        if self.spent > local.MAX_STEPS:
+            raise RuntimeError(f"more than {local.MAX_STEPS} partial paths from one source")
+        return most is None
 
 
 def reach(g: EdgeTable, a: Automaton, names: list[str], source=None, max_rounds: int = MAX_ROUNDS) -> DataFrame:
     """All ends of walks, with one shortest witness each: semi-naive rounds, newness by a null-safe anti join.
 
-    Rows (s, t, e_..., path), from one source, a list of them, or all. Polynomial: at most states x nodes rows per source and binding.
+    Rows (s, t, e_..., path), from one source, a list or a table (s) of them, or all. Polynomial: at most states x nodes
+    rows per source and binding. What is visited is merged every MERGE rounds, so that a round reads few tables.
     """
     steps = cut(step_table(g, a, names))
     keys = ["s", "node", "state", *(f"e_{v}" for v in names)]
@@ -170,6 +192,8 @@ def reach(g: EdgeTable, a: Automaton, names: list[str], source=None, max_rounds:
         seen = reduce(DataFrame.unionByName, done).select(*keys)
         front = cut(new.join(seen, _same(new, seen, keys), "left_anti"))
         done.append(front)
+        if len(done) > MERGE:
+            done = [cut(reduce(DataFrame.unionByName, done))]
     else:
         raise RuntimeError(f"no fixpoint after {max_rounds} rounds")
     every = reduce(DataFrame.unionByName, done).where(F.col("state").isin(*a.final))
@@ -179,18 +203,19 @@ def reach(g: EdgeTable, a: Automaton, names: list[str], source=None, max_rounds:
 def simple_paths(g: EdgeTable, a: Automaton, names: list[str], source=None, pending: DataFrame | None = None, max_rounds: int = MAX_ROUNDS) -> DataFrame:
     """Ends of simple paths by enumeration with the visited nodes in each row: (s, t, e_..., path).
 
-    Partial paths with the same ends, state, bindings and visited *set* are one. ``pending`` (s, t) limits the sources.
+    Partial paths with the same ends, state, bindings and visited *set* are one. ``pending`` (s, t) limits the sources,
+    and the edges to those that lead to a pending target.
     """
-    steps = cut(step_table(g, a, names))
+    steps = cut(step_table(g if pending is None else leading(g, pending.select("t")), a, names))
     keys = ["s", "node", "state", *(f"e_{v}" for v in names)]
     one = lambda df: df.groupBy(*keys, F.array_sort("path").alias("visited")).agg(F.min("path").alias("path"))
     front = _start(steps, names, source)
     if pending is not None:
         front = front.join(pending.select("s").distinct(), "s", "left_semi")
-    front = cut(one(front))
+    front, budget = cut(one(front)), Budget()
     done = [front]
     for _ in range(max_rounds):
-        if front.isEmpty():
+        if budget.is_spent(front):
             break
         ahead = _advance(front, steps, names).where(~F.array_contains("path", F.col("dst")))
         front = cut(one(ahead.select("s", F.col("dst").alias("node"), F.col("q").alias("state"), *(F.coalesce(f"e_{v}", f"x_{v}").alias(f"e_{v}") for v in names), F.concat("path", F.array("dst")).alias("path"))))
@@ -201,8 +226,23 @@ def simple_paths(g: EdgeTable, a: Automaton, names: list[str], source=None, pend
     return found.join(pending, ["s", "t"], "left_semi") if pending is not None else found
 
 
+def leading(g: EdgeTable, ends: DataFrame, max_rounds: int = MAX_ROUNDS) -> EdgeTable:
+    """The edges whose head leads to one of ``ends`` (t), or is one."""
+    edges = cut(g.df)
+    front = live = cut(ends.select(F.col("t").alias("dst")).distinct())
+    for _ in range(max_rounds):
+        front = cut(edges.join(front, "dst", "left_semi").select(F.col("src").alias("dst")).distinct().join(live, "dst", "left_anti"))
+        if front.isEmpty():
+            return replace(g, df=edges.join(live, "dst", "left_semi").select("src", "dst", *g.names))
+        live = live.unionByName(front)
+    raise RuntimeError(f"no fixpoint after {max_rounds} rounds")
+
+
 def certified(g: EdgeTable, a: Automaton, names: list[str], source=None) -> DataFrame:
-    """Simple-path pairs: walks first; a pair whose witness is simple is done, only the others are enumerated."""
+    """Simple-path pairs: walks first; a pair whose witness is simple is done, only the others are enumerated.
+
+    On acyclic data, declared or not, every walk is simple, so nothing is left to enumerate.
+    """
     cols = ["s", "t", *(f"e_{v}" for v in names)]
     walks = cut(reach(g, a, names, source).where("s <> t"))
     sure = walks.where(is_simple(F.col("path"))).select(*cols)
@@ -213,20 +253,58 @@ def certified(g: EdgeTable, a: Automaton, names: list[str], source=None) -> Data
     return sure.unionByName(rest).distinct()
 
 
+def path_rounds(g: EdgeTable, a: Automaton, names: list[str], source=None, most: int | None = None, closed: bool = False, max_rounds: int = MAX_ROUNDS) -> DataFrame:
+    """Every simple path, or simple cycle with ``closed``, as a row (s, t, e_..., nodes, edges, labels), in rounds of joins.
+
+    edges are hashes of an edge's ends and labels, which tell parallel edges apart.
+    """
+    label = F.struct(*(F.col(n) for n in g.names)) if g.names else F.struct(F.lit(None).cast("int").alias("none"))
+    steps = cut(step_table(g, a, names, {"edge": F.xxhash64("src", "dst", *g.names), "label": label}))
+    front, budget = cut(_start(steps, names, source, F.array("edge").alias("edges"), F.array("label").alias("labels"))), Budget()
+    done = [front]
+    for n in range(1, max_rounds + 1):
+        if n == most or budget.is_spent(front):
+            break
+        new = F.col("dst") == F.col("s") if closed else F.lit(False)
+        ahead = _advance(front.where("node <> s") if closed else front, steps, names).where(new | ~F.array_contains("path", F.col("dst")))
+        grown = (F.concat(c, F.array(x)).alias(c) for c, x in (("path", "dst"), ("edges", "edge"), ("labels", "label")))
+        front = cut(ahead.select("s", F.col("dst").alias("node"), F.col("q").alias("state"), *(F.coalesce(f"e_{v}", f"x_{v}").alias(f"e_{v}") for v in names), *grown))
+        done.append(front)
+    else:
+        raise RuntimeError(f"paths longer than {max_rounds}")
+    found = reduce(DataFrame.unionByName, done).where(F.col("state").isin(*a.final) & ((F.col("node") == F.col("s")) == F.lit(closed)))
+    cols = ["s", "t", *(f"e_{v}" for v in names), "nodes", "edges"]
+    # one path may be read in several ways
+    return found.select("s", F.col("node").alias("t"), *(f"e_{v}" for v in names), F.col("path").alias("nodes"), "edges", "labels").dropDuplicates(cols)
+
+
+def listed(g: EdgeTable, a: Automaton, names: list[str], source=None, most: int | None = None, labels: bool = False) -> DataFrame:
+    """All simple paths (s, t, e_..., nodes, and edges or labels): by a search where the graph is small enough to be broadcast, else in rounds."""
+    if local.fits(g):
+        return (local.labelled_paths if labels else local.paths)(g, a, names, source, most)
+    return path_rounds(g, a, names, source, most).drop("edges" if labels else "labels")
+
+
 def doubling(g: EdgeTable, max_rounds: int = 64) -> DataFrame:
     """Closure of all edges: pairs within 2^k hops are those within 2^(k-1) and the ones a walk of exactly that length leads to.
 
-    Rounds grow with the logarithm of the longest path; on chains and trees no pair is made twice.
+    Rounds grow with the logarithm of the longest path. Each appends its new pairs; earlier ones are read, never written
+    again. On chains and forests, where a pair has one path, no pair is made twice, so nothing is compared either.
     """
     hop = cut(g.df.where("src <> dst").select(F.col("src").alias("s"), F.col("dst").alias("t")).distinct())
-    pairs, n = hop, hop.count()
+    single = lambda c: hop.groupBy(c).count().where("count > 1").isEmpty()
+    unique = g.acyclic and (single("s") or single("t"))
+    pairs = [hop]
     for _ in range(max_rounds):
         ahead = lambda df: df.select(F.col("s").alias("m"), F.col("t").alias("far"))
-        first = hop.withColumnRenamed("t", "m")
-        pairs = cut(pairs.unionByName(first.join(ahead(pairs), "m").select("s", F.col("far").alias("t"))).distinct())
-        if (m := pairs.count()) == n:
-            return pairs.where("s <> t")
-        hop, n = cut(first.join(ahead(hop), "m").select("s", F.col("far").alias("t")).distinct()), m
+        first, known = hop.withColumnRenamed("t", "m"), reduce(DataFrame.unionByName, pairs)
+        new = first.join(ahead(known), "m").select("s", F.col("far").alias("t"))
+        new = cut(new if unique else new.distinct().join(known, ["s", "t"], "left_anti"))
+        if new.isEmpty():
+            return known.where("s <> t")
+        pairs.append(new)
+        longer = first.join(ahead(hop), "m").select("s", F.col("far").alias("t"))
+        hop = cut(longer if unique else longer.distinct())
     raise RuntimeError(f"no fixpoint after {max_rounds} doublings")
 
 
@@ -234,7 +312,7 @@ def doubling(g: EdgeTable, max_rounds: int = 64) -> DataFrame:
 
 
 def evaluate(g: EdgeTable, e: Expr, source=None, target=None, semantics: str = "simple", how: str = "auto") -> DataFrame:
-    """(s, t, e_<variable>...) of one pattern edge with different ends.
+    """(s, t, e_<variable>...) of one pattern edge with different ends. source: a constant, or a table (s) of ends to start from; target: a constant or a table (t).
 
     semantics: simple or walk. how: chain, rounds, enumerate, certify, local, or auto, which takes a chain without
     closure, a search against a broadcast graph if few edges are relevant, and rounds otherwise. With only the head
@@ -244,13 +322,16 @@ def evaluate(g: EdgeTable, e: Expr, source=None, target=None, semantics: str = "
     cols = ["s", "t", *(f"e_{v}" for v in names)]
     if source is None and target is not None:
         flipped = EdgeTable(g.df.select(F.col("src").alias("dst"), F.col("dst").alias("src"), *g.names), g.names, g.distinct, g.acyclic)
-        back = evaluate(flipped, reverse_expr(e), target, None, semantics, how)
+        back = evaluate(flipped, reverse_expr(e), target.withColumnRenamed("t", "s") if isinstance(target, DataFrame) else target, None, semantics, how)
         return back.select(F.col("t").alias("s"), F.col("s").alias("t"), *cols[2:])
     small, needed = relevant(g, e)
     e = narrowed(e, needed)
     words = unfold(e)
     if how == "chain" or how == "auto" and words and semantics == "simple":
-        return chain(small, words, names, source, target)
+        out = chain(small, words, names, *(None if isinstance(x, DataFrame) else x for x in (source, target)))
+        for x, c in ((source, "s"), (target, "t")):
+            out = out.join(x, c, "left_semi") if isinstance(x, DataFrame) else out
+        return out.select(*cols)
     a = compile_expr(e)
     if how == "local" or how == "auto" and local.fits(small):
         exact = semantics == "walk" or g.acyclic or is_shortcut_closed(a)
@@ -261,6 +342,8 @@ def evaluate(g: EdgeTable, e: Expr, source=None, target=None, semantics: str = "
         out = reach(small, a, names, source).select(*cols).where("s <> t")
     else:
         out = certified(small, a, names, source)
+    if isinstance(target, DataFrame):
+        return out.join(target, "t", "left_semi").select(*cols)
     return out if target is None else out.where(F.col("t") == F.lit(target))
 
 
@@ -278,7 +361,9 @@ def loops(g: EdgeTable, e: Expr, mode: str = "edge") -> DataFrame:
     found = reduce(DataFrame.unionByName, out).distinct()
     if mode == "cycle":
         small, needed = relevant(g, e)
-        found = found.unionByName(local.pairs(small, compile_expr(narrowed(e, needed)), names, None, False, closed=True)).distinct()
+        inner = compile_expr(narrowed(e, needed))
+        cycles = local.pairs(small, inner, names, None, False, closed=True) if local.fits(small) else path_rounds(small, inner, names, closed=True)
+        found = found.unionByName(cycles.select("s", "t", *(f"e_{v}" for v in names))).distinct()
     return found
 
 

@@ -9,21 +9,37 @@ from __future__ import annotations
 
 from collections import deque
 from collections.abc import Iterator
+from contextlib import contextmanager
+from contextvars import ContextVar
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
 from pathgraph.automaton import Automaton
 from pathgraph.model import EdgeTable
 from pathgraph.query import Const, Hop, Var
 
-MAX_EDGES, MAX_STEPS = 400_000, 50_000_000
+MAX_STEPS = 50_000_000
+#: Relevant edges up to which a graph may be broadcast; below 0: none ever is.
+MAX_EDGES: ContextVar[int] = ContextVar("MAX_EDGES", default=400_000)
 
 
-def fits(g: EdgeTable, most: int = MAX_EDGES) -> bool:
-    """Whether the graph has at most ``most`` edges; the count stops there."""
-    return g.df.limit(most + 1).count() <= most
+@contextmanager
+def at_most(edges: int):
+    """Plans that are made within broadcast graphs of up to ``edges`` only."""
+    token = MAX_EDGES.set(edges)
+    try:
+        yield
+    finally:
+        MAX_EDGES.reset(token)
+
+
+def fits(g: EdgeTable, most: int | None = None) -> bool:
+    """Whether the graph has at most ``most`` edges (MAX_EDGES; below 0: never). Every broadcast asks this first."""
+    most = MAX_EDGES.get() if most is None else most
+    return most >= 0 and g.df.limit(most + 1).count() <= most
 
 
 def _plain(x):
@@ -42,8 +58,9 @@ def _arrow(values: list, kind: pa.DataType) -> pa.Array:
 class Graph:
     """Adjacency by hop. Edges are numbered; a hop's edges also bind variables."""
 
-    def __init__(self, edges: list[tuple], a: Automaton, names: list[str]):
-        self.a, self.names = a, names
+    def __init__(self, edges: list[tuple], a: Automaton, names: list[str], budget: int = MAX_STEPS):
+        self.a, self.names, self.budget = a, names, budget
+        self.labels = [tuple(e[2:]) for e in edges]
         self.out: dict[Hop, dict] = {}
         self.by_value: dict[Hop, dict] = {}
         self.slots: dict[Hop, list[int]] = {}
@@ -157,7 +174,7 @@ class Graph:
 
     def paths(self, source, live: set | None = None, more=lambda: True, closed: bool = False, most: int | None = None) -> Iterator[tuple]:
         """(nodes, binding, edges, states) of each simple path from ``source`` that the automaton accepts, each path once per binding."""
-        budget = MAX_STEPS
+        budget = self.budget
         stack = [((source,), (), frozenset({(0, (None,) * len(self.names))}))]
         while stack and more():
             nodes, edges, states = stack.pop()
@@ -169,7 +186,7 @@ class Graph:
             for (dst, i), nxt in ahead.items():
                 budget -= 1
                 if budget < 0:
-                    raise RuntimeError(f"more than {MAX_STEPS} partial paths from {source!r}")
+                    raise RuntimeError(f"more than {self.budget} partial paths from {source!r}")
                 path = (*nodes, dst)
                 if (dst == source) == closed:
                     for b in {b for q, b in nxt if q in self.a.final}:
@@ -182,13 +199,16 @@ def _broadcast(g: EdgeTable, a: Automaton, names: list[str]):
     table = g.df.select("src", "dst", *g.names).toArrow()
     rows = list(zip(*([_plain(x) for x in c.to_pylist()] for c in table.columns), strict=True)) if table.num_rows else []
     rows.sort(key=repr)
-    return g.spark.sparkContext.broadcast((rows, a, names)), sorted({r[0] for r in rows}, key=repr)
+    return g.spark.sparkContext.broadcast((rows, a, names, MAX_STEPS)), sorted({r[0] for r in rows}, key=repr)
 
 
 def _run(g: EdgeTable, a: Automaton, names: list[str], source, rows_of, extra: list[tuple[str, str, pa.DataType]]) -> DataFrame:
-    """(s, *extra) for each source; rows_of(graph, source) gives tuples of the extra columns."""
+    """(s, *extra) for each source; rows_of(graph, source) gives tuples of the extra columns. source: one, a table of them (s), or None for all."""
     shared, sources = _broadcast(g, a, names)
-    if source is not None:
+    if isinstance(source, DataFrame):
+        wanted = {_plain(x) for x in g.df.select(F.col("src").alias("s")).distinct().join(source, "s", "left_semi").toArrow()["s"].to_pylist()}
+        sources = [s for s in sources if s in wanted]
+    elif source is not None:
         sources = [source] if source in set(sources) else []
     node = g.df.schema["src"].dataType
     kinds = [to_arrow_type(node), *(k for _, _, k in extra)]
@@ -244,10 +264,7 @@ def labelled_paths(g: EdgeTable, a: Automaton, names: list[str], source=None, mo
     label = ", ".join(f"{n}:{g.df.schema[n].dataType.simpleString()}" for n in g.names)
     kind = pa.struct([(n, to_arrow_type(g.df.schema[n].dataType)) for n in g.names])
     extra = [("t", node.simpleString(), to_arrow_type(node)), *_binding_columns(g, a, names), ("nodes", f"array<{node.simpleString()}>", pa.list_(to_arrow_type(node))), ("labels", f"array<struct<{label}>>", pa.list_(kind))]
-    shared, _ = _broadcast(g, a, names)
-
     def rows(graph: Graph, s):
-        edges = shared.value[0]
-        return ((p[-1], *b, list(p), [tuple(edges[i][2:]) for i in e]) for p, b, e, _ in graph.paths(s, most=most))
+        return ((p[-1], *b, list(p), [graph.labels[i] for i in e]) for p, b, e, _ in graph.paths(s, most=most))
 
     return _run(g, a, names, source, rows, extra)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
@@ -11,8 +12,9 @@ from pyspark.sql.window import Window
 from pathgraph.functions.iterate import cut
 from pathgraph.model import EdgeTable
 from pathgraph.plans import local
-from pathgraph.plans.edges import bound, compile_expr, distinct_steps, evaluate, fixed, loops, mandatory, relevant
-from pathgraph.query import Alt, Const, Expr, Hop, Opt, Pattern, PatternSet, Plus, Term, Var, analyze, is_dashed, variables
+from pathgraph.plans.edges import bound, compile_expr, distinct_steps, evaluate, fixed, listed, loops, mandatory, relevant
+from pathgraph.plans.rewrite import drop_redundant
+from pathgraph.query import Alt, Const, Expr, Hop, Opt, Pattern, PatternSet, Plus, Term, Var, analyze, hops, is_dashed, variables
 
 
 def _value(x: Term) -> Column:
@@ -27,8 +29,11 @@ def expand_free(df: DataFrame, g: EdgeTable, name: str, at: set[int]) -> DataFra
     return df.where(F.col(col).isNotNull()).unionByName(free).distinct()
 
 
-def edge_relation(g: EdgeTable, p: Pattern, i: int, injective: bool, self_loops: str, how: str) -> DataFrame:
-    """Relation of one pattern edge with columns n_<node variable> and e_<label variable>."""
+def edge_relation(g: EdgeTable, p: Pattern, i: int, injective: bool, self_loops: str, how: str, known: DataFrame | None = None) -> DataFrame:
+    """Relation of one pattern edge with columns n_<node variable> and e_<label variable>.
+
+    A closure starts from, and is kept to, the ends that the bindings ``known`` so far have for its nodes.
+    """
     u, e, v = p.edges[i]
     if u == v:
         df = loops(g, e, self_loops)
@@ -41,7 +46,11 @@ def edge_relation(g: EdgeTable, p: Pattern, i: int, injective: bool, self_loops:
             if isinstance(n, Const):
                 df = df.where(F.col(c) == F.lit(n.value))
     else:
-        df = evaluate(g, e, u.value if isinstance(u, Const) else None, v.value if isinstance(v, Const) else None, how=how)
+        ends = []
+        for x, c in ((u, "s"), (v, "t")):
+            seeds = isinstance(x, Var) and known is not None and is_dashed(e) and f"n_{x.name}" in known.columns
+            ends.append(x.value if isinstance(x, Const) else known.select(F.col(f"n_{x.name}").alias(c)).distinct() if seeds else None)
+        df = evaluate(g, e, *ends, how=how)
     free = set(variables(e)) - mandatory(e)
     others = {x.name for x in (*p.nodes(), *p.returns) if isinstance(x, Var)} | {x for j, (_, f, _) in enumerate(p.edges) if j != i for x in variables(f)}
     for x in sorted(free):
@@ -74,7 +83,10 @@ def bindings(p: Pattern, g: EdgeTable, injective: bool = True, self_loops: str =
     """
     df = None
     for i in ordered(p):
-        rel = edge_relation(g, p, i, injective, self_loops, how)
+        u, e, v = p.edges[i]
+        if df is not None and is_dashed(e) and u != v and any(isinstance(x, Var) and f"n_{x.name}" in df.columns for x in (u, v)):
+            df = cut(df)  # its ends seed the closure, and it is joined again
+        rel = edge_relation(g, p, i, injective, self_loops, how, df)
         if df is None:
             df = rel
         else:
@@ -112,7 +124,7 @@ def _different_paths(df: DataFrame, g: EdgeTable, u: Term, v: Term, es: list[Exp
     offered = own
     for i, e in enumerate(dict.fromkeys(es)):
         names = sorted(variables(e))
-        found = local.paths(distinct_steps(g), compile_expr(e), names, u.value if isinstance(u, Const) else None)
+        found = listed(distinct_steps(g), compile_expr(e), names, u.value if isinstance(u, Const) else None)
         found = found.select("s", "t", *(F.col(f"e_{x}").alias(f"x_{x}") for x in names), "edges")
         on = (_value(u) == F.col("s")) & (_value(v) == F.col("t"))
         for x in names:
@@ -142,10 +154,22 @@ def output_rows(df: DataFrame, p: Pattern, columns: list[str]) -> DataFrame:
     return df.select(*(value(x).alias(c) for x, c in zip(p.returns, columns, strict=True)))
 
 
+def prepared(ps: PatternSet, g: EdgeTable) -> EdgeTable:
+    """The edges that some hop may read, written once, where a closure and another edge would each derive the graph anew."""
+    every = [e for p in ps.patterns for _, e, _ in p.edges]
+    if len(every) < 2 or not any(map(is_dashed, every)) or any(set(variables(e)) - mandatory(e) for e in every):
+        return g
+    keep = reduce(lambda a, b: a | b, (fixed(h, g.names) for e in every for h in dict.fromkeys(hops(e))))
+    return replace(g, df=cut(g.df.where(keep)))
+
+
 def answer(ps: PatternSet, g: EdgeTable, columns: list[str] | None = None, **options) -> DataFrame:
-    """The answer relation, a set."""
+    """The answer relation, a set. Edges that another edge makes redundant are dropped first."""
     analyze(ps, len(g.names))
     columns = columns or [f"c{i}" for i in range(len(ps.patterns[0].returns))]
+    if options.get("parallel", "independent") == "independent":
+        ps = PatternSet(tuple(map(drop_redundant, ps.patterns)))
+    g = prepared(ps, g)
     return reduce(DataFrame.union, (output_rows(bindings(p, g, **options), p, columns) for p in ps.patterns)).distinct()
 
 

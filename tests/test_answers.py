@@ -258,3 +258,33 @@ def test_graph_algorithms(spark, flights, two_step):
         baselines.acyclic_closure(two_step)
     assert baselines.algebra_bounded(flights, hop("AA"), 1).count() < 13
     assert measures.exact(dag.df, dag.df) and measures.missing(dag.df.limit(1), dag.df).first().n_missing == 2
+
+
+ANY_SIZE = ["w02_round_trip", "w05_alt_closure", "w06_two_closures", "w22_even_closure", "m50_loops_cycle", "m66_parallel_distinct", "m97_count_paths", "m99_path_aggregate"]
+
+
+@pytest.mark.parametrize("name", ANY_SIZE)
+def test_rounds_agree_with_sql(spark, name):
+    """With no broadcast graph, the rows are those of the SQL."""
+    import duckdb
+
+    from pathgraph.catalogue import ORACLES, QUERIES
+
+    sf, db = "/root/testdata/sf0.001", duckdb.connect()
+    for t in ("events", "lineitem", "orders", "customer", "supplier", "nation"):
+        db.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    result = db.execute(ORACLES[name])
+    cols = [c[0] for c in result.description]
+    want = sorted(map(str, result.fetchall()))
+    assert sorted(str(tuple(r[c] for c in cols)) for r in QUERIES[f"{name}_rounds"](spark, sf).collect()) == want
+
+
+def test_budget_holds_in_rounds(spark, monkeypatch):
+    from pathgraph.plans import local
+
+    g = EdgeTable.from_tuples(spark, [(a, b, "x") for a in range(6) for b in range(6) if a != b], "src int, dst int, l string")
+    monkeypatch.setattr(local, "MAX_STEPS", 50)
+    e = parse("match a -['x'+]-> b").patterns[0].edges[0][1]
+    for most in (-1, 1000):
+        with local.at_most(most), pytest.raises(Exception, match="more than 50 partial paths"):
+            paths.list_paths(g, e).collect()
