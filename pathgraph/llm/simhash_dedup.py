@@ -180,8 +180,9 @@ def one_of_each(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", max
     own = F.struct(F.col(doc_id).isNull().alias("none"), F.col(doc_id).alias("id"), F.xxhash64(text).alias("hash"))
     marked = checkpoint(fingerprints(docs.select(own.alias("head"), F.col(text).alias("text"))))
     least = first_of_components(marked.groupBy("fp").agg(F.min("head").alias("head")), max_distance)
-    stay = least.select("first").distinct().select(F.col("first.id").alias("stay_id"), F.col("first.hash").alias("stay_hash"))
-    keyed = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col(doc_id).alias("id"), F.xxhash64(text).alias("hash"))
+    zero = F.lit("0").cast(docs.schema[doc_id].dataType)
+    keys = lambda head: (head["none"].alias("none"), F.coalesce(head["id"], zero).alias("id"), head["hash"].alias("hash"))
+    stay = least.select(*keys(F.col("first"))).distinct()
+    keyed = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), *keys(own))
     # one partitioning serves the join and the choice among equal rows
-    kept = keyed.join(stay, F.col("id").eqNullSafe(F.col("stay_id")) & (F.col("hash") == F.col("stay_hash"))).dropDuplicates(["stay_id", "stay_hash"])
-    return kept.select("row.*")
+    return keyed.join(stay, ["none", "id", "hash"]).dropDuplicates(["none", "id", "hash"]).select("row.*")
