@@ -129,7 +129,7 @@ def test_queries_agree_with_sql(spark):
     from pathgraph.llm.queries import ORACLE_SQL, QUERIES
 
     db = duckdb.connect()
-    for name in ("documents", "pages", "benchmark", "conversations"):
+    for name in ("documents", "pages", "benchmark", "conversations", "embeddings"):
         db.execute(f"CREATE VIEW {name} AS SELECT * FROM '{SF}/{name}.parquet'")
     for name, sql in ORACLE_SQL.items():
         r = db.execute(sql)
