@@ -199,14 +199,8 @@ entry("w13_ancestors", _anc + " SELECT src AS s, dst AS t FROM c WHERE dst LIKE
 SUCC = on("sequence", ", c AS (SELECT src, dst FROM sequence UNION SELECT c.src, t.dst FROM c JOIN sequence t ON c.dst = t.src) SELECT src AS s, dst AS t FROM c")
 entry("w13_successors", SUCC)(lambda spark, sf: ways.doubling(graph(spark, sf, "sequence")))
 entry("m46_doubling", SUCC)(lambda spark, sf: ways.doubling(graph(spark, sf, "sequence")))
-entry("b3_forest_closure", on("sequence", ", c AS (SELECT src, dst FROM sequence WHERE kind = 'purchase' UNION SELECT c.src, t.dst FROM c JOIN sequence t ON c.dst = t.src AND t.kind = 'purchase') SELECT src AS s, dst AS t FROM c"))(
-    lambda spark, sf: baselines.forest_closure(graph(spark, sf, "sequence").where("kind = 'purchase'"))
-)
-entry("b4_acyclic_closure", on("contains", ", h AS (SELECT src, dst FROM contains WHERE kind <> 'part'), c AS (SELECT src, dst FROM h UNION SELECT c.src, t.dst FROM c JOIN h t ON c.dst = t.src) SELECT src AS s, dst AS t FROM c"))(
-    lambda spark, sf: baselines.acyclic_closure(graph(spark, sf, "contains").where("kind <> 'part'"))
-)
-entry("b3_forest_closure_full", SUCC)(lambda spark, sf: baselines.forest_closure(graph(spark, sf, "sequence")))
-entry("b4_acyclic_closure_full", on("contains", ", h AS (SELECT DISTINCT src, dst FROM contains), c AS (SELECT src, dst FROM h UNION SELECT c.src, t.dst FROM c JOIN h t ON c.dst = t.src) SELECT src AS s, dst AS t FROM c"))(
+entry("b3_forest_closure", SUCC)(lambda spark, sf: baselines.forest_closure(graph(spark, sf, "sequence")))
+entry("b4_acyclic_closure", on("contains", ", h AS (SELECT DISTINCT src, dst FROM contains), c AS (SELECT src, dst FROM h UNION SELECT c.src, t.dst FROM c JOIN h t ON c.dst = t.src) SELECT src AS s, dst AS t FROM c"))(
     lambda spark, sf: baselines.acyclic_closure(graph(spark, sf, "contains"))
 )
 USER = on("trail", f", {runs('trail', ONE, [1], 'usr')} SELECT DISTINCT s, t, v AS usr FROM runs")
@@ -231,17 +225,17 @@ h AS (SELECT dst AS t, 1 AS n FROM e WHERE src = 0 UNION SELECT e.dst, n + 1 FRO
 SELECT 0::BIGINT AS s, t, min(n) AS hops FROM h WHERE t <> 0 GROUP BY t"""
 entry("w15_shortest_knn", _near)(lambda spark, sf: paths.shortest(graph(spark, sf, "knn"), expr("_+"), 0).select("s", "t", "hops"))
 entry("m97_count_paths", PLAIN + " SELECT s, t, count(*) AS n_paths FROM runs GROUP BY s, t")(lambda spark, sf: paths.count_paths(_plain(spark, sf), expr("<>+")))
-entry("m98_list_paths", PLAIN + " SELECT array_to_string(path, '>') AS path FROM runs WHERE len(path) <= 4")(
+entry("m98_list_paths_most3", PLAIN + " SELECT array_to_string(path, '>') AS path FROM runs WHERE len(path) <= 4")(
     lambda spark, sf: paths.list_paths(_plain(spark, sf), expr("<>+"), most=3).select(F.array_join(F.col("nodes").cast("array<string>"), ">").alias("path"))
 )
-entry("m99_path_aggregate", on("trade_top", """, p AS (SELECT src AS s, dst AS t, [src, dst] AS path, (flag = 'N')::INT AS n FROM trade_top WHERE src <> dst
+entry("m99_path_aggregate_most3", on("trade_top", """, p AS (SELECT src AS s, dst AS t, [src, dst] AS path, (flag = 'N')::INT AS n FROM trade_top WHERE src <> dst
 UNION ALL SELECT p.s, e.dst, list_append(path, e.dst), n + (flag = 'N')::INT FROM p JOIN trade_top e ON e.src = p.t WHERE NOT list_contains(path, e.dst) AND len(path) < 4) SELECT s, t, sum(n)::BIGINT AS n_of_n FROM p GROUP BY s, t"""))(
     lambda spark, sf: paths.path_aggregate(graph(spark, sf, "trade_top"), expr("_+"), F.size(F.filter("labels", lambda x: x["flag"] == "N")), F.sum, "n_of_n", most=3)
 )
-entry("m98_list_paths_all", PLAIN + " SELECT array_to_string(path, '>') AS path FROM runs")(
+entry("m98_list_paths", PLAIN + " SELECT array_to_string(path, '>') AS path FROM runs")(
     lambda spark, sf: paths.list_paths(_plain(spark, sf), expr("<>+")).select(F.array_join(F.col("nodes").cast("array<string>"), ">").alias("path"))
 )
-entry("m99_path_aggregate_all", ORACLES["m99_path_aggregate"].replace(" AND len(path) < 4", ""))(
+entry("m99_path_aggregate", ORACLES["m99_path_aggregate_most3"].replace(" AND len(path) < 4", ""))(
     lambda spark, sf: paths.path_aggregate(graph(spark, sf, "trade_top"), expr("_+"), F.size(F.filter("labels", lambda x: x["flag"] == "N")), F.sum, "n_of_n")
 )
 text_query("w16_plain_closure", "trade_plain", "match s -[<>+]-> t return s, t", ["s", "t"], PLAIN + " SELECT DISTINCT s, t FROM runs")
@@ -256,6 +250,16 @@ def acyclic_agree(spark: SparkSession, sf: str) -> DataFrame:
 
 
 entry("w18_acyclic_agree", f"SELECT count(*) AS n_walk, count(*) AS n_simple, 0::BIGINT AS n_differ FROM ({TIMED})")(acyclic_agree)
+
+
+def contains_agree(spark: SparkSession, sf: str) -> DataFrame:
+    """The same over all of ``contains``, where nothing declares the graph acyclic."""
+    df = graph(spark, sf, "contains").df
+    a, b = (ways.evaluate(EdgeTable(df, ("kind",), True), expr("_+"), semantics=m, how=how) for m, how in (("walk", "rounds"), ("simple", "enumerate")))
+    return a.agg(F.count("*").alias("n_walk")).crossJoin(b.agg(F.count("*").alias("n_simple"))).crossJoin(a.subtract(b).union(b.subtract(a)).agg(F.count("*").alias("n_differ")))
+
+
+entry("w18_acyclic_agree_contains", f"SELECT count(*) AS n_walk, count(*) AS n_simple, 0::BIGINT AS n_differ FROM ({ORACLES['b4_acyclic_closure']})")(contains_agree)
 entry("w19_redundant", on("trade_top", f", {runs('trade_top', N, [1])} SELECT DISTINCT s, t FROM runs"))(
     lambda spark, sf: answer(PatternSet((drop_redundant(parse("match s -['N'+]-> t, s -[('N' | 'R')+]-> t, s -['N'+]-> t return s, t").patterns[0]),)), graph(spark, sf, "trade_top"), ["s", "t"])
 )
@@ -345,9 +349,9 @@ entry("b8_visited_list", SIMPLE_NR)(lambda spark, sf: baselines.visited_list(gra
 
 
 # ---- measures
-def _both(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
+def _both(spark: SparkSession, sf: str, translated=QUERIES["m72_translated"]) -> tuple[DataFrame, DataFrame]:
     g = graph(spark, sf, "trade_top")
-    return QUERIES["m72_translated"](spark, sf), ways.evaluate(g, expr("('N' / 'R')+"))
+    return translated(spark, sf), ways.evaluate(g, expr("('N' / 'R')+"))
 
 
 _ab = f"a AS ({RULES_NR}), b AS ({SIMPLE_NR})"
@@ -362,7 +366,7 @@ entry("m72_translated_even", _rr)(lambda spark, sf: rules.evaluate(rules.to_prog
 entry("c2_extra_pairs_even", f"WITH {_eab} SELECT s, t, 'extra' AS side FROM (FROM a EXCEPT FROM b) UNION ALL SELECT s, t, 'missing' FROM (FROM b EXCEPT FROM a)")(lambda spark, sf: rules.compare(parse(EVEN_TEXT), graph(spark, sf, "trade_top"), ["s", "t"]))
 entry("c2_precision_even", ORACLES["c2_precision"].replace(_ab, _eab))(lambda spark, sf: measures.extra(QUERIES["m72_translated_even"](spark, sf), ways.evaluate(graph(spark, sf, "trade_top"), expr("('R' / 'R')+"))))
 _ms = f"WITH t AS ({_contracted_sql}), a AS ({ORACLES['w10_triangles']}), n AS (SELECT (SELECT count(*) FROM t) AS n_truth, (SELECT count(*) FROM (FROM t EXCEPT FROM a)) AS n_missing) SELECT *, CASE WHEN n_truth > 0 THEN round((n_truth - n_missing)::DOUBLE / n_truth, 6) ELSE 1.0 END AS recall FROM n"
-entry("c3_missing_rows", _ms)(lambda spark, sf: measures.missing(QUERIES["w10_triangles"](spark, sf), QUERIES["b7_conjunctive"](spark, sf)))
+entry("c3_missing_rows", _ms)(lambda spark, sf, a=QUERIES["w10_triangles"], b=QUERIES["b7_conjunctive"]: measures.missing(a(spark, sf), b(spark, sf)))
 entry("c4_contractions", "SELECT * FROM (VALUES (1, 1, 2), (2, 2, 4), (3, 5, 8), (4, 15, 16), (5, 52, 32), (6, 203, 64), (7, 877, 128)) AS v(n, partitions, power)")(
     lambda spark, sf: spark.createDataFrame([(n, *measures.contractions(n)) for n in range(1, 8)], "n int, partitions int, power int")
 )
@@ -381,6 +385,24 @@ entry("c7_redundant", "SELECT * FROM (VALUES (0, 2, 1), (1, 2, 1), (2, 2, 2)) AS
 entry("c8_timing")(
     lambda spark, sf: spark.createDataFrame(sorted(measures.timing({how: lambda how=how: ways.evaluate(graph(spark, sf, "trade_top"), expr("('N' / 'R')+"), how=how) for how in ("local", "certify", "enumerate")} | {"visited_list": lambda: QUERIES["b8_visited_list"](spark, sf)}).items()), "way string, seconds double")
 )
+
+
+def run_measures(spark: SparkSession, sf: str) -> DataFrame:
+    """Rounds, frontier rows, pairs left to enumerate and bytes shuffled of one certified closure."""
+    run = measures.measured(spark, lambda: ways.evaluate(graph(spark, sf, "trade_top"), expr("('R' / 'R')+"), how="certify"))
+    return spark.createDataFrame([(run.rounds, run.frontier_rows, run.residual_pairs, run.shuffle_bytes)], "rounds long, frontier_rows long, residual_pairs long, shuffle_bytes long")
+
+
+def walk_rounds(spark: SparkSession, sf: str) -> DataFrame:
+    run = measures.measured(spark, lambda: ways.evaluate(graph(spark, sf, "trade_top"), expr("('N' / 'R')+"), semantics="walk", how="rounds"))
+    return spark.createDataFrame([(run.rounds, run.frontier_rows)], "rounds long, frontier_rows long")
+
+
+entry("c9_run_measures")(run_measures)
+_moves = " UNION ALL ".join(f"SELECT src, dst, {p} AS p, {q} AS q FROM trade_top WHERE src <> dst AND {c}" for p, q, c in NR)
+entry("c9_walk_rounds", on("trade_top", f""", m AS ({_moves}), h AS (SELECT src AS s, dst AS t, q, 1 AS n FROM m WHERE p = 0
+ UNION SELECT h.s, m.dst, m.q, h.n + 1 FROM h JOIN m ON m.src = h.t AND m.p = h.q WHERE h.n < (SELECT 2 * count(*) FROM nation)),
+l AS (SELECT s, t, q, min(n) AS n FROM h GROUP BY s, t, q) SELECT coalesce(max(n), 0)::BIGINT AS rounds, count(*) AS frontier_rows FROM l"""))(walk_rounds)
 entry("m73_translation_exact", "SELECT * FROM (VALUES ('closure of one hop', 'yes'), ('closure of a sequence', 'unknown'), ('no closure', 'yes')) AS v(query, exact)")(
     lambda spark, sf: spark.createDataFrame([(n, rules.translation_exact(parse(t), graph(spark, sf, "trade_top"))[0]) for n, t in (("closure of one hop", TWO), ("closure of a sequence", NR_TEXT), ("no closure", TRIANGLE))], "query string, exact string")
 )
@@ -494,14 +516,14 @@ def edges_of_paths(rows: DataFrame) -> DataFrame:
     return rows.select(F.array_join(F.col("nodes").cast("array<string>"), ">").alias("path"), F.posexplode(path_edges(F.col("nodes"))).alias("at", "e")).select("path", "at", "e.src", "e.dst")
 
 
-entry("o_path_arrays", PLAIN + " SELECT array_to_string(path, '>') AS path, len(path) - 2 AS n_inner, path[1] AS first, path[len(path)] AS last, list_has_any(path[2:len(path) - 1], [1, 2, 3]) AS touches FROM runs WHERE len(path) <= 4")(
+entry("o_path_arrays_most3", PLAIN + " SELECT array_to_string(path, '>') AS path, len(path) - 2 AS n_inner, path[1] AS first, path[len(path)] AS last, list_has_any(path[2:len(path) - 1], [1, 2, 3]) AS touches FROM runs WHERE len(path) <= 4")(
     lambda spark, sf: path_arrays(path_rows(spark, sf))
 )
-entry("o_path_edges", PLAIN + " SELECT array_to_string(path, '>') AS path, i - 1 AS at, path[i] AS src, path[i + 1] AS dst FROM (SELECT path, unnest(range(1, len(path))) AS i FROM runs WHERE len(path) <= 4)")(
+entry("o_path_edges_most3", PLAIN + " SELECT array_to_string(path, '>') AS path, i - 1 AS at, path[i] AS src, path[i + 1] AS dst FROM (SELECT path, unnest(range(1, len(path))) AS i FROM runs WHERE len(path) <= 4)")(
     lambda spark, sf: edges_of_paths(path_rows(spark, sf))
 )
 for _name, _f in (("o_path_arrays", path_arrays), ("o_path_edges", edges_of_paths)):
-    entry(f"{_name}_all", ORACLES[_name].replace(" WHERE len(path) <= 4", ""))(lambda spark, sf, f=_f: f(path_rows(spark, sf, None)))
+    entry(_name, ORACLES[f"{_name}_most3"].replace(" WHERE len(path) <= 4", ""))(lambda spark, sf, f=_f: f(path_rows(spark, sf, None)))
 entry("o_event_props", "SELECT event_id, props->>'$.k' AS k FROM events")(lambda spark, sf: table(spark, sf, "events").select("event_id", F.get_json_object("props", "$.k").alias("k")))
 entry("o_event_prop_maps", "SELECT event_id, len(json_keys(props)) AS n FROM events")(lambda spark, sf: table(spark, sf, "events").select("event_id", F.size(F.map_keys(F.from_json("props", T.MapType(T.StringType(), T.StringType())))).alias("n")))
 
@@ -513,13 +535,13 @@ def match_view(spark: SparkSession, sf: str) -> DataFrame:
 
 
 entry("o_match_view", on("trade_plain", f", {runs('trade_plain', ONE, [1], start='src = 2')} SELECT DISTINCT t, n_name FROM runs JOIN nation ON t = n_nationkey"))(match_view)
-entry("o_recursive_cte", on("trade_plain", f", {runs('trade_plain', ONE, [1], start='src = 2')} SELECT DISTINCT t FROM runs WHERE len(path) <= 5"))(
+entry("o_recursive_cte_most4", on("trade_plain", f", {runs('trade_plain', ONE, [1], start='src = 2')} SELECT DISTINCT t FROM runs WHERE len(path) <= 5"))(
     lambda spark, sf: spark.sql(
         "WITH RECURSIVE r(t, path, n) AS (SELECT dst, array(src, dst), 1 FROM {g} WHERE src = 2 AND src <> dst UNION ALL SELECT e.dst, array_append(r.path, e.dst), r.n + 1 FROM r JOIN {g} e ON e.src = r.t WHERE NOT array_contains(r.path, e.dst) AND r.n < 4) SELECT DISTINCT t FROM r",
         g=_plain(spark, sf).df,
     )
 )
-entry("o_recursive_cte_all", on("trade_plain", f", {runs('trade_plain', ONE, [1], start='src = 2')} SELECT DISTINCT t FROM runs"))(
+entry("o_recursive_cte", on("trade_plain", f", {runs('trade_plain', ONE, [1], start='src = 2')} SELECT DISTINCT t FROM runs"))(
     lambda spark, sf: spark.sql(
         "WITH RECURSIVE r(t, path) AS (SELECT dst, array(src, dst) FROM {g} WHERE src = 2 AND src <> dst UNION ALL SELECT e.dst, array_append(r.path, e.dst) FROM r JOIN {g} e ON e.src = r.t WHERE NOT array_contains(r.path, e.dst)) SELECT DISTINCT t FROM r",
         g=_plain(spark, sf).df,
@@ -531,16 +553,17 @@ WHOLE = {"trade_top": "trade_full", "trade_plain": "trade_full_plain"}
 
 
 def whole(name: str, sql: str | None = None) -> None:
-    """Registers ``name`` on the whole graph as well."""
+    """Registers ``name`` on the whole graph: instead of the capped one where there is SQL for it, else as ``name``_full beside it."""
+    capped = QUERIES[name]
 
     def run(spark: SparkSession, sf: str) -> DataFrame:
         token = INSTEAD.set(WHOLE)
         try:
-            return QUERIES[name](spark, sf)
+            return capped(spark, sf)
         finally:
             INSTEAD.reset(token)
 
-    entry(f"{name}_full", sql)(run)
+    entry(name if sql else f"{name}_full", sql)(run)
 
 
 for _name in (
@@ -571,16 +594,17 @@ for _name in ("w05_alt_closure", "w09_simple_pairs", "w22_even_closure", "m27_re
 
 def in_rounds(name: str) -> None:
     """Registers ``name`` with the search against a broadcast graph turned off."""
+    searched = QUERIES[name]
 
     def run(spark: SparkSession, sf: str) -> DataFrame:
         with local.at_most(-1):
-            return QUERIES[name](spark, sf)
+            return searched(spark, sf)
 
     entry(f"{name}_rounds", ORACLES[name])(run)
 
 
 for _name in (
     "w02_round_trip w05_alt_closure w06_two_closures w06_nav_closure w09_simple_pairs w14_same_user w15_shortest w17_tuple_labels w19_redundant w22_even_closure w22_even_trail w23_seeded_basket "
-    "m47_bound_label m50_loops_cycle m62_answer_graph m66_parallel_distinct m97_count_paths m98_list_paths m99_path_aggregate b5_path_info b8_visited_list b9_disjoint_union w06_two_closures_full w16_plain_closure_full"
+    "m47_bound_label m50_loops_cycle m62_answer_graph m66_parallel_distinct m97_count_paths m98_list_paths m99_path_aggregate b5_path_info b8_visited_list b9_disjoint_union w16_plain_closure"
 ).split():
     in_rounds(_name)

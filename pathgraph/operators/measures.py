@@ -5,10 +5,11 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathgraph.model import EdgeTable
+from pathgraph.plans.edges import OBSERVED, RunMeasures
 from pathgraph.plans.rules import partitions
 from pathgraph.query import Pattern
 
@@ -65,3 +66,24 @@ def timing(ways: dict[str, Callable[[], DataFrame]]) -> dict[str, float]:
         f().count()
         out[name] = time.perf_counter() - start
     return out
+
+
+def measured(spark: SparkSession, way: Callable[[], DataFrame]) -> RunMeasures:
+    """The measures of evaluating ``way`` for all its rows. Shuffle bytes are those of the session's stages since then, as far as its status store keeps them."""
+    run, last = RunMeasures(), max((s.stageId() for s in stages(spark)), default=-1)
+    token = OBSERVED.set(run)
+    try:
+        way().write.format("noop").mode("overwrite").save()
+    finally:
+        OBSERVED.reset(token)
+    run.shuffle_bytes = sum(s.shuffleWriteBytes() for s in stages(spark) if s.stageId() > last)
+    return run
+
+
+def stages(spark: SparkSession) -> list:
+    """The stages that the session's status store knows."""
+    sc, jvm = spark.sparkContext, spark._jvm
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    none = jvm.java.util.ArrayList()
+    known = sc._jsc.sc().statusStore().stageList(none, False, False, sc._gateway.new_array(jvm.double, 0), none)
+    return [known.apply(i) for i in range(known.size())]

@@ -8,7 +8,8 @@ budget of partial paths of a source holds on both sides; ``local.at_most(-1)`` t
 
 from __future__ import annotations
 
-from dataclasses import replace
+from contextvars import ContextVar
+from dataclasses import dataclass, replace
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
@@ -159,6 +160,25 @@ def _start(steps: DataFrame, names: list[str], source, *more: Column) -> DataFra
     return first.select(F.col("src").alias("s"), F.col("dst").alias("node"), F.col("q").alias("state"), *(F.col(f"x_{v}").alias(f"e_{v}") for v in names), F.array("src", "dst").alias("path"), *more)
 
 
+@dataclass
+class RunMeasures:
+    """What one evaluation does: rounds, rows of their frontiers, pairs left to enumerate, bytes written to shuffles."""
+
+    rounds: int = 0
+    frontier_rows: int = 0
+    residual_pairs: int = 0
+    shuffle_bytes: int = 0
+
+    def round(self, front: DataFrame) -> None:
+        n = front.count()
+        self.rounds += n > 0
+        self.frontier_rows += n
+
+
+#: Where evaluations note what they do; None spares the counts.
+OBSERVED: ContextVar[RunMeasures | None] = ContextVar("OBSERVED", default=None)
+
+
 class Budget:
     """Counts partial paths of the busiest source, round by round; raises beyond the bound that a local search has."""
 
@@ -188,6 +208,8 @@ def reach(g: EdgeTable, a: Automaton, names: list[str], source=None, max_rounds:
     for _ in range(max_rounds):
         if front.isEmpty():
             break
+        if run := OBSERVED.get():
+            run.round(front)
         new = least(_advance(front, steps, names).select("s", F.col("dst").alias("node"), F.col("q").alias("state"), *(F.coalesce(f"e_{v}", f"x_{v}").alias(f"e_{v}") for v in names), F.concat("path", F.array("dst")).alias("path")))
         seen = reduce(DataFrame.unionByName, done).select(*keys)
         front = cut(new.join(seen, _same(new, seen, keys), "left_anti"))
@@ -217,6 +239,8 @@ def simple_paths(g: EdgeTable, a: Automaton, names: list[str], source=None, pend
     for _ in range(max_rounds):
         if budget.is_spent(front):
             break
+        if run := OBSERVED.get():
+            run.round(front)
         ahead = _advance(front, steps, names).where(~F.array_contains("path", F.col("dst")))
         front = cut(one(ahead.select("s", F.col("dst").alias("node"), F.col("q").alias("state"), *(F.coalesce(f"e_{v}", f"x_{v}").alias(f"e_{v}") for v in names), F.concat("path", F.array("dst")).alias("path"))))
         done.append(front)
@@ -249,6 +273,8 @@ def certified(g: EdgeTable, a: Automaton, names: list[str], source=None) -> Data
     left = walks.where(~is_simple(F.col("path"))).select(*cols)
     if is_shortcut_closed(a) or g.acyclic or left.isEmpty():
         return walks.select(*cols)
+    if run := OBSERVED.get():
+        run.residual_pairs += left.count()
     rest = simple_paths(g, a, names, source, left.select("s", "t").distinct()).select(*cols)
     return sure.unionByName(rest).distinct()
 

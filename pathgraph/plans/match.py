@@ -14,7 +14,7 @@ from pathgraph.model import EdgeTable
 from pathgraph.plans import local
 from pathgraph.plans.edges import bound, compile_expr, distinct_steps, evaluate, fixed, listed, loops, mandatory, relevant
 from pathgraph.plans.rewrite import drop_redundant
-from pathgraph.query import Alt, Const, Expr, Hop, Opt, Pattern, PatternSet, Plus, Term, Var, analyze, hops, is_dashed, variables
+from pathgraph.query import Alt, Const, Expr, Hop, Opt, Pattern, PatternSet, Plus, QueryError, Term, Var, analyze, hops, is_dashed, variables
 
 
 def _value(x: Term) -> Column:
@@ -163,9 +163,28 @@ def prepared(ps: PatternSet, g: EdgeTable) -> EdgeTable:
     return replace(g, df=cut(g.df.where(keep)))
 
 
-def answer(ps: PatternSet, g: EdgeTable, columns: list[str] | None = None, **options) -> DataFrame:
-    """The answer relation, a set. Edges that another edge makes redundant are dropped first."""
+def out_of_domain(ps: PatternSet, g: EdgeTable) -> list[str]:
+    """The constants of a query that are no node, or no value of their label component; one scan for all."""
+    tests = {}
+    for p in ps.patterns:
+        for n in p.nodes():
+            if isinstance(n, Const):
+                tests[f"node {n.value!r}"] = (F.col("src") == F.lit(n.value)) | (F.col("dst") == F.lit(n.value))
+        for _, e, _ in p.edges:
+            for h in hops(e):
+                tests |= {f"{name} {x.value!r}": F.col(name) == F.lit(x.value) for name, x in zip(g.names, h.parts, strict=True) if isinstance(x, Const)}
+    found = g.df.agg(*(F.max(t) for t in tests.values())).first() if tests else ()
+    return [name for name, there in zip(tests, found, strict=True) if not there]
+
+
+def answer(ps: PatternSet, g: EdgeTable, columns: list[str] | None = None, strict_domains: bool = False, **options) -> DataFrame:
+    """The answer relation, a set. Edges that another edge makes redundant are dropped first.
+
+    A constant outside its domain matches nothing, or raises with ``strict_domains``.
+    """
     analyze(ps, len(g.names))
+    if strict_domains and (strange := out_of_domain(ps, g)):
+        raise QueryError(f"not in the graph: {', '.join(strange)}")
     columns = columns or [f"c{i}" for i in range(len(ps.patterns[0].returns))]
     if options.get("parallel", "independent") == "independent":
         ps = PatternSet(tuple(map(drop_redundant, ps.patterns)))

@@ -61,8 +61,12 @@ FROM {documents} d JOIN {labels} l ON d.doc_id = l.doc_id) x WHERE dst IS NOT NU
     ),
     "quotes": (
         ("lang",),
-        """SELECT DISTINCT concat('doc:', cast(d.doc_id AS VARCHAR(20))) AS src, concat('item:', cast(b.item_id AS VARCHAR(20))) AS dst, d.lang AS lang
-FROM {documents} d JOIN {benchmark} b ON contains(d.text, substring(b.text, 1, 40))""",
+        # windows of ten words, or a shorter item whole, as ``quotes`` below finds them
+        r"""WITH b AS (SELECT item_id, w, least(len(w), 10) AS n FROM (SELECT item_id, regexp_extract_all(lower(text), '[\pL\pN]+') AS w FROM {benchmark}) x WHERE len(w) > 0),
+own AS (SELECT DISTINCT item_id, n, array_to_string(w[i:i + n - 1], ' ') AS words FROM (SELECT item_id, w, n, unnest(range(1, len(w) - n + 2)) AS i FROM b) x),
+d AS (SELECT doc_id, lang, regexp_extract_all(lower(text), '[\pL\pN]+') AS w FROM {documents}),
+f AS (SELECT doc_id, lang, n, array_to_string(w[i:i + n - 1], ' ') AS words FROM (SELECT doc_id, lang, w, n, unnest(range(1, len(w) - n + 2)) AS i FROM d, (SELECT DISTINCT n FROM own) k) x)
+SELECT DISTINCT 'doc:' || doc_id AS src, 'item:' || item_id AS dst, lang FROM f JOIN own USING (n, words)""",
     ),
 }
 SQL["trade_top"] = (

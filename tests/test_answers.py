@@ -288,3 +288,21 @@ def test_budget_holds_in_rounds(spark, monkeypatch):
     for most in (-1, 1000):
         with local.at_most(most), pytest.raises(Exception, match="more than 50 partial paths"):
             paths.list_paths(g, e).collect()
+
+
+def test_strict_domains(flights):
+    text = "match 'Tor' -['AC' | 'ZZ']-> x, x -[_+]-> 'Oslo' return x"
+    assert rows(answer(parse(text), flights)) == set()
+    with pytest.raises(QueryError, match="airline 'ZZ'.*node 'Oslo'|node 'Oslo'.*airline 'ZZ'"):
+        answer(parse(text), flights, strict_domains=True)
+    assert rows(answer(parse("match 'Tor' -['AC']-> x return x"), flights, strict_domains=True)) == {("Van",), ("Bos",), ("NY",)}
+
+
+def test_run_measures(spark):
+    """Cycle of three with a tail: two hops of a walk come back, so pairs are left to enumerate; nothing is noted outside."""
+    g = EdgeTable.from_tuples(spark, [(1, 2, "a"), (2, 3, "a"), (3, 1, "a"), (3, 4, "a")], "src int, dst int, l string")
+    run = measures.measured(spark, lambda: ways.evaluate(g, expr("_+"), semantics="walk", how="rounds"))
+    # from 1, 2 and 3 walks reach all four nodes, in three hops at most
+    assert (run.rounds, run.frontier_rows, run.residual_pairs) == (3, 12, 0) and run.shuffle_bytes > 0
+    run = measures.measured(spark, lambda: ways.evaluate(g, expr("('a' / 'a')+"), how="certify"))
+    assert run.residual_pairs > 0 and ways.OBSERVED.get() is None

@@ -168,8 +168,8 @@ def test_trade_queries_run_on_the_whole_graph(spark):
 
     edges = {tuple(r) for r in graph(spark, SF, "trade_full").df.collect()}
     rows = lambda name: {tuple(r) for r in entry.queries()[name](spark, SF).collect()}
-    assert rows("w01_edge_table_trade_full") == edges and len(edges) == 749
-    assert rows("w03_alternation_full") == {(s, t) for s, t, f in edges if s != t and f in "NR"}
+    assert rows("w01_edge_table_trade") == edges and len(edges) == 749
+    assert rows("w03_alternation") == {(s, t) for s, t, f in edges if s != t and f in "NR"}
     hops = {}
     for s in {e[0] for e in edges}:
         queue = deque([(s, 0)])
@@ -179,9 +179,8 @@ def test_trade_queries_run_on_the_whole_graph(spark):
                 if a == node and b != s and (s, b) not in hops:
                     hops[s, b] = n + 1
                     queue.append((b, n + 1))
-    assert rows("w15_shortest_full") == {(*k, n) for k, n in hops.items()}
-    assert rows("m48_wildcard_closure_full") == set(hops)
-    assert rows("w01_edge_table_trade") < edges  # the query by the old name stays as it was
+    assert rows("w15_shortest") == {(*k, n) for k, n in hops.items()}
+    assert rows("m48_wildcard_closure") == set(hops)
 
 
 def test_hierarchy_closures_are_whole(spark):
@@ -209,8 +208,8 @@ def test_hierarchy_closures_are_whole(spark):
     got = rows(region_closure(spark, SF))
     assert got == {(s, t) for s, t in want if s.startswith("region:")} and any(t.startswith("part:") for _, t in got)
     assert rows(entry.queries()["w13_ancestors"](spark, SF)) == {(s, t) for s, t in got if t.startswith("order:")}
-    assert rows(entry.queries()["b4_acyclic_closure_full"](spark, SF)) == want
-    assert rows(entry.queries()["b3_forest_closure_full"](spark, SF)) == below("sequence")
+    assert rows(entry.queries()["b4_acyclic_closure"](spark, SF)) == want
+    assert rows(entry.queries()["b3_forest_closure"](spark, SF)) == below("sequence")
 
 
 def test_listings_of_all_lengths(spark):
@@ -229,10 +228,10 @@ def test_listings_of_all_lengths(spark):
             stack.append((*path, t))
     rows = lambda name: entry.queries()[name](spark, sf).collect()
     text = {">".join(map(str, p)) for p in want}
-    assert max(map(len, want)) > 4 and {r.path for r in rows("m98_list_paths_all")} == text == {r.path for r in rows("o_path_arrays_all")}
-    assert len(rows("o_path_edges_all")) == sum(len(p) - 1 for p in want)
-    assert {r.t for r in rows("o_recursive_cte_all")} == {p[-1] for p in want if p[0] == 2}
-    assert {(r.s, r.t) for r in rows("m99_path_aggregate_all")} == {(p[0], p[-1]) for p in want}
+    assert max(map(len, want)) > 4 and {r.path for r in rows("m98_list_paths")} == text == {r.path for r in rows("o_path_arrays")}
+    assert len(rows("o_path_edges")) == sum(len(p) - 1 for p in want)
+    assert {r.t for r in rows("o_recursive_cte")} == {p[-1] for p in want if p[0] == 2}
+    assert {(r.s, r.t) for r in rows("m99_path_aggregate")} == {(p[0], p[-1]) for p in want}
 
 
 def test_entry_and_catalogue(spark):
