@@ -3,7 +3,7 @@
 The lowest-rank adjacent pair is popped and merged until none is left; the count is the number of initial symbols minus
 the number of merges, and no identifier is made. Where no vocabulary piece holds a space mark after another character,
 no merge crosses the start of a run of space marks or a character of no piece, so texts are counted stretch by stretch
-and short stretches are remembered.
+and short stretches are remembered, in a memory bounded in bytes.
 
 Defined results: a null text counts as empty (0 bytes, 0 tokens); control pieces in texts are ordinary characters; a
 character outside the vocabulary counts its UTF-8 bytes; repeated rows each come out; other columns are ignored.
@@ -13,13 +13,14 @@ from __future__ import annotations
 
 import heapq
 import re
+from sys import getsizeof
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from pathgraph.llm.common import arrow_map, environment_tokenizer, read_bytes
 
-VOCABULARY, CACHE_STRETCHES, SHORT = "piece_bpe_32k.model", 1_000_000, 64
+VOCABULARY, MEMORY_BYTES, SHORT = "piece_bpe_32k.model", 96 << 20, 64
 MARK = "▁"
 NORMAL, USER_DEFINED, UNUSED = 1, 4, 5  # fixed values of the model format
 
@@ -72,10 +73,10 @@ def read_pieces(raw: bytes) -> dict[str, int]:
 
 
 class MergeCounter(dict):
-    """Counts of stretches, remembered up to a bound; the key is a stretch, the value its number of tokens."""
+    """Counts of stretches, remembered up to a bound in bytes; the key is a stretch, the value its number of tokens."""
 
-    def __init__(self, raw: bytes):
-        self.rank = read_pieces(raw)
+    def __init__(self, raw: bytes, most: int = MEMORY_BYTES):
+        self.rank, self.most, self.held = read_pieces(raw), most, 0
         self.split_at_marks = not any(MARK in p.lstrip(MARK) for p in self.rank)
         # ASCII characters of no piece stand alone, too
         alone = re.escape("".join(c for c in map(chr, range(128)) if not any(c in p for p in self.rank)))
@@ -106,8 +107,10 @@ class MergeCounter(dict):
     def __missing__(self, stretch: str) -> int:
         n = self.merge_count(stretch)
         if len(stretch) <= SHORT:
-            if len(self) >= CACHE_STRETCHES:
+            self.held += getsizeof(stretch) + 100  # and the entry
+            if self.held > self.most:
                 self.clear()
+                self.held = getsizeof(stretch) + 100
             self[stretch] = n
         return n
 

@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+from sys import getsizeof
 
 import pytest
 import xxhash
@@ -100,6 +101,15 @@ def test_counts_odd_rows(spark):
     assert sorted((r.n_bytes, r.n_tokens, r.over_limit) for r in rows) == want
 
 
+def test_counts_in_little_memory():
+    sp, known = sentencepiece_pair()
+    counter = token_count.MergeCounter(read_bytes(environment_tokenizer("piece_bpe_32k.model")), most=5_000)
+    for at in range(300):
+        text = f"word{at} {'é' * (at % 70)} of many, the same the same"
+        assert counter.count(text) == len(sp.encode(text)) == known.count(text)
+        assert sum(getsizeof(s) + 100 for s in counter) == counter.held <= 5_000
+
+
 def brute_spans(text):
     out = []
     for k, (_, pattern, group, least) in enumerate(secret_ledger.RULES.values()):
