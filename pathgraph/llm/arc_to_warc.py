@@ -6,9 +6,10 @@ any other a resource. ``convert_archives`` converts a folder of ARC files, plain
 file in one task. For a table of pages, ARC files of a batch each are made and converted; equal payloads of at least
 ``least_bytes`` are stored once, by the row with the smallest page id, and the others become revisit records.
 
-Archives are text files of Spark's own writer (a record and the two line ends after it), gzip-compressed as a whole, in the
-shared folder, so that a lost executor repeats its task and nothing lies on a machine's own disk. Rows are sized into files
-by bytes. Defined results: a null html is the empty payload, a null url a ``urn:page:`` name; repeated rows each come out,
+Archives are text files of Spark's own writer (a record and the two line ends after it) in the shared folder, so that a lost
+executor repeats its task and nothing lies on a machine's own disk. They are gzip files of a member for each record, so a
+reader may start at any, or gzip-compressed as a whole, which is smaller (``by_record``). Rows are sized into files by bytes.
+Defined results: a null html is the empty payload, a null url a ``urn:page:`` name; repeated rows each come out,
 those with the smallest page id all as responses; rows with a null page_id never stand for others; texts of any length are
 kept whole; an empty table gives no rows; other columns are ignored, a clashing name included.
 """
@@ -29,6 +30,8 @@ from pyspark.sql import functions as F
 from pathgraph.llm.common import STEP_BYTES, arrow_map, fresh_path
 
 LEAST_BYTES, FILE_BYTES = 100, 24 << 20
+#: A gzip member of fewer bytes than this ends with a zero, the last byte of its size.
+SHORT_MEMBER, FED = 1 << 24, 1 << 14
 #: Header fields of the two ARC versions; fixed by the format.
 ARC_FIELDS = {
     1: ("URL", "IP-address", "Archive-date", "Content-type", "Archive-length"),
@@ -167,39 +170,62 @@ def read_warc(chunks: Iterable[bytes]) -> Iterator[tuple[dict[str, str], bytes]]
 
 
 def _unzipped(data: bytes, step: int = 1 << 20) -> Iterator[bytes]:
-    """Plain chunks of a file of gzip members."""
-    while data:
-        machine = zlib.decompressobj(31)
-        part = machine.decompress(data, step)
-        while part:
+    """Plain chunks of a file of gzip members; work is linear in the file, however many members it has."""
+    view, at, machine, within = memoryview(data), 0, zlib.decompressobj(31), False
+    while at < len(view) or within:
+        some = view[at : at + FED]
+        part = machine.decompress(some, step)
+        used = len(some) - len(machine.unused_data if machine.eof else machine.unconsumed_tail)
+        at, within = at + used, not machine.eof
+        if part:
             yield part
-            part = machine.decompress(machine.unconsumed_tail, step) if machine.unconsumed_tail else machine.flush()
-        data = machine.unused_data
+        if machine.eof:
+            machine = zlib.decompressobj(31)
+        elif not used and not part:
+            raise ValueError("the archive ends within a gzip member")
 
 
-def convert_archives(spark, path: str, out: str, file_records: int = 20_000) -> None:
+def plain_chunks(data: bytes) -> Iterable[bytes]:
+    """The chunks of a file that may be gzip-compressed."""
+    return _unzipped(data) if data[:2] == b"\x1f\x8b" else [data]
+
+
+def member(record: bytes) -> bytes:
+    """A record and its two line ends as a gzip member without its last byte, a zero, which the writer puts after each row.
+
+    The line ends of a very long record are a member of their own, as its size ends with another byte.
+    """
+    end = b"\r\n\r\n"
+    if len(record) + len(end) < SHORT_MEMBER:
+        return zlib.compress(record + end, wbits=31)[:-1]
+    return zlib.compress(record, wbits=31) + zlib.compress(end, wbits=31)[:-1]
+
+
+def convert_archives(spark, path: str, out: str, file_records: int = 20_000, by_record: bool = False) -> None:
     """WARC files at ``out`` of the ARC files (*.arc, *.arc.gz) below ``path``; each file is read by one task, a record at a time."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for name, data in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 rows, held = [], 0
-                plain = b"".join(_unzipped(data)) if data[:2] == b"\x1f\x8b" else data
+                plain = b"".join(plain_chunks(data))
                 for i, arc in enumerate(read_arc(plain, whole=True)):
-                    rows.append(to_warc(arc, own=f"{name.rsplit('/', 1)[-1]} {i}"))
-                    held += len(rows[-1])
+                    record = to_warc(arc, own=f"{name.rsplit('/', 1)[-1]} {i}")
+                    rows.append(member(record) if by_record else record)
+                    held += len(record)
                     if held > STEP_BYTES:
                         yield pa.RecordBatch.from_arrays([pa.array(rows, pa.binary())], names=["value"])
                         rows, held = [], 0
                 yield pa.RecordBatch.from_arrays([pa.array(rows, pa.binary())], names=["value"])
 
     files = spark.read.format("binaryFile").option("pathGlobFilter", "*.{arc,arc.gz}").load(path).select("path", "content")
-    write_warc(files.mapInArrow(run, "value binary"), out, file_records)
+    write_warc(files.mapInArrow(run, "value binary"), out, file_records, by_record)
 
 
-def write_warc(records: DataFrame, path: str, file_records: int) -> None:
-    """Records (value: binary, any bytes) as gzip files of ``file_records`` at most."""
-    records.select(F.col("value").cast("string")).write.option("lineSep", "\r\n\r\n").option("compression", "gzip").option("maxRecordsPerFile", file_records).text(path)
+def write_warc(records: DataFrame, path: str, file_records: int, by_record: bool) -> None:
+    """Records (value: binary, any bytes), or the gzip members that ``member`` makes of them, as gzip files of ``file_records`` at most."""
+    end, packing = ("\0", "none") if by_record else ("\r\n\r\n", "gzip")
+    records.select(F.col("value").cast("string")).write.option("lineSep", end).option("compression", packing).option("maxRecordsPerFile", file_records).text(path)
 
 
 def first_holders(pages: DataFrame, least_bytes: int = LEAST_BYTES) -> DataFrame:
@@ -212,7 +238,7 @@ def first_holders(pages: DataFrame, least_bytes: int = LEAST_BYTES) -> DataFrame
     return own.drop("url").join(heads, "digest").where("page_id > refers_to").select("page_id", "digest", F.col("refers_to").cast("string"), "refers_url")
 
 
-def write_archives(pages: DataFrame, path: str, least_bytes: int = LEAST_BYTES, file_bytes: int = FILE_BYTES, date: str = "20200101000000") -> None:
+def write_archives(pages: DataFrame, path: str, least_bytes: int = LEAST_BYTES, file_bytes: int = FILE_BYTES, date: str = "20200101000000", by_record: bool = True) -> None:
     """One WARC record per row of ``pages`` (page_id, url, html), by way of an ARC file of each version per batch and the converter."""
     size, count = pages.agg(F.coalesce(F.sum(F.length(F.coalesce("html", F.lit(""))) + 1000), F.lit(0)), F.count("*")).first()
     revisits = first_holders(pages, least_bytes)
@@ -234,22 +260,22 @@ def write_archives(pages: DataFrame, path: str, least_bytes: int = LEAST_BYTES,
                 if some:
                     out.append(to_warc(info, own=str(some[0][0])))
                 out += [to_warc(r, None if to is None else (to, to_url or f"urn:page:{to}"), str(page)) for r, (page, _, _, to, to_url) in zip(records, some, strict=True)]
-            return pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], names=["value"])
+            return pa.RecordBatch.from_arrays([pa.array(map(member, out) if by_record else out, pa.binary())], names=["value"])
 
         return step
 
-    write_warc(arrow_map(rows, "value binary", make), path, max(1, int(file_bytes // max(1, size / max(1, count)))))
+    write_warc(arrow_map(rows, "value binary", make), path, max(1, int(file_bytes // max(1, size / max(1, count)))), by_record)
 
 
 def read_archives(spark, path: str) -> DataFrame:
-    """(page, record_id, target, payload_bytes, payload_digest, record_type, refers_to, refers_id) of each record below ``path`` but warcinfo; digests are checked."""
+    """(page, record_id, target, payload_bytes, payload_digest, record_type, refers_to, refers_id) of each record of the WARC files below ``path``, gzip-compressed or not, but warcinfo; digests are checked."""
     names = ["page", "record_id", "target", "payload_bytes", "payload_digest", "record_type", "refers_to", "refers_id"]
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for data in batch.column(0):
                 rows = []
-                for headers, block in read_warc(_unzipped(data.as_py())):
+                for headers, block in read_warc(plain_chunks(data.as_py())):
                     if (kind := headers["WARC-Type"]) == "warcinfo":
                         continue
                     head, payload = split_http(block)
@@ -262,7 +288,7 @@ def read_archives(spark, path: str) -> DataFrame:
                     rows.append((http.get("X-Page"), headers["WARC-Record-ID"], headers["WARC-Target-URI"], size, digest, kind, headers.get("X-Refers-To-Page"), headers.get("WARC-Refers-To")))
                 yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.int64() if n == "payload_bytes" else pa.string()) for k, n in enumerate(names)], names=names)
 
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.gz").load(path).select("content")
+    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.{gz,txt,warc}").load(path).select("content")
     return files.mapInArrow(run, ", ".join(f"{n} {'bigint' if n == 'payload_bytes' else 'string'}" for n in names))
 
 

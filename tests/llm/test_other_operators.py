@@ -1,6 +1,7 @@
 """Vectors, archives, the pipeline and the registered queries."""
 
 import hashlib
+import random
 
 import numpy as np
 import pytest
@@ -182,3 +183,43 @@ def test_revisits_name_their_response(spark, tmp_path):
     got = {r.page: r for r in arc_to_warc.read_archives(spark, path).collect()}
     assert {p: r.refers_id for p, r in got.items()} == {"2": None, "4": None, "5": got["2"].record_id, "9": got["2"].record_id}
     assert got["4"].payload_bytes == 2_000_000 and got["9"].payload_bytes == 200
+
+
+def test_each_record_is_a_gzip_member(spark, tmp_path):
+    """A reader may start at any member; very long records and records of nothing come back, too."""
+    import zlib
+
+    rows = [(i, f"u{i}", t, 1, "x") for i, t in enumerate(["", None, "a" * 99, "b" * 200, "b" * 200, "é\r\n\r\nWARC/1.1\r\n" * 30, "long " * 3_600_000])]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, html string, digest int, refers_to string")
+    path, folder = f"file://{tmp_path}/own", f"file://{tmp_path}/arc"
+    arc_to_warc.write_archives(pages, path)
+    members = []
+    for f in spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).collect():
+        data = bytes(f.content)
+        while data:
+            machine = zlib.decompressobj(31)
+            members.append(machine.decompress(data))
+            assert machine.eof
+            data = machine.unused_data
+    starts = [m for m in members if m.startswith(b"WARC/1.1\r\n")]
+    # the line ends of the one very long record stand alone
+    assert [m for m in members if m not in starts] == [b"\r\n\r\n"] and sum(m.endswith(b"\r\n\r\n") and b"WARC-Type: warcinfo" not in m for m in starts) >= len(rows) - 1
+    got = {int(r.page): r for r in arc_to_warc.read_archives(spark, path).collect()}
+    assert {i: (r.payload_bytes, r.record_type) for i, r in got.items()} == {i: (len((t or "").encode()), "revisit" if i == 4 else "response") for i, _, t, *_ in rows}
+    (tmp_path / "arc").mkdir()
+    (tmp_path / "arc" / "a.arc").write_bytes(arc_to_warc.arc_file_header(1) + arc_to_warc.arc_record(1, "http://x", "20010203040506", b"\xff\x00"))
+    for by_record in (False, True):
+        out = f"file://{tmp_path}/out{by_record}"
+        arc_to_warc.convert_archives(spark, folder, out, by_record=by_record)
+        assert [(r.target, r.payload_bytes, r.record_type) for r in arc_to_warc.read_archives(spark, out).collect()] == [("http://x", 2, "resource")]
+
+
+def test_gzip_members_in_any_number():
+    import gzip
+
+    parts = [b"", b"x", b"y" * 5_000_000, random.Random(1).randbytes(100_000), *[b"z%d" % i for i in range(2_000)]]
+    data = b"".join(map(gzip.compress, parts))
+    assert b"".join(arc_to_warc._unzipped(data, 1_000)) == b"".join(parts)
+    for short in (len(data) - 1, 30_000):
+        with pytest.raises(ValueError):
+            list(arc_to_warc._unzipped(data[:short]))
