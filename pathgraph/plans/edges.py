@@ -315,22 +315,28 @@ def doubling(g: EdgeTable, max_rounds: int = 64) -> DataFrame:
     """Closure of all edges: pairs within 2^k hops are those within 2^(k-1) and the ones a walk of exactly that length leads to.
 
     Rounds grow with the logarithm of the longest path. Each appends its new pairs; earlier ones are read, never written
-    again. On chains and forests, where a pair has one path, no pair is made twice, so nothing is compared either.
+    again. On chains and forests, where a pair has one path, no pair is made twice, so nothing is compared either, and
+    those of the exact length are among the new ones: a round is one join, and the last one is known by their absence.
     """
     hop = cut(g.df.where("src <> dst").select(F.col("src").alias("s"), F.col("dst").alias("t")).distinct())
     single = lambda c: hop.groupBy(c).count().where("count > 1").isEmpty()
-    unique = g.acyclic and (single("s") or single("t"))
     pairs = [hop]
+    if g.acyclic and (single("s") or single("t")):
+        pairs = [hop.withColumn("n", F.lit(1).cast("bigint"))]
+        for k in range(max_rounds):
+            first, known = pairs[-1].where(F.col("n") == 1 << k).select("s", F.col("t").alias("m")), reduce(DataFrame.unionByName, pairs)
+            if first.isEmpty():
+                return known.select("s", "t")
+            pairs.append(cut(first.join(known.select(F.col("s").alias("m"), "t", "n"), "m").select("s", "t", (F.col("n") + (1 << k)).alias("n"))))
     for _ in range(max_rounds):
         ahead = lambda df: df.select(F.col("s").alias("m"), F.col("t").alias("far"))
         first, known = hop.withColumnRenamed("t", "m"), reduce(DataFrame.unionByName, pairs)
         new = first.join(ahead(known), "m").select("s", F.col("far").alias("t"))
-        new = cut(new if unique else new.distinct().join(known, ["s", "t"], "left_anti"))
+        new = cut(new.distinct().join(known, ["s", "t"], "left_anti"))
         if new.isEmpty():
             return known.where("s <> t")
         pairs.append(new)
-        longer = first.join(ahead(hop), "m").select("s", F.col("far").alias("t"))
-        hop = cut(longer if unique else longer.distinct())
+        hop = cut(first.join(ahead(hop), "m").select("s", F.col("far").alias("t")).distinct())
     raise RuntimeError(f"no fixpoint after {max_rounds} doublings")
 
 

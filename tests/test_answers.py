@@ -245,6 +245,19 @@ def test_bad_text_and_models(spark, flights):
     assert rows(EdgeTable.from_nodes_edges(nodes, tails, ["l"]).df) == {("a", "b", "x")}
 
 
+def test_doubling_against_brute_force(spark):
+    """Chains of a power of two hops and others, trees both ways, loops, no edge, shared ends, a cycle."""
+    tree = [(i, i // 2) for i in range(2, 18)]
+    cases = [([], True), ([(1, 1)], True), ([(i, i + 1) for i in range(1, 8)] + [(2, 2), (1, 2)], True), ([(i, i + 1) for i in range(1, 9)], True)]
+    cases += [(tree, True), ([(b, a) for a, b in tree], True), ([(1, 2), (2, 3), (1, 3), (3, 4)], True), ([(1, 2), (2, 3), (3, 1), (3, 4)], False)]
+    for some, acyclic in cases:
+        want = {(a, b) for a, b in some if a != b}
+        while more := {(a, d) for a, b in want for c, d in want if b == c} - want:
+            want |= more
+        got = sorted(map(tuple, ways.doubling(EdgeTable(spark.createDataFrame(some, "src int, dst int"), (), False, acyclic=acyclic)).collect()))
+        assert got == sorted((a, b) for a, b in want if a != b), some
+
+
 def test_graph_algorithms(spark, flights, two_step):
     assert not graphs.is_acyclic(flights)
     dag = EdgeTable.from_tuples(spark, [(1, 2), (2, 3), (1, 3)], "a int, b int")
