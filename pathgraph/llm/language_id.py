@@ -70,8 +70,10 @@ class Model:
     radii: np.ndarray = field(default_factory=lambda: np.zeros(CLASSES))
 
     def vectors(self, counts: np.ndarray) -> np.ndarray:
-        x = np.log1p(counts).astype(np.float32) * self.idf
-        return x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
+        x = np.log1p(counts).astype(np.float32)
+        x *= self.idf
+        x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
+        return x
 
     def predict(self, texts: list[str | None]) -> list[tuple[str, float, bool]]:
         """(language, score, rejected) of each text."""
@@ -158,11 +160,12 @@ def fit(docs: DataFrame, per_language: int = PER_LANGUAGE, centroids: int = CENT
             x[i, np.frombuffer(at, np.uint16)] = np.frombuffer(n, np.uint32)
         return x
 
-    x = dense([f[1:] for f in found])
-    model = Model(idf=(np.log((1 + len(x)) / (1 + (x > 0).sum(axis=0))) + 1).astype(np.float32))
-    x = model.vectors(x)
-    langs = np.array([f[0] for f in found])
-    parts = [(lang, spherical_means(x[langs == lang], centroids)) for lang in sorted(set(langs))]
+    holders = np.zeros(BUCKETS, np.int64)
+    for _, at, _ in found:
+        holders[np.frombuffer(at, np.uint16)] += 1  # a row names each bucket once
+    model = Model(idf=(np.log((1 + len(found)) / (1 + holders)) + 1).astype(np.float32))
+    # the rows of one language are dense at a time: the driver's memory doesn't grow with the number of languages
+    parts = [(lang, spherical_means(model.vectors(dense([f[1:] for f in found if f[0] == lang])), centroids)) for lang in sorted({f[0] for f in found})]
     model.languages = [lang for lang, c in parts for _ in c]
     model.centroids = np.concatenate([c for _, c in parts]).astype(np.float32)
     held = [(length_class(c), (model.vectors(c) @ model.centroids.T).max(axis=1)) for at in range(0, len(back), 256) for c in [dense(back[at : at + 256])]]
