@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from pathgraph.automaton import compile_expr
+from pathgraph.catalogue import QUERIES
 from pathgraph.functions.iterate import cut
 from pathgraph.llm import language_id
 from pathgraph.model import EdgeTable
@@ -129,3 +130,11 @@ def test_centroids_are_fitted_a_language_at_a_time(spark, monkeypatch):
     rows = [(i * 10 + k, f"wort {lang} nummer {i} und {k}", lang) for i in range(40) for k, lang in enumerate(("de", "en", "fr"))]
     model = language_id.fit(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
     assert sorted(set(model.languages)) == ["de", "en", "fr"] and max(most[:3]) <= 40  # those held back come after, 256 at a time
+
+
+@pytest.mark.parametrize("name", ["c4_contractions", "c7_redundant", "m73_translation_exact"])
+def test_measures_read_a_given_table(spark, name):
+    """They made their rows up: without the tables they now fail."""
+    with pytest.raises(Exception, match="PATH_NOT_FOUND|does not exist"):
+        QUERIES[name](spark, "/root/testdata/none").collect()
+    assert QUERIES[name](spark, "/root/testdata/sf0.001").count() > 0
