@@ -11,9 +11,9 @@ from pathgraph.functions.iterate import cut
 from pathgraph.llm import language_id
 from pathgraph.model import EdgeTable
 from pathgraph.operators import measures
-from pathgraph.operators.baselines import forest_closure
+from pathgraph.operators.baselines import acyclic_closure, forest_closure
 from pathgraph.plans import edges as ways
-from pathgraph.plans import local, rules
+from pathgraph.plans import layers, local, rules
 from pathgraph.plans.match import answer_graph
 from pathgraph.query import ANY, Var
 from pathgraph.text import parse
@@ -122,6 +122,35 @@ def test_forest_closure_in_few_rounds(spark, monkeypatch):
         forest_closure(EdgeTable.from_tuples(spark, [(1, 2), (2, 1)], "src long, dst long"))
 
 
+def closed(edges) -> list:
+    """Ends of all walks."""
+    out = {tuple(e[:2]) for e in edges}
+    while more := {(s, t) for s, m in out for n, t in out if m == n} - out:
+        out |= more
+    return sorted(out)
+
+
+def test_acyclic_closure_by_layers(spark, monkeypatch):
+    """b4: edges over several layers, repeated ones and long lists of ancestors, without a round of joins over all pairs."""
+    pick = random.Random(3)
+    rows = sorted({(a, b, k) for k in "xyz" for _ in range(60) for a, b in [sorted(pick.sample(range(30), 2))] if b - a < 12 and a // 5 < b // 5})
+    g = EdgeTable.from_tuples(spark, rows, "src long, dst long, kind string")
+    monkeypatch.setattr(ways, "reach", lambda *a, **k: pytest.fail("rounds over all pairs"))
+    monkeypatch.setattr(layers, "IN_A_ROW", 3)
+    with local.at_most(-1):
+        got = [sorted(map(tuple, acyclic_closure(x).collect())) for x in (g, EdgeTable(g.df, g.names, True, True))]
+    assert got[0] == got[1] == closed(rows) and len(got[0]) > len({r[:2] for r in rows})
+
+
+def test_layers_leave_long_chains_and_cycles_to_rounds(spark):
+    for rows in ([(i, i + 1) for i in range(40)], [(1, 2), (2, 3), (3, 1), (3, 4)]):
+        g = EdgeTable.from_tuples(spark, rows, "src long, dst long")
+        assert layers.closure(g.df) is None
+        with local.at_most(-1):  # a wrong declaration, for the second
+            assert sorted(map(tuple, ways.evaluate(EdgeTable(g.df, (), True, True), expr("<>+"), semantics="walk").collect())) == [r for r in closed(rows) if r[0] != r[1]]
+    assert layers.closure(g.df.limit(0)) is None
+
+
 def test_centroids_are_fitted_a_language_at_a_time(spark, monkeypatch):
     """The pipeline's driver holds the dense rows of one language, not of all."""
     most = []
