@@ -151,6 +151,21 @@ def test_layers_leave_long_chains_and_cycles_to_rounds(spark):
     assert layers.closure(g.df.limit(0)) is None
 
 
+def test_agreement_by_layers(spark, monkeypatch):
+    """w18_acyclic_agree_contains: walks and enumerated paths agree, and what one of them misses is counted, without paths written in rounds."""
+    rows = [("a", "b"), ("b", "c"), ("a", "c"), ("c", "d"), ("b", "d"), ("d", "e"), ("x", "e"), ("x", "c")]
+    edges = EdgeTable.from_tuples(spark, rows, "src string, dst string").df
+    n = len(closed(rows))
+    monkeypatch.setattr(layers, "IN_A_ROW", 2)
+    assert [tuple(r) for r in layers.agreement(edges).collect()] == [(n, n, 0)]
+    lost = spark.createDataFrame([("c", ["a", "b"], [["b"], ["z"]])], "t string, above array<string>, paths array<array<string>>")
+    assert sorted(map(tuple, layers.marked(lost).collect())) == [("c", "a", 1), ("c", "b", 3), ("c", "z", 2)]
+    monkeypatch.setattr(ways, "simple_paths", lambda *a, **k: pytest.fail("paths in rounds"))
+    (own,) = QUERIES["w18_acyclic_agree_contains"](spark, "/root/testdata/sf0.001").collect()
+    assert own.n_walk == own.n_simple > 0 == own.n_differ
+    assert layers.agreement(spark.createDataFrame([("a", "b"), ("b", "a")], "src string, dst string")) is None
+
+
 def test_centroids_are_fitted_a_language_at_a_time(spark, monkeypatch):
     """The pipeline's driver holds the dense rows of one language, not of all."""
     most = []
