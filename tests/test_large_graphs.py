@@ -13,7 +13,7 @@ from pathgraph.model import EdgeTable
 from pathgraph.operators import measures
 from pathgraph.operators.baselines import acyclic_closure, forest_closure
 from pathgraph.plans import edges as ways
-from pathgraph.plans import layers, local, rules
+from pathgraph.plans import blocks, layers, local, rules
 from pathgraph.plans.match import answer_graph
 from pathgraph.query import ANY, Var
 from pathgraph.text import parse
@@ -151,6 +151,56 @@ def test_layers_leave_long_chains_and_cycles_to_rounds(spark):
     assert layers.closure(g.df.limit(0)) is None
 
 
+def timed_rules(keep_last: bool = False, read: bool = False) -> rules.Program:
+    """As m82: ends of two columns each. Recursion keeps the tail, or the head with ``keep_last``; ``read``: a rule that reads what it keeps."""
+    v = {n: Var(n) for n in "xyzdef"}
+    t = lambda a: rules.Atom("T", tuple(v[k] for k in a))
+    r = lambda a: rules.Atom("R", (*(v[k] for k in a), ANY))
+    step = (r("xyde"), t("yezf")) if keep_last else (t("xdye"), r("yzef"))
+    differ = ((v["x"], v["z"]),) if read else ()
+    return rules.Program((rules.Rule(t("xdye"), (r("xyde"),)), rules.Rule(t("xdzf"), step, differ)), "T", ("a", "dep", "b", "arr"))
+
+
+def test_linear_recursion_makes_no_rounds(spark, monkeypatch):
+    """m82: pairs of many more sources than a block has; no round writes any. Nulls join nothing, cycles and rules that read what they keep go by rounds."""
+    pick = random.Random(5)
+    rows = sorted({(pick.randrange(9), pick.randrange(9), d, d + 1 + pick.randrange(4), f) for d in range(12) for _ in range(9) for f in "NR"})
+    more = [(1, None, 3, 5, "N"), (None, 2, 5, 9, "N"), (None, 2, 5, 9, "R"), (3, 1, 9, None, "N")]
+    ends = [((a, d), (b, e)) for a, b, d, e, _ in rows + more]
+    own = {(*s, *t) for s, t in closed([x for x in ends if None not in (*x[0], *x[1])])}
+    late = {x for s, t in ends if None in t for x in {(*s, *t), *((a, d, *t) for a, d, b, e in own if (b, e) == s)}}
+    own |= late | {x for s, t in ends if None in s for x in {(*s, *t), *((*s, b, e) for a, d, b, e in own if (a, d) == t)}}
+    table = lambda x: EdgeTable(spark.createDataFrame(x, "src int, dst int, dep long, arr long, flag string"), ("dep", "arr", "flag"))
+    g, cuts, got = table(rows + more), [], lambda p, g: sorted(map(tuple, rules.evaluate(p, g).collect()), key=repr)
+    monkeypatch.setattr(rules, "cut", lambda df: cuts.append(1) or cut(df))
+    monkeypatch.setattr(blocks, "SOURCES", 64)
+    monkeypatch.setattr(blocks, "AT_ONCE", 640)
+    assert len({s for s, _ in ends}) > 64
+    for p in (timed_rules(), timed_rules(True)):
+        cuts.clear()
+        assert got(p, g) == sorted(own, key=repr) and len(cuts) == 1
+    with local.at_most(-1):
+        assert got(timed_rules(), table(rows)) == sorted({(*s, *t) for s, t in closed([x for x in ends if None not in (*x[0], *x[1])])}, key=repr) and len(cuts) > 3
+    round_trip = table([(1, 2, 1, 2, "N"), (2, 1, 2, 1, "N"), (1, 3, 1, 4, "R")])
+    assert got(timed_rules(), round_trip) == [(1, 1, 1, 1), (1, 1, 2, 2), (1, 1, 3, 4), (2, 2, 1, 1), (2, 2, 2, 2), (2, 2, 3, 4)]
+    assert rules._kept(timed_rules(read=True).rules[1]) is None and rules._kept(timed_rules(True).rules[1]) == [2, 3]
+
+
+def test_blocks_number_what_they_can(spark, monkeypatch):
+    """m82, w11: pairs by blocks; types whose equal values may differ in bytes, equal hashes, cycles and too many rows are left to rounds."""
+    edges = spark.createDataFrame([("a", "b"), ("a", "b"), ("b", "c"), ("x", "c")], "s string, t string")
+    got = lambda *x: sorted(map(tuple, blocks.spread(*x).collect()))
+    assert got(edges) == [("a", "b"), ("a", "c"), ("b", "c"), ("x", "c")]
+    assert got(edges.where("s = 'a'").select(F.lit(1).alias("s"), "t"), edges) == [(1, "b"), (1, "c")]
+    assert blocks.spread(edges.limit(0)) is None and blocks.spread(edges.unionByName(edges.selectExpr("t AS s", "s AS t"))) is None
+    assert blocks.spread(edges.selectExpr("length(s) / 2 AS s", "length(t) / 3 AS t")) is None
+    monkeypatch.setattr(blocks, "MAX_ROWS", 3)
+    assert blocks.spread(edges) is None
+    monkeypatch.undo()
+    monkeypatch.setattr(blocks, "_leaves", lambda c, kind: [F.lit(1)])
+    assert blocks.spread(edges) is None
+
+
 def test_agreement_by_layers(spark, monkeypatch):
     """w18_acyclic_agree_contains: walks and enumerated paths agree, and what one of them misses is counted, without paths written in rounds."""
     rows = [("a", "b"), ("b", "c"), ("a", "c"), ("c", "d"), ("b", "d"), ("d", "e"), ("x", "e"), ("x", "c")]
