@@ -186,6 +186,19 @@ def test_linear_recursion_makes_no_rounds(spark, monkeypatch):
     assert rules._kept(timed_rules(read=True).rules[1]) is None and rules._kept(timed_rules(True).rules[1]) == [2, 3]
 
 
+def test_plain_closure_makes_no_rounds(spark, monkeypatch):
+    """w11: nodes of two columns, also beyond the edges that a search is broadcast for; neither rounds nor a search for each source."""
+    pick = random.Random(9)
+    rows = sorted({((pick.randrange(9), d), (pick.randrange(9), d + 1 + pick.randrange(4)), f) for d in range(10) for _ in range(9) for f in "NR"})
+    g = EdgeTable(spark.createDataFrame(rows, "src struct<nation:int,at:int>, dst struct<nation:int,at:int>, flag string"), ("flag",), True, True)
+    for module, name in ((ways, "reach"), (layers, "closure"), (local, "pairs")):
+        monkeypatch.setattr(module, name, lambda *a, name=name, **k: pytest.fail(name))
+    for most in (400_000, 20):
+        with local.at_most(most):
+            got = [((*r.s,), (*r.t,)) for r in ways.evaluate(g, expr("_+")).collect()]
+        assert sorted(got) == closed(rows)
+
+
 def test_blocks_number_what_they_can(spark, monkeypatch):
     """m82, w11: pairs by blocks; types whose equal values may differ in bytes, equal hashes, cycles and too many rows are left to rounds."""
     edges = spark.createDataFrame([("a", "b"), ("a", "b"), ("b", "c"), ("x", "c")], "s string, t string")
